@@ -2,8 +2,20 @@
 
 from __future__ import annotations
 
-from veil.llm import quality, urls
-from veil.llm.common import read
+from veil.llm import decontaminate, language_id, licences, quality, simhash, urls
+from veil.llm.common import Scratch, read
+
+
+def op1_language_id(spark, sf_dir):
+    return language_id.language_query(read(spark, sf_dir, "documents"))
+
+
+def op3_simhash(spark, sf_dir):
+    return simhash.simhash_query(read(spark, sf_dir, "documents"), Scratch(spark, "simhash"))
+
+
+def op4_license_scan(spark, sf_dir):
+    return licences.scan(read(spark, sf_dir, "documents"), Scratch(spark, "licences"))
 
 
 def op7_quality_rules(spark, sf_dir):
@@ -14,9 +26,13 @@ def op9_url_reputation(spark, sf_dir):
     return urls.url_query(read(spark, sf_dir, "pages"))
 
 
+def op10_decontamination(spark, sf_dir):
+    return decontaminate.contamination_query(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and k[2].isdigit()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL}
+    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL}
