@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from veil.llm import decontaminate, language_id, licences, quality, simhash, urls
+from veil.llm import decontaminate, language_id, licences, quality, simhash, substring, urls
 from veil.llm.common import Scratch, read
 
 
@@ -18,6 +18,10 @@ def op4_license_scan(spark, sf_dir):
     return licences.scan(read(spark, sf_dir, "documents"), Scratch(spark, "licences"))
 
 
+def op5_substring_dedup(spark, sf_dir):
+    return substring.substring_dedup(read(spark, sf_dir, "documents"), digests=True)
+
+
 def op7_quality_rules(spark, sf_dir):
     return quality.quality_query(read(spark, sf_dir, "documents"))
 
@@ -35,4 +39,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL}
+    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL, "op5_substring_dedup": substring.SQL}
