@@ -66,10 +66,23 @@ def covered(starts: Column, width: int) -> Column:
 
 def quality(docs: DataFrame) -> DataFrame:
     """doc_id, the base counts, base_failed, kept_share (of word characters), kept and text_clean (failed lines cut)."""
-    d = docs.select("doc_id", "text")
-    d = d.select("doc_id", "text", words_of(F.col("text")).alias("w"), F.split(F.coalesce("text", F.lit("")), "\n").alias("lines"))
+    return judged(docs.select("doc_id", "text"))
+
+
+def cleaned(docs: DataFrame) -> DataFrame:
+    """The kept documents with their columns, failed lines cut from their texts and n_chars, if there is one, set anew."""
+    d = judged(docs.select("doc_id", "text", F.struct(*(c for c in docs.columns if c != "text")).alias("given"))).where("kept")
+    new = {"text": F.col("text_clean"), "n_chars": F.length("text_clean").cast(dict(docs.dtypes).get("n_chars", "bigint"))}
+    return d.select(*(new[c].alias(c) if c in new else F.col("given")[c].alias(c) for c in docs.columns))
+
+
+def judged(docs: DataFrame) -> DataFrame:
+    """What quality() returns, from (doc_id, text) or (doc_id, text, given), which passes through."""
+    given = docs.columns[2:]
+    d = docs.select("doc_id", "text", *given)
+    d = d.select("doc_id", "text", *given, words_of(F.col("text")).alias("w"), F.split(F.coalesce("text", F.lit("")), "\n").alias("lines"))
     d = d.select(
-        "doc_id", "text", "lines",
+        "doc_id", "text", *given,
         F.size("w").cast("bigint").alias("n_words"),
         F.length(F.array_join("w", "")).cast("bigint").alias("word_chars"),
         F.regexp_count(F.coalesce("text", F.lit("")), F.lit(SYMBOLS)).cast("bigint").alias("n_symbols"),
@@ -95,7 +108,7 @@ def quality(docs: DataFrame) -> DataFrame:
     d = d.withColumn("base_failed", failed)
     return d.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
-        (~F.col("base_failed") & (F.col("kept_share") >= KEEP)).alias("kept"), "kept_share", "text_clean",
+        (~F.col("base_failed") & (F.col("kept_share") >= KEEP)).alias("kept"), "kept_share", "text_clean", *given,
     )
 
 

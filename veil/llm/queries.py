@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from veil.llm import decontaminate, language_id, licences, quality, simhash, substring, urls
+from veil.llm import decontaminate, language_id, licences, mixing, quality, simhash, substring, tokencount, urls
 from veil.llm.common import Scratch, read
 
 
@@ -10,6 +10,10 @@ def op1_language_id(spark, sf_dir):
     return language_id.language_query(read(spark, sf_dir, "documents"))
 
 
+def op2_target_mixing(spark, sf_dir):
+    return mixing.mixing_query(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"), Scratch(spark, "mixing"))
+
+
 def op3_simhash(spark, sf_dir):
     return simhash.simhash_query(read(spark, sf_dir, "documents"), Scratch(spark, "simhash"))
 
@@ -22,6 +26,10 @@ def op5_substring_dedup(spark, sf_dir):
     return substring.substring_dedup(read(spark, sf_dir, "documents"), digests=True)
 
 
+def op6_token_counts(spark, sf_dir):
+    return tokencount.count_query(read(spark, sf_dir, "documents"))
+
+
 def op7_quality_rules(spark, sf_dir):
     return quality.quality_query(read(spark, sf_dir, "documents"))
 
