@@ -71,7 +71,9 @@ def quality(docs: DataFrame) -> DataFrame:
 
 def cleaned(docs: DataFrame) -> DataFrame:
     """The kept documents with their columns, failed lines cut from their texts and n_chars, if there is one, set anew."""
-    d = judged(docs.select("doc_id", "text", F.struct(*(c for c in docs.columns if c != "text")).alias("given"))).where("kept")
+    d = judged(docs.select("doc_id", "text", F.struct(*(c for c in docs.columns if c != "text")).alias("given")))
+    # Always true, but not deterministic: else the optimizer writes all that is above into the filter, over and over.
+    d = d.withColumn("kept", F.col("kept") & (F.monotonically_increasing_id() >= 0)).where("kept")
     new = {"text": F.col("text_clean"), "n_chars": F.length("text_clean").cast(dict(docs.dtypes).get("n_chars", "bigint"))}
     return d.select(*(new[c].alias(c) if c in new else F.col("given")[c].alias(c) for c in docs.columns))
 

@@ -95,18 +95,25 @@ def cut_up(bucket: int, h: np.ndarray, parts: int) -> pd.DataFrame:
 def repeated(blobs: pd.DataFrame) -> pd.DataFrame:
     """Of one part: for each bucket its hashes that another bucket has too."""
     each = [unpack(b) for b in blobs["blob"]]
-    owner = np.repeat(np.arange(len(each)), [len(e) for e in each])
     h = np.concatenate(each)
     order = np.argsort(h, kind="stable")
     same = h[order][1:] == h[order][:-1]
     twice = np.zeros(len(h), bool)
     twice[order[1:][same]] = True
     twice[order[:-1][same]] = True
-    buckets = blobs["bucket"].to_numpy()
-    out = [(int(buckets[k]), pack(np.sort(h[twice & (owner == k)]))) for k in np.unique(owner[twice])]
+    buckets, ends = blobs["bucket"].to_numpy(), np.cumsum([0, *map(len, each)])
+    found = [h[a:b][twice[a:b]] for a, b in zip(ends[:-1], ends[1:], strict=True)]  # each is sorted still
+    out = [(int(b), pack(f)) for b, f in zip(buckets, found, strict=True) if len(f)]
     return pd.DataFrame(out, columns=["bucket", "again"])
 
 
+def among(h: np.ndarray, known: np.ndarray) -> np.ndarray:
+    """Which of h are in known, which is sorted."""
+    if not len(known):
+        return np.zeros(len(h), bool)
+    return known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h
+
+
 def intervals(again: np.ndarray, width: int) -> list[tuple[int, int]]:
     """Maximal word ranges that repeated windows cover. again: for each window whether it is repeated."""
     at = np.flatnonzero(again)
@@ -163,7 +170,7 @@ def substring_dedup(docs: DataFrame, width: int = WINDOW, digests: bool = False)
         every = np.sort(np.concatenate(each)) if each else np.empty(0, np.uint64)
         here = every[1:][every[1:] == every[:-1]]
         known = np.unique(np.concatenate([here, *(unpack(b) for b in back["again"])]))
-        spans = [intervals(np.isin(h, known), width) if len(h) else [] for h in each]
+        spans = [intervals(among(h, known), width) for h in each]
         if digests:
             rows = [digest(t, s) for t, s in zip(pdf["text"], spans, strict=True)]
             n, gone, sha = zip(*rows, strict=True) if rows else ((), (), ())
