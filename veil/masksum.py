@@ -11,15 +11,14 @@ from pyspark.sql import functions as F
 
 from veil.arith import add64, mul64, neg64, sub64, sum64
 from veil.ciphertext import fresh, is_null, make, net_rows, none, repeated
-from veil.prf import prf
+from veil.prf import prf, telescoped
 
 IDENTITY = 0
 
 
 def masked(m: Column, identifier: Column, key: bytes, telescope: bool = True) -> Column:
     """The value part alone; its lists follow from the id."""
-    v = add64(m.cast("bigint"), prf(identifier, key))
-    return sub64(v, prf(identifier + 1, key)) if telescope else v
+    return add64(m.cast("bigint"), telescoped(identifier, key) if telescope else prf(identifier, key))
 
 
 def random_id() -> Column:

@@ -1,10 +1,13 @@
-"""The pseudorandom function: AES over 64-bit ids, native in Spark. Trusted side only: plans show the key."""
+"""The pseudorandom function: AES over 64-bit ids. Trusted side only."""
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from veil import aes
 from veil.arith import P
 
 
@@ -20,14 +23,50 @@ def word(binary: Column, at: int = 1, size: int = 8) -> Column:
 
 
 def prf(identifier: Column, key: bytes) -> Column:
-    """F(id) in the integers modulo 2**64."""
+    """F(id) in the integers modulo 2**64: the first eight bytes of the id's block. An Arrow UDF with the key in its closure."""
+    return _word(key)(identifier.cast("bigint"))
+
+
+def prf_native(identifier: Column, key: bytes) -> Column:
+    """The same by Spark's own aes_encrypt."""
     return word(block(identifier, key))
 
 
+def telescoped(identifier: Column, key: bytes) -> Column:
+    """F(id) - F(id + 1): each mask of a run of ids is made once."""
+    @F.pandas_udf("bigint")
+    def mask(i: pd.Series) -> pd.Series:
+        return _map(i, lambda x: aes.words(x, key) - aes.words(x + 1, key) if len(x) < 2 else _difference(x, key))
+
+    return mask(identifier.cast("bigint"))
+
+
+def _difference(x: np.ndarray, key: bytes) -> np.ndarray:
+    both = aes.words(np.concatenate([x, x + 1]), key)
+    return both[: len(x)] - both[len(x) :]
+
+
+def _map(i: pd.Series, f) -> pd.Series:
+    known = i.notna().to_numpy()
+    out = f(i.fillna(0).to_numpy().astype(np.int64)).view(np.int64)
+    return pd.Series(out) if known.all() else pd.Series(out).where(known).astype("Int64")
+
+
+def _word(key: bytes):
+    @F.pandas_udf("bigint")
+    def word_of(i: pd.Series) -> pd.Series:
+        return _map(i, lambda x: aes.words(x, key))
+
+    return word_of
+
+
 def prf_exponent(identifier: Column, key: bytes) -> Column:
     """F(id) as an exponent modulo P - 1: 64 uniform bits reduced, so the bias is 16 / 2**64."""
-    unsigned = F.conv(F.hex(F.substring(block(identifier, key), 1, 8)), 16, 10).cast("decimal(20,0)")
-    return F.pmod(unsigned, F.lit(P - 1).cast("decimal(20,0)")).cast("bigint")
+    @F.pandas_udf("bigint")
+    def exponent(i: pd.Series) -> pd.Series:
+        return _map(i, lambda x: aes.words(x, key) % np.uint64(P - 1))
+
+    return exponent(identifier.cast("bigint"))
 
 
 def precompute(spark: SparkSession, lo: int, hi: int, key: bytes) -> DataFrame:

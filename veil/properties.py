@@ -5,14 +5,28 @@ That is what they leak, on purpose: choose them only for columns whose operation
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from veil import aes
 from veil.prf import word
 
 
 def det(value: Column, key: bytes) -> Column:
-    """Equal values, equal ciphertexts: AES over the value's text, ECB."""
+    """Equal values, equal ciphertexts: AES over the value's text, ECB. Each distinct value of a batch is encrypted once."""
+    @F.pandas_udf("binary")
+    def encrypted(v: pd.Series) -> pd.Series:
+        code, distinct = pd.factorize(v)
+        made = np.array([*aes.encrypt_texts([x.encode() for x in distinct], key), None], object)
+        return pd.Series(made[code])
+
+    return encrypted(value.cast("string"))
+
+
+def det_native(value: Column, key: bytes) -> Column:
+    """The same by Spark's own aes_encrypt; it may stand inside a lambda."""
     return F.aes_encrypt(value.cast("string").cast("binary"), F.lit(key), F.lit("ECB"), F.lit("PKCS"))
 
 
@@ -74,14 +88,14 @@ def words(text: Column) -> Column:
 
 def trapdoor(w: Column, key: bytes) -> Column:
     """What the client sends to have one word searched: the word's own key."""
-    return det(w, key)
+    return det_native(w, key)
 
 
 def search(text: Column, row: Column, key: bytes) -> Column:
     """Tokens (salt, tag) of the distinct words: the tag is a hash keyed by the word over a salt that no other row has."""
     distinct = F.array_distinct(words(text))
     salt = lambda i: F.concat(row.cast("string"), F.lit("/"), i.cast("string")).cast("binary")
-    made = F.transform(distinct, lambda w, i: F.struct(salt(i).alias("salt"), tag(trapdoor(w, key), salt(i)).alias("tag")))
+    made = F.transform(distinct, lambda w, i: F.struct(salt(i).alias("salt"), tag(det_native(w, key), salt(i)).alias("tag")))
     return F.when(text.isNotNull(), made)
 
 

@@ -159,7 +159,7 @@ class Vault:
             return properties.unorder(column, self.key("ord", spec.domain), spec.bits) - spec.offset
         if scheme == "sum":
             key = self.key("sum")
-            return masksum.add64(masksum.sub64(column, masksum.prf(identifier, key)), masksum.prf(identifier + 1, key))
+            return masksum.sub64(column, masksum.telescoped(identifier, key))
         if scheme == "prod":
             key = self.key("prod")
             e = F.pmod(maskprod.prf_exponent(identifier + 1, key) - maskprod.prf_exponent(identifier, key), F.lit(maskprod.Q))
