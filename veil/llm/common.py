@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -58,3 +59,10 @@ class Scratch:
         for name in names:
             path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
             path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def first_of_each(rows: DataFrame, by: str, n: int) -> DataFrame:
+    """n rows at most for each value of a column with few values, by a hash of doc_id: a top-n for each, none of them gathered whole."""
+    values = [r[0] for r in rows.select(by).where(F.col(by).isNotNull()).distinct().collect()]
+    parts = [rows.where(F.col(by) == v).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for v in sorted(values)]
+    return reduce(DataFrame.unionByName, parts) if parts else rows.limit(0)

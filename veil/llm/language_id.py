@@ -17,7 +17,8 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
+
+from veil.llm.common import first_of_each
 
 SAMPLE_DOCS = 200
 DICT_BYTES = 32 << 10
@@ -38,9 +39,7 @@ def folded(text: str) -> bytes:
 
 def learn(labelled: DataFrame) -> dict[str, bytes]:
     """Dictionaries by language, from (doc_id, text, lang) rows. The texts that come to the driver are bounded by SAMPLE_DOCS."""
-    ids = labelled.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "lang")
-    first = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = ids.withColumn("rank", F.row_number().over(first)).where(F.col("rank") <= SAMPLE_DOCS)
+    ids = first_of_each(labelled.select("doc_id", "lang"), "lang", SAMPLE_DOCS)
     few = labelled.select("doc_id", "lang", F.substring("text", 1, DICT_BYTES).alias("text"))
     few = few.join(F.broadcast(ids.select("doc_id", "lang").distinct()), ["doc_id", "lang"]).dropDuplicates(["doc_id", "lang"])
     by_lang: dict[str, list[bytes]] = {}

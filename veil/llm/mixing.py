@@ -24,9 +24,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.window import Window
 
-from veil.llm.common import Scratch
+from veil.llm.common import Scratch, first_of_each
 
 #: shares of all tokens that each domain is to have
 TARGETS = {"good": 0.85, "poor": 0.12, "toxic": 0.03}
@@ -53,8 +52,7 @@ def features(text: str | None) -> tuple[int, np.ndarray]:
 
 def train(docs: DataFrame, labelled: DataFrame) -> tuple[list[str], np.ndarray, np.ndarray]:
     """Domains, weights (2**BITS x K) and biases. labelled: (doc_id, domain)."""
-    rank = F.row_number().over(Window.partitionBy("domain").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    few = labelled.withColumn("rank", rank).where(F.col("rank") <= TRAIN_DOCS).select("doc_id", "domain")
+    few = first_of_each(labelled, "domain", TRAIN_DOCS)
     rows = docs.select("doc_id", F.substring("text", 1, TRAIN_CHARS).alias("text")).join(F.broadcast(few), "doc_id")
     rows = rows.groupBy("doc_id", "domain").agg(F.min("text").alias("text"))
     xs, ys = [], []

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from veil.llm import decontaminate, language_id, licences, mixing, quality, simhash, substring, tokencount, urls
+from veil.llm import decontaminate, language_id, licences, mixing, quality, simhash, substring, suffix, tokencount, urls
 from veil.llm.common import Scratch, read
 
 
@@ -34,6 +34,10 @@ def op7_quality_rules(spark, sf_dir):
     return quality.quality_query(read(spark, sf_dir, "documents"))
 
 
+def op8_suffix_dedup(spark, sf_dir):
+    return suffix.suffix_query(read(spark, sf_dir, "documents"))
+
+
 def op9_url_reputation(spark, sf_dir):
     return urls.url_query(read(spark, sf_dir, "pages"))
 
