@@ -6,8 +6,6 @@ faster. Used in Arrow UDFs of the trusted side. The tables follow from the field
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 
 
@@ -20,8 +18,17 @@ def _times(a: int, b: int) -> int:
     return out
 
 
-@lru_cache(1)
+#: what was made before, in this process (functools' caches can't travel by value)
+_MADE: dict = {}
+
+
 def _tables() -> tuple[np.ndarray, list[np.ndarray]]:
+    if "tables" not in _MADE:
+        _MADE["tables"] = _make_tables()
+    return _MADE["tables"]
+
+
+def _make_tables() -> tuple[np.ndarray, list[np.ndarray]]:
     power = [1]
     for _ in range(254):
         power.append(_times(power[-1], 3))
@@ -36,8 +43,13 @@ def _tables() -> tuple[np.ndarray, list[np.ndarray]]:
     return np.array(box, np.uint32), [np.array([turn(w, 8 * k) for w in words], np.uint32) for k in range(4)]
 
 
-@lru_cache(64)
 def _schedule(key: bytes) -> np.ndarray:
+    if key not in _MADE:
+        _MADE[key] = _make_schedule(key)
+    return _MADE[key]
+
+
+def _make_schedule(key: bytes) -> np.ndarray:
     if len(key) != 16:
         raise ValueError("128-bit keys only")
     box = _tables()[0]

@@ -85,7 +85,7 @@ def encode(ids: list[int], codec: str = "pfor") -> bytes:
         bits = np.zeros(ids[-1] - base + 1, np.uint8)
         bits[np.array(ids) - base] = 1
         return head + vbyte([base, len(bits)]) + np.packbits(bits, bitorder="little").tobytes()
-    gaps = [b - a for a, b in zip([0, *ids[:-1]], ids, strict=True)]
+    gaps = [b - a for a, b in zip([0, *ids[:-1]], ids, strict=False)]
     if codec == "delta":
         return head + b"".join(int(g).to_bytes(8, "little") for g in gaps)
     return head + (vbyte(gaps) if codec == "vbyte" else pfor(gaps))
