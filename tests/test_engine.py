@@ -86,8 +86,7 @@ def test_null_rule_and_forgery(spark):
         "id", masksum.make(F.lit(99).cast("bigint"), empty(), empty()).alias("forged"), masksum.add_plain(masksum.scale(masksum.encrypt(F.lit(7), F.lit(1), KEY), 0), 5).alias("lost"),
         masksum.encrypt(F.lit(None).cast("bigint"), F.lit(1), KEY).alias("nothing"),
     )
-    for n in ("forged", "lost", "nothing"):
-        d = masksum.decrypt(d, n, KEY, "id")
+    d = masksum.decrypt(d, ["forged", "lost", "nothing"], KEY, "id")
     assert tuple(d.first())[1:] == (0, 0, None)
     e = spark.range(1).select("id", maskprod.make(F.lit(99).cast("bigint"), empty(), empty()).alias("forged"))
     assert maskprod.decrypt(e, "forged", KEY, "id").first().forged == 1

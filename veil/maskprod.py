@@ -70,11 +70,15 @@ def exponents(ids: DataFrame, keys: list[str], key: bytes, name: str = "veil_e")
     return ids.groupBy(*keys).agg(total.cast("bigint").alias(name))
 
 
-def decrypt(df: DataFrame, name: str, key: bytes, row: str) -> DataFrame:
-    off = exponents(net_rows(df, [row], name), [row], key)
-    plain = signed(mulmod(F.col(name)["v"], generator_power(F.coalesce("veil_e", F.lit(0).cast("bigint")))))
-    plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(plain)
-    return df.join(off, row, "left").withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_e")
+def decrypt(df: DataFrame, names: str | list[str], key: bytes, row: str) -> DataFrame:
+    """Ciphertext columns in plain; row names a unique column. Give several columns in one call."""
+    out = df
+    for name in [names] if isinstance(names, str) else names:
+        off = exponents(net_rows(df, [row], name), [row], key)
+        plain = signed(mulmod(F.col(name)["v"], generator_power(F.coalesce("veil_e", F.lit(0).cast("bigint")))))
+        plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(plain)
+        out = out.join(off, row, "left").withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_e")
+    return out
 
 
 def rational(r: int, bound: int) -> tuple[int, int]:

@@ -60,19 +60,20 @@ def total(df: DataFrame, keys: list[str], name: str) -> tuple[DataFrame, DataFra
     return df.groupBy(*keys).agg(sum64(F.col(name)["v"]).alias("v")), net_rows(df, keys, name)
 
 
-def decrypt(df: DataFrame, name: str, key: bytes, row: str, grouped: bool = True) -> DataFrame:
-    """The ciphertext column in plain; row names a unique column. grouped: each distinct id's mask is made once.
+def decrypt(df: DataFrame, names: str | list[str], key: bytes, row: str, grouped: bool = True) -> DataFrame:
+    """Ciphertext columns in plain; row names a unique column. grouped: each distinct id's mask is made once.
 
-    Ungrouped, every listed id is expanded and unmasked by itself, as often as it stands there.
+    Ungrouped, every listed id is expanded and unmasked by itself, as often as it stands there. Several columns are read
+    from df side by side: give them in one call.
     """
-    if grouped:
-        ids = net_rows(df, [row], name)
-        masks = mul64(prf(F.col("id"), key), F.col("card"))
-    else:
-        each = lambda side, sign: df.select(row, F.explode(F.col(name)[side]).alias("r")).select(row, F.explode(F.expr("sequence(r.lo, r.hi, r.step)")).alias("id"), F.col("r.card").alias("n")).select(row, "id", F.explode(F.expr("sequence(1, n)")).alias("k"), F.lit(sign).cast("bigint").alias("card"))
-        ids = each("pos", 1).unionByName(each("neg", -1))
-        masks = mul64(prf(F.col("id"), key), F.col("card"))
-    off = ids.groupBy(row).agg(sum64(masks).alias("veil_mask"))
-    plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(sub64(F.col(name)["v"], F.coalesce("veil_mask", F.lit(0).cast("bigint"))))
-    out = df.join(off, row, "left")
-    return out.withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_mask")
+    out = df
+    for name in [names] if isinstance(names, str) else names:
+        if grouped:
+            ids = net_rows(df, [row], name)
+        else:
+            each = lambda side, sign, name=name: df.select(row, F.explode(F.col(name)[side]).alias("r")).select(row, F.explode(F.expr("sequence(r.lo, r.hi, r.step)")).alias("id"), F.col("r.card").alias("n")).select(row, "id", F.explode(F.expr("sequence(1, n)")).alias("k"), F.lit(sign).cast("bigint").alias("card"))
+            ids = each("pos", 1).unionByName(each("neg", -1))
+        off = ids.groupBy(row).agg(sum64(mul64(prf(F.col("id"), key), F.col("card"))).alias("veil_mask"))
+        plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(sub64(F.col(name)["v"], F.coalesce("veil_mask", F.lit(0).cast("bigint"))))
+        out = out.join(off, row, "left").withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_mask")
+    return out

@@ -60,9 +60,7 @@ def masksum_operations(spark, sf_dir):
     a, b = F.col("a"), F.col("b")
     d = d.select("e_id", m.add(a, b).alias("added"), m.add_plain(a, 7).alias("shifted"), m.scale(a, 3).alias("scaled"), m.scale(a, -2).alias("scaled_down"), m.neg(a).alias("negated"), m.sub(a, b).alias("subtracted"), m.scale(a, 0).alias("zeroed"))
     d = written(spark, d)
-    for name in d.columns[1:]:
-        d = masksum.decrypt(d, name, KEY, "e_id")
-    return d
+    return masksum.decrypt(d, d.columns[1:], KEY, "e_id")
 
 
 @query(f"SELECT e_id, e_value * e_growth AS multiplied, e_value * 5 AS scaled, e_growth * e_growth * e_growth AS cubed, CAST(1 AS BIGINT) AS inverse_times, e_growth AS divided FROM x_events WHERE e_value > 0 AND {P} > 0")
@@ -71,9 +69,7 @@ def maskprod_operations(spark, sf_dir):
     p, q = F.col("p"), F.col("q")
     d = d.select("e_id", m.mul(p, q).alias("multiplied"), m.mul_plain(p, 5).alias("scaled"), m.power(q, 3).alias("cubed"), m.mul(m.inv(q), q).alias("inverse_times"), m.div(m.mul(p, q), p).alias("divided"))
     d = written(spark, d)
-    for name in d.columns[1:]:
-        d = maskprod.decrypt(d, name, KEY, "e_id")
-    return d
+    return maskprod.decrypt(d, d.columns[1:], KEY, "e_id")
 
 
 @query("SELECT e_type, CAST(sum(e_value) AS BIGINT) AS plain_ids, CAST(sum(e_value) AS BIGINT) AS raw, CAST(sum(e_value) AS BIGINT) AS grouped FROM x_events GROUP BY 1")
@@ -82,7 +78,8 @@ def masksum_encryption_forms(spark, sf_dir):
     d = logical(spark, sf_dir, "events").withColumn("r", masksum.random_id())
     d = written(spark, d)
     d = written(spark, d.select("e_id", "e_type", masksum.encrypt(F.col("e_value"), F.col("r"), KEY, telescope=False).alias("plain_ids"), masksum.encrypt(F.col("e_value"), F.col("e_id"), KEY, telescope=False).alias("raw"), masksum.encrypt(F.col("e_value"), F.col("e_id"), KEY).alias("grouped")), "forms")
-    d = masksum.decrypt(masksum.decrypt(masksum.decrypt(d, "plain_ids", KEY, "e_id"), "raw", KEY, "e_id", grouped=False), "grouped", KEY, "e_id")
+    d = written(spark, masksum.decrypt(d, ["plain_ids", "grouped"], KEY, "e_id"), "half")
+    d = masksum.decrypt(d, "raw", KEY, "e_id", grouped=False)
     return d.groupBy("e_type").agg(*(F.sum(n).alias(n) for n in ("plain_ids", "raw", "grouped")))
 
 
