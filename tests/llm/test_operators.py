@@ -45,7 +45,7 @@ def test_quality_sql(docs, same):
 
 
 def test_urls_sql(spark, same):
-    same(urls.url_query(read(spark, SF, "pages")), urls.SQL)
+    same(urls.url_query(read(spark, SF, "pages"), Scratch(spark, "u")), urls.SQL)
 
 
 def test_decontamination_sql(spark, docs, same):
@@ -249,7 +249,7 @@ def test_odd_tables(spark, odd, empty):
         got = rows(f(odd))
         assert Counter(r["doc_id"] for r in got) == Counter([1, 2, 3, None, 4, 5, 6, 6, 7, 8, 9, 10]), name
         assert rows(f(empty)) == [], name
-    assert len(rows(urls.url_query(pages))) == 12 and rows(urls.url_query(pages.limit(0))) == []
+    assert len(rows(urls.url_query(pages, Scratch(spark, "u")))) == 12 and rows(urls.url_query(pages.limit(0), Scratch(spark, "u"))) == []
     lang = {r["doc_id"]: r["lang_pred"] for r in rows(operators["language"](odd))}
     assert lang[1] == lang[2] == lang[10] == "und" and lang[5] != "und"
     sub = {r["doc_id"]: r["n_removed"] for r in rows(operators["substring"](odd))}

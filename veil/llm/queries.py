@@ -39,7 +39,7 @@ def op8_suffix_dedup(spark, sf_dir):
 
 
 def op9_url_reputation(spark, sf_dir):
-    return urls.url_query(read(spark, sf_dir, "pages"))
+    return urls.url_query(read(spark, sf_dir, "pages"), Scratch(spark, "urls"))
 
 
 def op10_decontamination(spark, sf_dir):

@@ -15,6 +15,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from veil.llm.common import Scratch
+
 #: fixed values: verdict, host, path
 RULES = (
     ("block", "com", "/en/"),
@@ -75,9 +77,13 @@ def strength(children: DataFrame) -> DataFrame:
     )
 
 
-def reputation(outcomes: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    """From (host, domain, suffix, bad 0/1): posteriors (key, a, b) of hosts, domains, suffixes, and of all in one row."""
+def reputation(outcomes: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """From (host, domain, suffix, bad 0/1): posteriors (key, a, b) of hosts, domains, suffixes, and of all in one row.
+
+    Counts by host and each level's posteriors are written, as the levels below read them more than once.
+    """
     hosts = outcomes.groupBy("host", "domain", "suffix").agg(F.count("*").cast("double").alias("n"), F.sum("bad").cast("double").alias("k"))
+    hosts = scratch.keep(hosts, "hosts")
     total = hosts.agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("n"), F.coalesce(F.sum("k"), F.lit(0.0)).alias("k"))
     total = total.select((F.col("k") + 0.5).alias("a"), (F.col("n") - F.col("k") + 0.5).alias("b"))
 
@@ -88,9 +94,9 @@ def reputation(outcomes: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, Da
         return c.select(*children.columns, (F.col("k") + F.col("s") * F.col("m")).alias("a"), (F.col("n") - F.col("k") + F.col("s") * (1 - F.col("m"))).alias("b"))
 
     add = lambda *by: hosts.groupBy(*by).agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
-    suffixes = level(add("suffix"), total, [])
-    domains = level(add("domain", "suffix"), suffixes.select("suffix", "a", "b"), ["suffix"])
-    own = level(hosts, domains.select("domain", "a", "b"), ["domain"])
+    suffixes = scratch.keep(level(add("suffix"), total, []), "suffixes")
+    domains = scratch.keep(level(add("domain", "suffix"), suffixes.select("suffix", "a", "b"), ["suffix"]), "domains")
+    own = scratch.keep(level(hosts, domains.select("domain", "a", "b"), ["domain"]), "own")
     return own.select("host", "a", "b"), domains.select("domain", "a", "b"), suffixes.select("suffix", "a", "b"), total
 
 
@@ -98,14 +104,14 @@ def lower_bound(a: Column, b: Column) -> Column:
     return a / (a + b) - Z * F.sqrt(a * b / ((a + b) * (a + b) * (a + b + 1)))
 
 
-def url_filter(pages: DataFrame, rules=RULES) -> DataFrame:
+def url_filter(pages: DataFrame, scratch: Scratch, rules=RULES) -> DataFrame:
     """page_id, host, path, rule, verdict, and bad_bound: the posterior bound of the page's host (or what stands for it)."""
     p = pages.select("page_id", *(c.alias(n) for c, n in zip(parts(F.col("url")), ("host", "path"), strict=True)))
     rule, ruled = rule_for(F.col("host"), F.col("path"), rules)
     domain, suffix = levels(F.col("host"))
     p = p.withColumns({"rule": rule, "ruled": ruled, "domain": domain, "suffix": suffix})
     known = p.where(F.col("ruled").isNotNull()).withColumn("bad", (F.col("ruled") == "block").cast("int"))
-    hosts, domains, suffixes, total = reputation(known)
+    hosts, domains, suffixes, total = reputation(known, scratch)
     bound = lambda t: t.withColumn("bound", lower_bound(F.col("a"), F.col("b"))).drop("a", "b")
     # The bound of each distinct host that asks for one, so that the large side is joined only once, by host.
     asked = p.where(F.col("ruled").isNull()).groupBy("host", "domain", "suffix").agg(F.lit(1).alias("one")).drop("one")
@@ -118,8 +124,8 @@ def url_filter(pages: DataFrame, rules=RULES) -> DataFrame:
     return p.select("page_id", "host", "path", "rule", verdict.alias("verdict"), "bad_bound")
 
 
-def url_query(pages: DataFrame) -> DataFrame:
-    return url_filter(pages).drop("bad_bound")
+def url_query(pages: DataFrame, scratch: Scratch) -> DataFrame:
+    return url_filter(pages, scratch).drop("bad_bound")
 
 
 def _sql() -> str:
