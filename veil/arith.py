@@ -79,21 +79,27 @@ def mulmod(a, b) -> Column:
 
 
 def powmod(a: Column, m: int) -> Column:
-    """a to a literal m modulo P, by squaring; negative m through the group's order."""
+    """a to a literal m modulo P; negative m through the group's order. Small powers are native, others an Arrow UDF by squaring."""
     m %= P - 1
-    out, base = None, a
-    while m:
-        if m & 1:
-            out = base if out is None else mulmod(out, base)
-        m >>= 1
-        if m:
-            base = mulmod(base, base) if m < 4 or a is None else _bound(base)
-    return out if out is not None else F.lit(1).cast("bigint")
-
-
-def _bound(base: Column) -> Column:
-    """base squared with base evaluated once: a one-element lambda binds it."""
-    return F.get(F.transform(F.array(base), lambda x: mulmod(x, x)), 0)
+    if m == 0:
+        return F.when(a.isNotNull(), F.lit(1).cast("bigint"))
+    if m <= 3:
+        out = a
+        for _ in range(m - 1):
+            out = mulmod(out, a)
+        return out
+
+    @F.pandas_udf("bigint")
+    def power(v: pd.Series) -> pd.Series:
+        known = v.notna().to_numpy()
+        base, out, k = v.fillna(1).to_numpy().astype(np.uint64), None, m
+        while k:
+            if k & 1:
+                out = base if out is None else np_mulmod(out, base)
+            base, k = np_mulmod(base, base), k >> 1
+        return pd.Series(out.astype(np.int64)).where(known).astype("Int64")
+
+    return power(a)
 
 
 def generator_power(e: Column) -> Column:
