@@ -14,8 +14,8 @@ from veil import ids, keys, maskprod, masksum, properties
 from veil.baselines import paillier
 from veil.ids import RID, ROW_BITS
 
-#: order domains up to 2**13 values are looked up in a broadcast table of codes; larger ones are computed for each row
-CODED_BITS = 13
+#: order domains up to 2**14 values are looked up in a broadcast table of codes; larger ones are computed for each row
+CODED_BITS = 14
 SCHEMES = ("public", "sum", "prod", "det", "ord", "search", "paillier")
 
 

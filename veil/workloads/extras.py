@@ -352,7 +352,7 @@ def compactness(spark, sf_dir):
     return spark.createDataFrame([(a, b, e) for a, b, _, _, e in metrics.compactness()], "operation string, condition string, compact boolean")
 
 
-@query("SELECT * FROM (VALUES (0, 2, 'sum'), (1, 2, 'prod'), (2, 1, 'sum'), (3, 1, 'prod'), (4, 2, 'sum')) AS t(k, operators, scheme)")
+@query("SELECT * FROM (VALUES (0, 2, 'sum'), (1, 2, 'prod'), (2, 1, 'sum'), (3, 1, 'prod'), (4, 3, 'sum')) AS t(k, operators, scheme)")
 def expression_rewriting(spark, sf_dir):
     """Operators that are left after rewriting, and the scheme of plaintext factors."""
     a, b = ("c", "a"), ("c", "b")

@@ -67,7 +67,7 @@ def _det(domain: str, kind: str = "bigint") -> Spec:
 
 
 def _day() -> Spec:
-    return Spec(("ord",), "day", 13)
+    return Spec(("ord",), "day", 14)
 
 
 PUBLIC, SUM = Spec(("public",)), Spec(("sum",))
