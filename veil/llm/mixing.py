@@ -109,12 +109,16 @@ def score(docs: DataFrame, model: tuple[list[str], np.ndarray, np.ndarray], keep
 
 
 def rate(steps: list[np.ndarray]) -> Column:
-    """A document's rate after the rounds: from one, a step along its posterior, and back to zero where it fell below."""
-    if not steps:
-        return F.lit(1.0)
-    moves = F.array(*(F.array(*(F.lit(float(v)) for v in y)) for y in steps))
-    dot = lambda y: F.aggregate(F.zip_with("posterior", y, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)
-    return F.aggregate(moves, F.lit(1.0), lambda r, y: F.greatest(F.lit(0.0), r + dot(y)))
+    """A document's rate after the rounds: from one, a step along its posterior, and back to zero where it fell below.
+
+    Unrolled, so that it is compiled: a round adds K products to the expression.
+    """
+    r = F.lit(1.0)
+    for y in steps:
+        for k, v in enumerate(y):
+            r = r + F.get("posterior", k) * F.lit(float(v))
+        r = F.greatest(F.lit(0.0), r)
+    return r
 
 
 def fit(scored: DataFrame, names: list[str], targets: dict[str, float]) -> tuple[list[np.ndarray], np.ndarray]:

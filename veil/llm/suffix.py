@@ -329,3 +329,20 @@ def suffix_query(docs: DataFrame) -> DataFrame:
     return suffix_dedup(docs).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+
+
+#: DuckDB, over hexadecimal digits of the UTF-8 bytes
+SQL = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+w AS (SELECT doc_id, h, unnest(range(length(h) // 2 - 49)) AS i FROM d WHERE length(h) >= 100),
+s AS MATERIALIZED (SELECT doc_id, i, sha256(substr(h, 2 * i + 1, 100)) AS k FROM w),
+m AS (SELECT k, min(doc_id) AS least FROM s GROUP BY 1 HAVING count(*) > 1),
+r AS MATERIALIZED (SELECT DISTINCT doc_id, unnest(range(i, i + 50)) AS b FROM s JOIN m USING (k) WHERE least < doc_id),
+f AS (SELECT doc_id, b, lag(b) OVER (PARTITION BY doc_id ORDER BY b) AS before FROM r),
+n AS (SELECT doc_id, count(*) AS n, count(*) FILTER (before IS NULL OR before < b - 1) AS spans FROM f GROUP BY 1),
+b AS (SELECT doc_id, h, unnest(range(length(h) // 2)) AS b FROM d WHERE doc_id IN (SELECT doc_id FROM n)),
+t AS (SELECT b.doc_id, string_agg(substr(h, 2 * b.b + 1, 2), '' ORDER BY b.b) AS t FROM b LEFT JOIN r ON r.doc_id = b.doc_id AND r.b = b.b WHERE r.b IS NULL GROUP BY 1)
+SELECT d.doc_id, (length(h) // 2)::BIGINT AS n_bytes, coalesce(n.n, 0)::BIGINT AS n_removed, coalesce(n.spans, 0)::BIGINT AS n_spans,
+  sha256(CASE WHEN n.n IS NULL THEN unhex(h) ELSE unhex(coalesce(t.t, '')) END) AS kept_sha256
+FROM d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN t ON t.doc_id = d.doc_id
+"""
