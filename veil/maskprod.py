@@ -74,7 +74,7 @@ def decrypt(df: DataFrame, names: str | list[str], key: bytes, row: str) -> Data
     """Ciphertext columns in plain; row names a unique column. Give several columns in one call."""
     out = df
     for name in [names] if isinstance(names, str) else names:
-        off = exponents(net_rows(df, [row], name), [row], key)
+        off = exponents(net_rows(df.select(F.col(row).alias("veil_row"), name), ["veil_row"], name), ["veil_row"], key).withColumnRenamed("veil_row", row)
         plain = signed(mulmod(F.col(name)["v"], generator_power(F.coalesce("veil_e", F.lit(0).cast("bigint")))))
         plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(plain)
         out = out.join(off, row, "left").withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_e")

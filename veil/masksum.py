@@ -68,12 +68,13 @@ def decrypt(df: DataFrame, names: str | list[str], key: bytes, row: str, grouped
     """
     out = df
     for name in [names] if isinstance(names, str) else names:
+        rows = df.select(F.col(row).alias("veil_row"), name)  # whatever row is called
         if grouped:
-            ids = net_rows(df, [row], name)
+            ids = net_rows(rows, ["veil_row"], name)
         else:
-            each = lambda side, sign, name=name: df.select(row, F.explode(F.col(name)[side]).alias("r")).select(row, F.explode(F.expr("sequence(r.lo, r.hi, r.step)")).alias("id"), F.col("r.card").alias("n")).select(row, "id", F.explode(F.expr("sequence(1, n)")).alias("k"), F.lit(sign).cast("bigint").alias("card"))
+            each = lambda side, sign, name=name, rows=rows: rows.select("veil_row", F.explode(F.col(name)[side]).alias("r")).select("veil_row", F.explode(F.expr("sequence(r.lo, r.hi, r.step)")).alias("id"), F.col("r.card").alias("n")).select("veil_row", "id", F.explode(F.expr("sequence(1, n)")).alias("k"), F.lit(sign).cast("bigint").alias("card"))
             ids = each("pos", 1).unionByName(each("neg", -1))
-        off = ids.groupBy(row).agg(sum64(mul64(prf(F.col("id"), key), F.col("card"))).alias("veil_mask"))
+        off = ids.groupBy(F.col("veil_row").alias(row)).agg(sum64(mul64(prf(F.col("id"), key), F.col("card"))).alias("veil_mask"))
         plain = F.when(is_null(F.col(name)), F.lit(IDENTITY).cast("bigint")).otherwise(sub64(F.col(name)["v"], F.coalesce("veil_mask", F.lit(0).cast("bigint"))))
         out = out.join(off, row, "left").withColumn(name, F.when(F.col(name).isNotNull(), plain)).drop("veil_mask")
     return out
