@@ -378,3 +378,40 @@ def crypto_schema(spark, sf_dir):
     _ = e.vault.tables["lineitem"]
     d = e.vault.crypto_schema(spark).where("table = 'lineitem'")
     return d.agg(F.count("*").alias("columns"), F.count_distinct("anon_name").alias("distinct_names"))
+
+
+@query("SELECT e_id, e_value + e_user AS added, e_value - e_user AS subtracted, (e_value * e_growth) AS multiplied, CAST(3 AS BIGINT) AS ids FROM x_events WHERE e_id < 500")
+def sql_functions(spark, sf_dir):
+    """Keyless operations from SQL text, on values that would be masked."""
+    from veil import udf
+
+    udf.register(spark)
+    logical(spark, sf_dir, "events").createOrReplaceTempView("veil_events")
+    n = spark.sql("SELECT count(*) AS n FROM veil_ids(4L, 10L, 3L)")
+    d = spark.sql("SELECT e_id, veil_add64(e_value, e_user) AS added, veil_sub64(e_value, e_user) AS subtracted, veil_mulmod(e_value, e_growth) AS multiplied FROM veil_events WHERE e_id < 500")
+    return d.join(F.broadcast(n.withColumnRenamed("n", "ids")))
+
+
+@query("SELECT * FROM (VALUES ('l_discount', 'public'), ('l_extendedprice', 'sum'), ('l_quantity', 'ord'), ('l_shipdate', 'ord')) AS t(name, schemes)")
+def schemes_from_queries(spark, sf_dir):
+    """Operations profiled from a query, and the schemes chosen for them."""
+    from veil import profile
+    from veil.workloads.h22 import H
+
+    found = profile.from_queries([H["h6"][0]])
+    return spark.createDataFrame([(n, ",".join(profile.schemes(ops))) for n, ops in sorted(found.items())], "name string, schemes string")
+
+
+@query("SELECT e_type, count(*) AS n, CAST(sum(e_value) AS BIGINT) AS total, CAST(sum(e_value * e_value) AS BIGINT) AS squares, round((sum(e_value * e_value) - CAST(sum(e_value) AS DOUBLE) * sum(e_value) / count(*)) / count(*), 3) AS variance FROM x_events GROUP BY 1")
+def variance(spark, sf_dir):
+    """Variances need the square as a column of its own at set-up; both sums are masked, the rest is the client's."""
+    d = logical(spark, sf_dir, "events")
+    i = lambda k: F.col("e_id") + (k << 48)
+    d = written(spark, d.select("e_type", "e_id", masksum.masked(F.col("e_value"), i(1), KEY).alias("v"), masksum.masked(F.col("e_value") * F.col("e_value"), i(2), KEY).alias("w")), "squares")
+    v = d.groupBy("e_type").agg(F.count("*").alias("n"), sum64(F.col("v")).alias("v"), sum64(F.col("w")).alias("w"))
+    m = A.edges(d, ["e_type"], "e_id", {"k": F.lit(1)}, Features())
+    mask = lambda k: sum64(mul64(prf(F.col("id") + (k << 48), KEY), F.col("k")))
+    d = v.join(m.groupBy("e_type").agg(mask(1).alias("a"), mask(2).alias("b")), "e_type")
+    d = d.select("e_type", "n", sub64(F.col("v"), F.col("a")).alias("total"), sub64(F.col("w"), F.col("b")).alias("squares"))
+    mean = (F.col("squares") - F.col("total").cast("double") * F.col("total") / F.col("n")) / F.col("n")
+    return d.withColumn("variance", F.round(mean, 3))
