@@ -24,13 +24,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from veil.llm.substring import BUCKET, BUCKET_BYTES, among, cut_up, repeated, unpack, window_hashes
+from veil.llm.substring import BUCKET, among, cut_up, repeated, unpack, window_hashes
 
 WIDTH = 50
 GRAM = 16
 PART_KEYS = 3_000_000
 #: bytes of documents for each shard: a fraction of them are fragments
-SHARD_BYTES = 24 << 20
+SHARD_BYTES = 8 << 20
+BUCKET_BYTES = 4 << 20
 LAST = np.iinfo(np.int64).max
 
 
@@ -142,8 +143,8 @@ def window_groups(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -
     s = raw.astype(np.int16) + 2
     s[ends] = 1
     sa = suffix_array(np.r_[s, np.int16(0)], 258, width)
-    owner = np.repeat(np.arange(len(fragments)), sizes + 1)
-    left = ends[owner] - np.arange(len(raw))
+    owner = np.repeat(np.arange(len(fragments), dtype=np.int32), sizes + 1)
+    left = (ends[owner] - np.arange(len(raw))).astype(np.int32)
     sa = sa[sa < len(raw)]
     sa = sa[left[sa] >= width]
     # permuted common prefixes with the suffix before, up to width, by words of eight bytes
@@ -190,13 +191,15 @@ class Bucket:
     def __init__(self, pdf: pd.DataFrame, copies: set):
         rows = {(LAST if pd.isna(i) else int(i), (t or "").encode("utf-8", "surrogatepass")) for i, t in zip(pdf["doc_id"], pdf["text"], strict=True)}
         self.docs = sorted(r for r in rows if r[0] not in copies and len(r[1]) >= WIDTH)
+        self.runs = []  # of each document: starts, lengths, keys
+        for _, raw in self.docs:
+            m = minimizers(raw)
+            first, size = runs(m)
+            self.runs.append((first, size, m[first]))
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct keys, and those that two documents have."""
-        each = []
-        for _, raw in self.docs:
-            m = minimizers(raw)
-            each.append(np.unique(m[runs(m)[0]]))
+        each = [np.unique(k) for _, _, k in self.runs]
         every = np.sort(np.concatenate(each)) if each else np.empty(0, np.uint64)
         return np.unique(every), np.unique(every[1:][every[1:] == every[:-1]])
 
@@ -204,12 +207,10 @@ class Bucket:
         """Distinct (key, bytes) in order, and for each document its (start, length, number of the fragment)."""
         number: dict[tuple, int] = {}
         found, least = [], []
-        for i, raw in self.docs:
-            m = minimizers(raw)
-            first, size = runs(m)
-            live = among(m[first], known)
+        for (i, raw), (first, size, keys) in zip(self.docs, self.runs, strict=True):
+            live = among(keys, known)
             own = []
-            for a, n, k in zip(first[live].tolist(), size[live].tolist(), m[first[live]].tolist(), strict=True):
+            for a, n, k in zip(first[live].tolist(), size[live].tolist(), keys[live].tolist(), strict=True):
                 at = number.setdefault((k, raw[a : a + n + WIDTH - 1]), len(number))
                 if at == len(least):
                     least.append(i)
@@ -251,29 +252,45 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
         for s in np.unique(shard):
             own = np.flatnonzero(shard == s)
             sizes = np.array([len(names[i][1]) for i in own], np.int32)
-            rows.append((int(s), key[0], own.astype(np.int32).tobytes(), sizes.tobytes(), least[own].tobytes(), b"".join(names[i][1] for i in own)))
-        return pd.DataFrame(rows, columns=["shard", "bucket", "number", "size", "least", "bytes"])
+            own_keys = np.array([names[i][0] for i in own], np.uint64)
+            rows.append((int(s), key[0], own.astype(np.int32).tobytes(), sizes.tobytes(), own_keys.tobytes(), least[own].tobytes(), b"".join(names[i][1] for i in own)))
+        return pd.DataFrame(rows, columns=["shard", "bucket", "number", "size", "keys", "least", "bytes"])
 
     def shard(key, pdf):
         where: dict[bytes, int] = {}
         least: list[int] = []
+        of_key: list[int] = []
         mine = []
-        for sizes, ids, raw in zip(pdf["size"], pdf["least"], pdf["bytes"], strict=True):
+        for sizes, keys, ids, raw in zip(pdf["size"], pdf["keys"], pdf["least"], pdf["bytes"], strict=True):
             at, own = 0, []
-            for n, i in zip(np.frombuffer(sizes, np.int32).tolist(), np.frombuffer(ids, np.int64).tolist(), strict=True):
+            for n, x, i in zip(np.frombuffer(sizes, np.int32).tolist(), np.frombuffer(keys, np.uint64).tolist(), np.frombuffer(ids, np.int64).tolist(), strict=True):
                 f = raw[at : at + n]
                 at += n
                 k = where.setdefault(f, len(where))
                 if k == len(least):
                     least.append(i)
-                least[k] = min(least[k], i)
+                    of_key.append(x)
+                elif i < least[k]:
+                    least[k] = i
                 own.append(k)
             mine.append(own)
-        groups = window_groups(list(where), np.array(least, np.int64))
+        names, ids = list(where), np.array(least, np.int64)
+        # Equal windows have equal keys: where a key has one fragment, all its windows have that fragment's smallest id.
+        _, back, count = np.unique(np.array(of_key, np.uint64), return_inverse=True, return_counts=True)
+        alone = count[back] == 1
+        groups: list = [ids[k : k + 1] for k in range(len(names))]
+        several = np.flatnonzero(~alone)
+        if len(several):
+            for k, g in zip(several.tolist(), window_groups([names[k] for k in several], ids[several]), strict=True):
+                groups[k] = g
         out = []
         for b, number, own in zip(pdf["bucket"], pdf["number"], mine, strict=True):
             values, lengths = [], []
             for k in own:  # smallest ids by runs
+                if alone[k]:
+                    values.append(groups[k])
+                    lengths.append(np.array([1, len(names[k]) - WIDTH + 1]))
+                    continue
                 v = groups[k]
                 first, size = runs(v)
                 values.append(v[first])
@@ -317,7 +334,7 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
     blobs = by.cogroup(copies.groupBy("bucket")).applyInPandas(keys, "part bigint, bucket bigint, blob binary")
     again = blobs.groupBy("part").applyInPandas(repeated, "bucket bigint, again binary").withColumnRenamed("again", "blob")
     side = copies.unionByName(sided(again, "again"))
-    pieces = by.cogroup(side.groupBy("bucket")).applyInPandas(fragments, "shard bigint, bucket bigint, number binary, size binary, least binary, bytes binary")
+    pieces = by.cogroup(side.groupBy("bucket")).applyInPandas(fragments, "shard bigint, bucket bigint, number binary, size binary, keys binary, least binary, bytes binary")
     back = pieces.groupBy("shard").applyInPandas(shard, "bucket bigint, blob binary")
     last = side.unionByName(sided(back, "least"))
     span = T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())]))
