@@ -69,6 +69,8 @@ def train(docs: DataFrame, labelled: DataFrame) -> tuple[list[str], np.ndarray,
     value = scale[row]
     y = np.eye(len(names))[[names.index(v) for v in ys]]
     bias = np.log(y.mean(axis=0))
+    known = {r[0]: r[1] for r in labelled.groupBy("domain").count().collect()}
+    prior = np.log([known[v] / sum(known.values()) for v in names]) - bias  # the sample has as many of each, the labels haven't
     used, where = np.unique(col, return_inverse=True)
     w, square = np.zeros((len(used), len(names))), np.full((len(used), len(names)), 1e-8)
     for _ in range(60):  # Adagrad on the full gradient
@@ -80,7 +82,7 @@ def train(docs: DataFrame, labelled: DataFrame) -> tuple[list[str], np.ndarray,
         square += g * g
         w -= 0.5 * g / np.sqrt(square)
     weights[used] = w
-    return names, weights, bias
+    return names, weights, bias + prior
 
 
 def score(docs: DataFrame, model: tuple[list[str], np.ndarray, np.ndarray], keep: list[str]) -> DataFrame:
@@ -125,26 +127,31 @@ def fit(scored: DataFrame, names: list[str], targets: dict[str, float]) -> tuple
     """The rounds' steps, and the residual shares that are left. scored: a written table."""
     k = len(names)
     part = [F.get("posterior", i) for i in range(k)]
+    pairs = [(i, j) for i in range(k) for j in range(i, k)]
     n = F.col("n_tokens").cast("double")
-    sums = [F.sum(n * part[i] * part[j]) for i in range(k) for j in range(i, k)]
-    first = scored.agg(F.sum(n), *sums).first()
-    total = first[0] or 0.0
-    if not total:
-        return [], np.zeros(k)
-    m, flat = np.zeros((k, k)), iter(first[1:])
-    for i in range(k):
-        for j in range(i, k):
-            m[i, j] = m[j, i] = next(flat) / total
     wanted = np.array([targets.get(x, 0.0) for x in names])
     wanted = wanted / wanted.sum() if wanted.sum() else np.full(k, 1 / k)
     steps: list[np.ndarray] = []
+    whole, best, left = None, math.inf, np.zeros(k)
     for _ in range(ROUNDS):
-        r = rate(steps)
-        got = np.array([v or 0.0 for v in scored.select((n * r).alias("n"), "posterior").agg(*(F.sum(F.col("n") * x) for x in part)).first()]) / total
-        left = wanted - got
+        d = scored.select(n.alias("n"), "posterior", rate(steps).alias("r"))
+        free = F.when(F.col("r") > 0, F.col("n")).otherwise(0.0)
+        sums = [F.sum("n")] + [F.sum(F.col("n") * F.col("r") * x) for x in part] + [F.sum(free * part[i] * part[j]) for i, j in pairs]
+        row = [v or 0.0 for v in d.agg(*sums).first()]
+        total = row[0]
+        if not total:
+            break
+        left = wanted - np.array(row[1 : k + 1]) / total
         if np.abs(left).max() <= CLOSE:
             break
-        steps.append(np.linalg.pinv(m, rcond=1e-9) @ left)
+        m = np.zeros((k, k))
+        for (i, j), v in zip(pairs, row[k + 1 :], strict=True):
+            m[i, j] = m[j, i] = v / total
+        whole = m if whole is None else whole
+        size = float(np.linalg.norm(left))
+        # the curvature of the documents that aren't at zero is the faster one; where it overshoots, that of all is safe
+        steps.append(np.linalg.pinv(m if size <= 1.5 * best else whole, rcond=1e-9) @ left)
+        best = min(best, size)
     return steps, left
 
 
