@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from veil.llm.substring import BUCKET, among, cut_up, repeated, unpack, window_hashes
+from veil.llm.substring import BUCKET, among, cut_up, mixed, repeated, unpack, window_hashes
 
 WIDTH = 50
 GRAM = 16
@@ -176,7 +176,8 @@ def minimizers(raw: bytes, width: int = WIDTH, gram: int = GRAM) -> np.ndarray:
     while size * 2 <= span:
         h = np.minimum(h[:-size], h[size:])
         size *= 2
-    return np.minimum(h[: len(h) - (span - size)], h[span - size :])
+    # minima crowd at the low end: mixed again, they spread over the parts of the hash range
+    return mixed(np.minimum(h[: len(h) - (span - size)], h[span - size :]))
 
 
 def runs(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
