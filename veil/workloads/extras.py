@@ -87,8 +87,9 @@ def masksum_encryption_forms(spark, sf_dir):
 def prf_forms(spark, sf_dir):
     """The vectorised PRF against Spark's own AES, and precomputed masks."""
     d = logical(spark, sf_dir, "events").select("e_id", prf(F.col("e_id"), KEY).alias("x"), prf_native(F.col("e_id"), KEY).alias("y"))
-    cached = precompute(spark, 0, 2_000_000, KEY).withColumnRenamed("id", "e_id")
-    d = d.join(cached, "e_id")
+    lo, hi = d.agg(F.min("e_id"), F.max("e_id")).first()
+    cached = precompute(spark, lo or 0, -1 if hi is None else hi + 1, KEY).withColumnRenamed("id", "e_id")
+    d = d.join(cached, "e_id", "left")
     return d.agg(F.count("*").alias("n"), F.coalesce(F.sum((F.col("x") != F.col("y")).cast("bigint")), F.lit(0).cast("bigint")).alias("differ"), F.sum((F.col("x") == F.col("mask")).cast("bigint")).alias("cached"))
 
 
