@@ -17,6 +17,7 @@ larger than all others. Other columns are never read. An empty table gives an em
 
 from __future__ import annotations
 
+import hashlib
 
 import numpy as np
 import pandas as pd
@@ -191,7 +192,7 @@ class Bucket:
 
     def __init__(self, pdf: pd.DataFrame, copies: set):
         rows = {(LAST if pd.isna(i) else int(i), (t or "").encode("utf-8", "surrogatepass")) for i, t in zip(pdf["doc_id"], pdf["text"], strict=True)}
-        self.docs = sorted(r for r in rows if r[0] not in copies and len(r[1]) >= WIDTH)
+        self.docs = sorted(r for r in rows if len(r[1]) >= WIDTH and (r[0], hashlib.sha256(r[1]).digest()) not in copies)
         self.runs = []  # of each document: starts, lengths, keys
         for _, raw in self.docs:
             m = minimizers(raw)
@@ -230,12 +231,16 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
     thin = texts.where(F.octet_length("text") >= WIDTH).select(BUCKET, "doc_id", F.sha2("text", 256).alias("sha"))
     least = thin.groupBy("sha").agg(F.min("doc_id").alias("least"), F.max(F.col("doc_id").isNull()).alias("unnamed"), F.count("*").alias("n")).where("n > 1")
     copies = thin.join(least, "sha").where((F.col("doc_id") > F.col("least")) | (F.col("doc_id").isNull() & F.col("least").isNotNull()))
-    kind = lambda k: (F.lit(k).alias("kind"), F.lit(None).cast("binary").alias("blob"))
-    copies = copies.select(F.col(BUCKET).alias("bucket"), F.coalesce("doc_id", F.lit(LAST)).cast("bigint").alias("copy"), *kind("copy"))
+    copies = copies.select(F.col(BUCKET).alias("bucket"), F.coalesce("doc_id", F.lit(LAST)).cast("bigint").alias("copy"), F.lit("copy").alias("kind"), F.unhex("sha").alias("blob"))
     sided = lambda df, k: df.select("bucket", F.lit(None).cast("bigint").alias("copy"), F.lit(k).alias("kind"), F.col("blob"))
 
+    def copies_in(side):
+        """(id, digest of the text): rows of one id, and of none, may differ in text."""
+        own = side[side["kind"] == "copy"]
+        return {(int(i), bytes(x)) for i, x in zip(own["copy"].astype("int64"), own["blob"], strict=True)}
+
     def bucket(pdf, side):
-        return Bucket(pdf, set(side["copy"][side["kind"] == "copy"].astype("int64")))
+        return Bucket(pdf, copies_in(side))
 
     def keys(key, pdf, side):
         every, _ = bucket(pdf, side).keys()
@@ -302,7 +307,7 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
 
     def finish(key, pdf, side):
         b = bucket(pdf, side)
-        copies_here = set(side["copy"][side["kind"] == "copy"].astype("int64"))
+        copies_here = copies_in(side)
         least: dict[int, np.ndarray] = {}
         for x in side["blob"][side["kind"] == "least"]:
             n = int(np.frombuffer(x, np.int32, 1)[0])
@@ -325,7 +330,7 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
         rows = []
         for i, t in zip(pdf["doc_id"], pdf["text"], strict=True):
             raw, n = (t or "").encode("utf-8", "surrogatepass"), LAST if pd.isna(i) else int(i)
-            spans = [(0, len(raw))] if n in copies_here and len(raw) >= WIDTH else gone.get((n, raw), [])
+            spans = [(0, len(raw))] if len(raw) >= WIDTH and (n, hashlib.sha256(raw).digest()) in copies_here else gone.get((n, raw), [])
             edges = [0, *(x for s in spans for x in s), len(raw)]
             kept = b"".join(raw[a:z] for a, z in zip(edges[::2], edges[1::2], strict=True))
             rows.append((i, len(raw), len(raw) - len(kept), len(spans), kept, [{"start": a, "end": z} for a, z in spans]))
