@@ -4,8 +4,8 @@ Identical texts are one text with the smallest of their ids. Documents are dealt
 minimizer, the least mixed hash of its 16-byte grams; equal windows have equal minimizers, so a window whose minimizer no
 other document has is unique. Minimizers are counted as packed blobs of hash parts. Runs of windows with one shared
 minimizer leave as fragments, each bucket's distinct ones once, for the shard of their minimizer, so equal windows meet in
-one shard. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, the permuted common prefixes
-of neighbours in it (up to 50 bytes) cut it into groups of equal windows, and each group's smallest document id goes back to
+one shard. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, direct comparison of
+neighbours in it (50 bytes) cuts it into groups of equal windows, and each group's smallest document id goes back to
 the buckets, where windows of larger ids are merged into removal intervals.
 
 Induction is vectorised by buckets of the first byte. Leftmost-smaller substrings are named after a first induction, and
@@ -148,7 +148,7 @@ def window_groups(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -
     left = (ends[owner] - np.arange(len(raw))).astype(np.int32)
     sa = sa[sa < len(raw)]
     sa = sa[left[sa] >= width]
-    # permuted common prefixes with the suffix before, up to width, by words of eight bytes
+    # whether the suffix before agrees up to width, by words of eight bytes
     padded = np.r_[raw, np.zeros(8, np.uint8)]
     eight = np.zeros(len(raw), np.uint64)
     for k in range(8):
