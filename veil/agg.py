@@ -40,7 +40,7 @@ def _net(table: pa.Table, keys: list[str], rid: str, weights: list[str]) -> pa.T
     """Edges (keys, id, one net cardinality for each weight) of a batch; what cancels is gone."""
     code, _ = _codes(table, keys)
     r = table.column(rid).to_numpy().astype(np.int64)
-    w = np.stack([table.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in weights], axis=1) if weights else np.ones((len(r), 1), np.int64)
+    w = np.stack([pc.fill_null(table.column(c), 0).to_numpy(zero_copy_only=False).astype(np.int64) for c in weights], axis=1) if weights else np.ones((len(r), 1), np.int64)
     ids, group = np.concatenate([r, r + 1]), np.concatenate([code, code])
     card, row = np.concatenate([w, -w]), np.concatenate([np.arange(len(r))] * 2)
     order = np.lexsort((ids, group))
@@ -86,6 +86,27 @@ def edges(df: DataFrame, keys: list[str], rid: str, weights: dict[str, Column],
     return net.where(alive)
 
 
+def folded(combine, most: int = 1 << 18):
+    """For mapInArrow: a task's rows combined into one row a group, so that a group's final step has a row for each task at most.
+
+    A task with more than ``most`` groups hands what it has on, and starts anew.
+    """
+
+    def run(batches):
+        held = None
+        for b in batches:
+            if b.num_rows:
+                t = pa.Table.from_batches([b])
+                held = combine(t if held is None else pa.concat_tables([held, t]))
+                if held.num_rows > most:
+                    yield from held.to_batches()
+                    held = None
+        if held is not None:
+            yield from held.to_batches()
+
+    return run
+
+
 def product_values(df: DataFrame, keys: list[str], columns: list[str]) -> DataFrame:
     """(keys, columns): products modulo P; null for groups without a value."""
     d = df.select(*keys, *columns)
@@ -105,12 +126,7 @@ def product_values(df: DataFrame, keys: list[str], columns: list[str]) -> DataFr
             out.append(pa.array([np_product(values[p[valid[p]]]) if valid[p].any() else None for p in parts], pa.int64()))
         return pa.Table.from_arrays(out, [*keys, *columns])
 
-    def partial(batches):
-        for b in batches:
-            if b.num_rows:
-                yield from multiply(pa.Table.from_batches([b])).to_batches()
-
-    part = d.mapInArrow(partial, schema)
+    part = d.mapInArrow(folded(multiply), schema)
     if keys:
         return part.groupBy(*keys).applyInArrow(multiply, schema)
     part = part.withColumn("veil_all", F.lit(1))

@@ -6,8 +6,11 @@ import secrets
 from dataclasses import dataclass
 
 import pandas as pd
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from veil.agg import folded
 from veil.baselines.paillier import prime
 
 
@@ -59,29 +62,50 @@ def encrypt_udf(key: Key):
 
     @F.pandas_udf("struct<a:binary,b:binary>")
     def enc(m: pd.Series) -> pd.DataFrame:
-        pairs = [key.enc(int(v)) for v in m]
-        return pd.DataFrame({"a": [a.to_bytes(width, "big") for a, _ in pairs], "b": [b.to_bytes(width, "big") for _, b in pairs]})
+        pairs = [(None, None) if pd.isna(v) else tuple(x.to_bytes(width, "big") for x in key.enc(int(v))) for v in m]
+        return pd.DataFrame(pairs, columns=["a", "b"])
 
     return enc
 
 
-def product(df, keys: list[str], column: str, key: Key):
-    """(keys, product in plain) of a struct column: partial products in each task, then by group, then decrypted."""
+def total(df: DataFrame, keys: list[str], columns: list[str], key: Key) -> DataFrame:
+    """Homomorphic products of struct columns by keys: partial in each task, then by group. Null for groups without a value."""
     p, width = key.p, key.width
-    d = df.select(*keys, F.col(f"{column}.a").alias("a"), F.col(f"{column}.b").alias("b"))
-
-    def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-        out: dict[tuple, list[int]] = {}
-        for row in pdf.itertuples(index=False):
-            own = out.setdefault(tuple(row[: len(keys)]), [1, 1])
-            own[0], own[1] = own[0] * int.from_bytes(row.a, "big") % p, own[1] * int.from_bytes(row.b, "big") % p
-        return pd.DataFrame([(*k, a.to_bytes(width, "big"), b.to_bytes(width, "big")) for k, (a, b) in out.items()], columns=[*keys, "a", "b"])
-
-    part = d.mapInPandas(lambda batches: (fold(b) for b in batches), d.schema)
-    whole = part.groupBy(*keys).applyInPandas(fold, d.schema)
-
+    flat = [f"{c}_{x}" for c in columns for x in "ab"]
+    d = df.select(*keys, *(F.col(f"{c}.{x}").alias(f"{c}_{x}") for c in columns for x in "ab"))
+    schema = d.schema
+
+    def fold(table: pa.Table) -> pa.Table:
+        acc: dict[tuple, list] = {}
+        data = [table.column(k).to_pylist() for k in keys]
+        values = [table.column(c).to_pylist() for c in flat]
+        for i in range(table.num_rows):
+            own = acc.setdefault(tuple(k[i] for k in data), [None] * len(flat))
+            for j, v in enumerate(values):
+                if v[i] is not None:
+                    x = int.from_bytes(v[i], "big")
+                    own[j] = x if own[j] is None else own[j] * x % p
+        rows = list(acc.items())
+        out = [pa.array([k[j] for k, _ in rows], table.schema.field(j).type) for j in range(len(keys))]
+        out += [pa.array([None if v[j] is None else v[j].to_bytes(width, "big") for _, v in rows], pa.binary()) for j in range(len(flat))]
+        return pa.Table.from_arrays(out, [*keys, *flat])
+
+    part = d.mapInArrow(folded(fold), schema)
+    if not keys:
+        whole = part.withColumn("veil_all", F.lit(1)).groupBy("veil_all").applyInArrow(lambda t: fold(t.drop_columns(["veil_all"])), schema)
+    else:
+        whole = part.groupBy(*keys).applyInArrow(fold, schema)
+    return whole.select(*keys, *(F.struct(F.col(f"{c}_a").alias("a"), F.col(f"{c}_b").alias("b")).alias(c) for c in columns))
+
+
+def decrypt_udf(key: Key):
     @F.pandas_udf("bigint")
     def dec(a: pd.Series, b: pd.Series) -> pd.Series:
-        return pd.Series([key.dec((int.from_bytes(x, "big"), int.from_bytes(y, "big"))) for x, y in zip(a, b, strict=True)])
+        return pd.Series([None if x is None else key.dec((int.from_bytes(x, "big"), int.from_bytes(y, "big"))) for x, y in zip(a, b, strict=True)]).astype("Int64")
+
+    return lambda c: dec(F.col(c)["a"], F.col(c)["b"])
+
 
-    return whole.select(*keys, dec("a", "b").alias(column))
+def product(df: DataFrame, keys: list[str], column: str, key: Key) -> DataFrame:
+    """(keys, product in plain) of a struct column."""
+    return total(df, keys, [column], key).select(*keys, decrypt_udf(key)(column).alias(column))

@@ -11,6 +11,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from veil.agg import folded
+
 
 def is_prime(n: int, rounds: int = 24) -> bool:
     if n < 2 or any(n % p == 0 and n != p for p in (2, 3, 5, 7, 11, 13, 17, 19, 23, 29, 31, 37)):
@@ -136,11 +138,7 @@ def total(df: DataFrame, keys: list[str], columns: list[str], public: Public) ->
         out += [pa.array([None if v[j] is None else v[j].to_bytes(width, "big") for _, v in rows], pa.binary()) for j in range(len(columns))]
         return pa.Table.from_arrays(out, [*keys, *columns])
 
-    def partial(batches):
-        for b in batches:
-            yield from fold(pa.Table.from_batches([b])).to_batches()
-
-    part = d.mapInArrow(partial, schema)
+    part = d.mapInArrow(folded(fold), schema)
     if not keys:
         part = part.withColumn("veil_all", F.lit(1))
         return part.groupBy("veil_all").applyInArrow(lambda t: fold(t.drop_columns(["veil_all"])), schema)

@@ -120,3 +120,14 @@ def columns(e) -> set[str]:
         if isinstance(v, (Expr, Agg)):
             out |= columns(v)
     return out
+
+
+def text(e: Expr) -> str:
+    """An expression as a string, equal for equal ones."""
+    match e:
+        case Col(n):
+            return n
+        case Lit(v):
+            return repr(v)
+    return f"{type(e).__name__}({','.join(text(v) if isinstance(v, Expr) else repr(v) for v in vars(e).values())})"
+

@@ -9,6 +9,7 @@ trusted half, so no cloud plan ever holds a key.
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 from functools import reduce
@@ -17,8 +18,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from veil import agg as A
-from veil import ir, maskprod, properties
-from veil.arith import add64, generator_power, mul64, mulmod, sub64, sum64
+from veil import ir, maskprod, properties, rules
+from veil.arith import P, add64, generator_power, mul64, mulmod, powmod, sub64, sum64
 from veil.baselines import paillier
 from veil.compact import Features
 from veil.ir import Agg, Bin, Cmp, Col, Expr, HasWord, If, In, IsNull, Lit, Logic, Not
@@ -127,7 +128,8 @@ def plain_agg(a: Agg) -> Column:
         case "distinct":
             return F.count_distinct(x)
         case "product":
-            return F.aggregate(F.collect_list(x.cast("decimal(38,0)")), F.lit(1).cast("decimal(38,0)"), lambda p, v: (p * v).cast("decimal(38,0)")).cast("bigint")
+            whole = F.aggregate(F.collect_list(x.cast("decimal(38,0)")), F.lit(1).cast("decimal(38,0)"), lambda p, v: (p * v).cast("decimal(38,0)"))
+            return F.when(F.count(x) > 0, whole.cast("bigint"))
     raise TypeError(a.kind)
 
 
@@ -167,15 +169,38 @@ class Info:
     phys: dict[str, str]
     block: int = 0
     rid: str | None = None
+    nullable: bool = True
 
     def has(self, scheme: str) -> bool:
         return scheme in self.phys
 
 
+@dataclass(frozen=True)
+class Term:
+    """A part of a sum's expression: a column (None: public alone) times a public weight, where a condition holds (None: always)."""
+
+    name: str | None
+    key: str = "1"
+    weight: Column | None = None
+    active: Column | None = None
+    public: tuple[str, ...] = ()  # columns of the weight and the condition
+
+    def times(self, key: str, weight: Column, public: set[str]) -> Term:
+        return replace(self, key=key if self.key == "1" else f"{self.key}*{key}", weight=weight if self.weight is None else self.weight * weight, public=(*self.public, *sorted(public)))
+
+    def where(self, key: str, cond: Column) -> Term:
+        return replace(self, key=f"{self.key}?{key}", active=cond if self.active is None else self.active & cond)
+
+    def only(self, column: Column) -> Column:
+        """The column where the condition holds, else zero."""
+        return column if self.active is None else F.when(self.active, column).otherwise(F.lit(0).cast("bigint"))
+
+
 @dataclass(frozen=True)
 class Frame:
     df: DataFrame
     cols: dict[str, Info]
+    joined: bool = False
 
     def info(self, name: str) -> Info:
         return self.cols[name]
@@ -243,7 +268,7 @@ class Engine:
             case "scan", (name, prefix):
                 return self.scan(name, prefix)
             case "where", (cond,):
-                return Frame(at.df.where(self.condition(cond, at)), at.cols)
+                return replace(at, df=at.df.where(self.condition(cond, at)))
             case "join", (other, on, how, also):
                 r = self.walk(other)
                 if isinstance(r, DataFrame):
@@ -258,7 +283,7 @@ class Engine:
                 for x in names:
                     c = F.col(at.info(x.lstrip("-")).phys[at.choose(x.lstrip("-"), ORDER)])
                     order.append(c.desc() if x[0] == "-" else c.asc())
-                return Frame(at.df.orderBy(*order).limit(n), at.cols)
+                return replace(at, df=at.df.orderBy(*order).limit(n))
             case "client", _:
                 raise Unsupported("left for the client")
         raise TypeError(step)
@@ -275,7 +300,7 @@ class Engine:
                     continue
                 phys[s] = f"{prefix}{t.anon[f'{c}/{s}']}"
                 out.append(F.col(t.anon[f"{c}/{s}"]).alias(phys[s]))
-            cols[prefix + c] = Info(spec, phys, self.vault.block(name, c), rid)
+            cols[prefix + c] = Info(spec, phys, self.vault.block(name, c), rid, c in t.nullable)
         return Frame(d.select(*out), cols)
 
     def public(self, e: Expr, at: Frame) -> bool:
@@ -328,39 +353,53 @@ class Engine:
             cond.append(self.condition(also, both))
         how = {"semi": "left_semi", "anti": "left_anti"}.get(how, how)
         d = a.df.join(b.df, reduce(lambda x, y: x & y, cond), how)
-        return Frame(d, a.cols if how.startswith("left_") else both.cols)
+        if how.startswith("left_"):
+            return Frame(d, a.cols, True)
+        cols = a.cols | {n: replace(i, nullable=True) if how == "left" else i for n, i in b.cols.items()}
+        return Frame(d, cols, True)
 
     # aggregates -------------------------------------------------------------------------------------------------
 
-    def linear(self, e: Expr, at: Frame, weight: tuple[str, Column] = ("1", None)) -> tuple[list[tuple[str, str, Column | None]], list[Column]]:
-        """([(column, key of its weight, weight)], public terms): the fused form of a sum's expression."""
-        times = lambda k, c: (k if weight[0] == "1" else f"{weight[0]}*{k}", c if weight[1] is None else weight[1] * c)
+    def linear(self, e: Expr, at: Frame, by: Term = Term(None)) -> list[Term]:
+        """The fused form of a sum's expression: terms, each an encrypted column or a public one times public weights."""
         if self.public(e, at):
-            c = self.public_column(e, at).cast("bigint")
-            return [], [c if weight[1] is None else weight[1] * c]
+            return [by.times(ir.text(e), self.public_column(e, at).cast("bigint"), ir.columns(e))]
         match e:
             case Col(n):
                 if not (at.info(n).has("sum") or at.info(n).has("paillier")):
                     raise Unsupported(f"sum of {n}")
-                return [(n, *weight)], []
+                return [replace(by, name=n)]
             case Bin("*", a, b):
                 if self.public(a, at):
                     a, b = b, a
                 if not self.public(b, at):
                     raise Unsupported("product of two encrypted columns inside a sum")
-                return self.linear(a, at, times(_text(b), self.public_column(b, at).cast("bigint")))
+                return self.linear(a, at, by.times(ir.text(b), self.public_column(b, at).cast("bigint"), ir.columns(b)))
             case Bin("+" | "-" as op, a, b):
-                ta, ca = self.linear(a, at, weight)
-                tb, cb = self.linear(b, at, weight if op == "+" else times("-1", F.lit(-1).cast("bigint")))
-                return ta + tb, ca + cb
+                return self.linear(a, at, by) + self.linear(b, at, by if op == "+" else by.times("-1", F.lit(-1).cast("bigint"), set()))
             case If(c, a):
-                return self.linear(a, at, times(_text(c), F.when(self.condition(c, at), 1).otherwise(0).cast("bigint")))
+                return self.linear(a, at, by.where(ir.text(c), F.coalesce(self.condition(c, at), F.lit(False))))
         raise Unsupported(type(e).__name__)
 
-    def factors(self, e: Expr, at: Frame) -> list[str]:
+    def present(self, terms: list[Term], at: Frame, scheme: str) -> tuple[str, Column | None]:
+        """Whether a row counts: its value isn't null in any term that holds. With a name; nothing if no column has nulls."""
+        names, conds = [], []
+        for t in terms:
+            cols = ([t.name] if t.name else []) + [n for n in t.public if at.info(n).nullable]
+            own = [F.col(at.info(n).phys[scheme if n == t.name else "public"]).isNotNull() for n in cols if at.info(n).nullable]
+            if own:
+                known = reduce(lambda x, y: x & y, own)
+                conds.append(known if t.active is None else known | ~t.active)
+                names.append(f"{t.key}/{','.join(cols)}" if t.active is not None else ",".join(cols))
+        return "&".join(sorted(set(names))), reduce(lambda x, y: x & y, conds) if conds else None
+
+    def factors(self, e: Expr, at: Frame) -> list[Term]:
+        """The fused form of a product's expression: columns, and public factors (they multiply, so they stay in the product's scheme)."""
+        if self.public(e, at):
+            return [Term(None).times(ir.text(e), self.public_column(e, at).cast("bigint"), ir.columns(e))]
         match e:
             case Col(n) if at.info(n).has("prod"):
-                return [n]
+                return [Term(n)]
             case Bin("*", a, b):
                 return self.factors(a, at) + self.factors(b, at)
         raise Unsupported("product")
@@ -369,7 +408,8 @@ class Engine:
         keys = {n: at.choose(n, EQUALITY) for n in by}
         phys = {n: at.info(n).phys[s] for n, s in keys.items()}
         d = at.df
-        plan = {n: (self.linear(a.a, at) if a.kind == "sum" else self.factors(a.a, at) if a.kind == "product" else None) for n, a in aggs.items()}
+        fused = lambda e: rules.rewritten(e) if self.features.rewrite else e
+        plan = {n: (self.linear(fused(a.a), at) if a.kind == "sum" else self.factors(a.a, at) if a.kind == "product" else None) for n, a in aggs.items()}
         out, cols = [], {n: replace(at.info(n), phys={keys[n]: phys[n]}) for n in by}
         for n, a in aggs.items():
             if a.kind == "count":
@@ -400,45 +440,59 @@ class Engine:
         sides: dict[str, dict[str, Column]] = {}  # ids: by rid column, the weights
         names: dict[tuple, str] = {}
 
-        def weight_name(rid: str, key: str, column: Column | None) -> str:
+        def weight_name(rid: str, key: str, column: Column) -> str:
             if (rid, key) not in names:
                 names[rid, key] = f"w{len(names)}"
-            sides.setdefault(rid, {})[names[rid, key]] = F.lit(1) if column is None else column
+            sides.setdefault(rid, {})[names[rid, key]] = column
             return names[rid, key]
 
-        products: dict[str, list[str]] = {}
+        products: dict[str, Column] = {}
         masks: dict[str, list[tuple[str, str, int]]] = {}
         for n, a in aggs.items():
             if a.kind == "sum":
-                terms, public = plan[n]
-                pure = all(k == "1" for _, k, _ in terms)
-                if self.features.rewrite:
-                    terms = _merged(terms)
+                terms = plan[n]
+                own = [t for t in terms if t.name]
+                hom = self.scheme == "asym" or self.scheme == "switch" and any(t.key != "1" for t in own)
+                ok_key, ok = self.present(terms, at, "paillier" if hom else "sum")
+                counted = lambda x, ok=ok: x if ok is None else F.when(ok, x)
+                public = [t.only(t.weight) for t in terms if not t.name]
+                if hom and not public and any(t.active is not None for t in own):
+                    public = [F.lit(0).cast("bigint")]  # rows count though no term of theirs holds
                 if public:
-                    columns.append(F.sum(reduce(lambda x, y: x + y, public)).alias(f"{n}_k"))
-                hom = self.scheme == "asym" or self.scheme == "switch" and not pure
-                if hom and terms:
-                    asym[n] = terms
+                    columns.append(F.sum(counted(reduce(lambda x, y: x + y, public))).alias(f"{n}_k"))
+                if hom and own:
+                    asym[n] = [(t, ok) for t in own]
                     continue
                 value = None
-                for c, key, w in terms:
-                    info = at.info(c)
-                    v = F.col(info.phys["sum"]) if w is None else mul64(F.col(info.phys["sum"]), w)
+                for t in own:
+                    info = at.info(t.name)
+                    v = F.col(info.phys["sum"])
+                    v = t.only(v if t.weight is None else mul64(v, t.weight))
                     value = v if value is None else add64(value, v)
-                    masks.setdefault(n, []).append((info.rid, weight_name(info.rid, key, w), info.block))
+                    w = t.only(F.lit(1).cast("bigint") if t.weight is None else t.weight)
+                    if ok is not None:
+                        w = F.when(ok, w).otherwise(F.lit(0).cast("bigint"))
+                    masks.setdefault(n, []).append((info.rid, weight_name(info.rid, f"{t.key} {ok_key}", w), info.block))
                 if value is not None:
-                    columns.append(sum64(value).alias(f"{n}_v"))
+                    columns.append(sum64(counted(value)).alias(f"{n}_v"))
             elif a.kind == "product":
-                products[n] = plan[n]
-                for c in plan[n]:
+                ok_key, ok = self.present(plan[n], at, "prod")
+                times = [(t.name, 1) for t in plan[n] if t.name]
+                if self.features.rewrite:  # equal factors become a power
+                    times = list(Counter(c for c, _ in times).items())
+                parts = [F.pmod(t.weight, F.lit(P)) for t in plan[n] if not t.name]
+                for c, k in times:
                     info = at.info(c)
-                    masks.setdefault(n, []).append((info.rid, weight_name(info.rid, "1", None), info.block))
+                    parts.append(powmod(F.col(info.phys["prod"]), k))
+                    w = F.lit(k).cast("bigint") if ok is None else F.when(ok, F.lit(k)).otherwise(F.lit(0)).cast("bigint")
+                    masks.setdefault(n, []).append((info.rid, weight_name(info.rid, f"{k} {ok_key}", w), info.block))
+                products[n] = reduce(mulmod, parts)
         base = d.groupBy(*group).agg(*(columns + out or [F.count(F.lit(1)).alias("veil_n")]))
         values = self.keep(base, "values")
         parts = [self.keep(A.edges(d, group, rid, ws, self.features), "ids") for rid, ws in sides.items()]
         if products:
-            made = {n: reduce(mulmod, (F.col(at.info(c).phys["prod"]) for c in cs)).alias(f"{n}_v") for n, cs in products.items()}
-            values = _meet(values, self.keep(A.product_values(d.select(*group, *made.values()), group, [f"{n}_v" for n in products]), "products"), group)
+            made = d.select(*group, *(x.alias(f"{n}_v") for n, x in products.items()))
+            values = _meet(values, self.keep(A.product_values(made, group, [f"{n}_v" for n in products]), "products"), group)
         if asym:
             values = _meet(values, self.asym_sums(d, at, group, asym), group)
         self.crossed += [values, *parts]
@@ -466,6 +520,8 @@ class Engine:
             mine = [F.coalesce(f"{n}_m{k}", F.lit(0).cast("bigint")) for k in range(len(masks.get(n, ())))]
             if a.kind == "sum":
                 total = F.col(f"{n}_p").cast("bigint") if n in asym else reduce(sub64, mine, F.col(f"{n}_v")) if mine else None
+                if n in asym and f"{n}_k" in values.columns:
+                    total = F.coalesce(total, F.lit(0).cast("bigint"))
                 if f"{n}_k" in values.columns:
                     k = F.col(f"{n}_k").cast("bigint")
                     total = k if total is None else add64(total, k)
@@ -483,18 +539,27 @@ class Engine:
         public = self.vault.paillier.public
         scaled, columns = paillier.scale_udf(public), {}
         for n, terms in asym.items():
-            for k, (c, _, w) in enumerate(terms):
-                x = F.col(at.info(c).phys["paillier"])
-                columns[f"{n}_t{k}"] = x if w is None else scaled(x, w.cast("bigint"))
+            for k, (t, ok) in enumerate(terms):
+                x = F.col(at.info(t.name).phys["paillier"])
+                x = x if t.weight is None else scaled(x, t.weight.cast("bigint"))
+                known = [c for c in (ok, t.active) if c is not None]
+                columns[f"{n}_t{k}"] = F.when(reduce(lambda a, b: a & b, known), x) if known else x
         d = d.select(*group, *(c.alias(n) for n, c in columns.items()))
         sums = self.keep(paillier.total(d, group, list(columns), public), "paillier")
         dec = paillier.decrypt_udf(self.vault.paillier)
-        out = [reduce(lambda x, y: x + y, (dec(F.col(f"{n}_t{k}")) for k in range(len(terms)))).alias(f"{n}_p") for n, terms in asym.items()]
+        part = lambda c: F.coalesce(dec(F.col(c)), F.lit(0).cast("bigint"))
+        known = lambda n, terms: reduce(lambda x, y: x | y, (F.col(f"{n}_t{k}").isNotNull() for k in range(len(terms))))
+        out = [F.when(known(n, terms), reduce(lambda x, y: x + y, (part(f"{n}_t{k}") for k in range(len(terms))))).alias(f"{n}_p") for n, terms in asym.items()]
         return sums.select(*group, *out)
 
+    def cheapest(self, info: Info) -> tuple[str, ...]:
+        """Schemes by what a decryption costs: two masks for a sum, a bit of the code at a time for an order."""
+        rank = {"public": 0, "det": 1, "sum": 3, "prod": 12, "ord": 1 + info.spec.bits, "paillier": 10_000}
+        return tuple(sorted(rank, key=rank.get))
+
     def rows(self, at: Frame, names: set[str]) -> DataFrame:
         """Rows cross: written as they are, decrypted on the trusted side by each column's cheapest scheme."""
-        pick = {n: at.choose(n, ("public", "det", "ord", "sum", "prod", "paillier")) for n in at.cols if n in names and set(at.cols[n].phys) - {"search"}}
+        pick = {n: at.choose(n, self.cheapest(at.cols[n])) for n in at.cols if n in names and set(at.cols[n].phys) - {"search"}}
         need = {at.cols[n].phys[s] for n, s in pick.items()} | {at.cols[n].rid for n, s in pick.items() if s in ("sum", "prod")}
         sent = self.keep(at.df.select(*sorted(need)), "rows")
         self.crossed.append(sent)
@@ -511,23 +576,6 @@ def _renamed(e: Expr, swap: dict[str, str]) -> Expr:
     return type(e)(**fields)
 
 
-def _text(e: Expr) -> str:
-    match e:
-        case Col(n):
-            return n
-        case Lit(v):
-            return repr(v)
-    return f"{type(e).__name__}({','.join(_text(v) if isinstance(v, Expr) else repr(v) for v in vars(e).values())})"
-
-
-def _merged(terms: list) -> list:
-    """Equal terms of a linear form are taken once, with the weights added."""
-    out: dict[tuple, list] = {}
-    for c, key, w in terms:
-        out.setdefault((c, key), [w, 0])[1] += 1
-    return [(c, key if n == 1 else f"{n}x{key}", w if n == 1 else (F.lit(n).cast("bigint") if w is None else w * n)) for (c, key), (w, n) in out.items()]
-
-
 def _meet(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
     """Left join on keys that may be null; of global aggregates, which have one row each, side by side."""
     if not keys:

@@ -38,6 +38,7 @@ class EncryptedTable:
     anon: dict[str, str] = field(default_factory=dict)  # "column/scheme" to the name in the cloud
     ordinals: dict[str, int] = field(default_factory=dict)  # column to its id block
     rows: int = 0
+    nullable: frozenset = frozenset()  # columns that have nulls, which the cloud sees anyway
 
     def rid(self) -> str:
         return f"{RID}_{self.name}"
@@ -101,9 +102,9 @@ class Vault:
             df = df.repartitionByRange(*cluster_by).sortWithinPartitions(*cluster_by)
         df.write.mode("overwrite").parquet(f"{path}/plain")  # trusted scratch: ids follow from files and places
         plain = spark.read.parquet(f"{path}/plain")
-        rows = plain.count()
+        rows, *known = plain.agg(F.count(F.lit(1)), *(F.count(c) for c in specs)).first()
         numbered, _ = ids.numbered(plain, self.ledger.reserve(name, rows))
-        table = EncryptedTable(name, f"{path}/cloud", specs, rows=rows)
+        table = EncryptedTable(name, f"{path}/cloud", specs, rows=rows, nullable=frozenset(c for c, n in zip(specs, known, strict=True) if n < rows))
         out = [F.col(RID).alias(table.rid())]
         for column, spec in specs.items():
             self.columns += 1
@@ -179,7 +180,7 @@ class Vault:
     def save(self, path: str) -> None:
         """The crypto schema and ledger, without the master key, as JSON on the trusted side."""
         with open(path, "w") as f:
-            json.dump({"tables": {k: asdict(t) for k, t in self.tables.items()}, "ledger": self.ledger.next, "columns": self.columns, "id": uuid.uuid4().hex}, f)
+            json.dump({"tables": {k: asdict(t) | {"nullable": sorted(t.nullable)} for k, t in self.tables.items()}, "ledger": self.ledger.next, "columns": self.columns, "id": uuid.uuid4().hex}, f)
 
 
 def has_secret(df: DataFrame, vault: Vault) -> bool:
