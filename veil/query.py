@@ -11,6 +11,7 @@ from __future__ import annotations
 
 from collections import Counter
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, replace
 from functools import reduce
 
@@ -431,7 +432,7 @@ class Engine:
                 return Frame(d.select(*group).distinct(), cols)
             grouped = d.groupBy(*group).agg(*out)
             return Frame(grouped, cols)
-        return self.cross(Frame(d, at.cols), group, keys, by, aggs, plan, out, cols)
+        return self.cross(replace(at, df=d), group, keys, by, aggs, plan, out, cols)
 
     def cross(self, at: Frame, group, keys, by, aggs, plan, out, cols) -> DataFrame:
         """Sums and products: the cloud's values and net ids, written, and their decryption."""
@@ -487,15 +488,25 @@ class Engine:
                     w = F.lit(k).cast("bigint") if ok is None else F.when(ok, F.lit(k)).otherwise(F.lit(0)).cast("bigint")
                     masks.setdefault(n, []).append((info.rid, weight_name(info.rid, f"{k} {ok_key}", w), info.block))
                 products[n] = reduce(mulmod, parts)
-        base = d.groupBy(*group).agg(*(columns + out or [F.count(F.lit(1)).alias("veil_n")]))
-        values = self.keep(base, "values")
-        parts = [self.keep(A.edges(d, group, rid, ws, self.features), "ids") for rid, ws in sides.items()]
+        if at.joined and len(sides) + bool(products) + bool(asym):  # a join runs once: its rows are written, in the columns that are read below
+            read = set().union(*(ir.columns(a) for a in aggs.values()))
+            used = {p for n in read for p in at.info(n).phys.values()} | {r for n in read if (r := at.info(n).rid)} | set(group)
+            d = self.keep(d.select(*sorted(used)), "joined")
+        jobs = {"values": d.groupBy(*group).agg(*(columns + out or [F.count(F.lit(1)).alias("veil_n")]))}
+        jobs |= {f"ids{k}": A.edges(d, group, rid, ws, self.features) for k, (rid, ws) in enumerate(sides.items())}
         if products:
             made = d.select(*group, *(x.alias(f"{n}_v") for n, x in products.items()))
-            values = _meet(values, self.keep(A.product_values(made, group, [f"{n}_v" for n in products]), "products"), group)
+            jobs["products"] = A.product_values(made, group, [f"{n}_v" for n in products])
         if asym:
-            values = _meet(values, self.asym_sums(d, at, group, asym), group)
-        self.crossed += [values, *parts]
+            jobs["paillier"] = self.asym_values(d, at, group, asym)
+        with ThreadPoolExecutor(len(jobs)) as pool:  # none of them needs another's result
+            written = dict(zip(jobs, pool.map(lambda j: self.keep(j[1], j[0]), jobs.items()), strict=True))
+        self.crossed += written.values()
+        values, parts = written["values"], [written[f"ids{k}"] for k in range(len(sides))]
+        if products:
+            values = _meet(values, written["products"], group)
+        if asym:
+            values = _meet(values, self.asym_sums(written["paillier"], group, asym), group)
         # trusted side
         key = self.vault.key("sum")
         for (rid, _), part in zip(sides.items(), parts, strict=True):
@@ -535,7 +546,7 @@ class Engine:
                 final.append(F.col(n))
         return values.select(*final)
 
-    def asym_sums(self, d: DataFrame, at: Frame, group: list[str], asym: dict[str, list]) -> DataFrame:
+    def asym_values(self, d: DataFrame, at: Frame, group: list[str], asym: dict[str, list]) -> DataFrame:
         public = self.vault.paillier.public
         scaled, columns = paillier.scale_udf(public), {}
         for n, terms in asym.items():
@@ -545,7 +556,9 @@ class Engine:
                 known = [c for c in (ok, t.active) if c is not None]
                 columns[f"{n}_t{k}"] = F.when(reduce(lambda a, b: a & b, known), x) if known else x
         d = d.select(*group, *(c.alias(n) for n, c in columns.items()))
-        sums = self.keep(paillier.total(d, group, list(columns), public), "paillier")
+        return paillier.total(d, group, list(columns), public)
+
+    def asym_sums(self, sums: DataFrame, group: list[str], asym: dict[str, list]) -> DataFrame:
         dec = paillier.decrypt_udf(self.vault.paillier)
         part = lambda c: F.coalesce(dec(F.col(c)), F.lit(0).cast("bigint"))
         known = lambda n, terms: reduce(lambda x, y: x | y, (F.col(f"{n}_t{k}").isNotNull() for k in range(len(terms))))
