@@ -24,11 +24,21 @@ def test_stages(spark):
     kept = {r.doc_id for r in quality.quality(read(spark, SF, "documents")).where("kept").collect()}
     assert set(after) == kept
     before, after = seen[1]
-    from tests.llm.test_operators import components, slow_fingerprint
-
     ids = sorted(before)
-    root = components([slow_fingerprint(before[i]) for i in ids])
-    assert set(after) == {ids[k] for k in root}
+    sets = [{w[a : a + 5] for w in [tuple((before[i] or "").lower().split())] for a in range(max(1, len(w) - 4)) if w} for i in ids]
+    root = list(range(len(ids)))
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for x, s in enumerate(sets):
+        for y, t in enumerate(sets[:x]):
+            if s == t or 5 * len(s & t) >= 4 * len(s | t) > 0:
+                a, b = sorted((find(x), find(y)))
+                root[b] = a
+    assert set(after) == {ids[k] for k in range(len(ids)) if root[k] == k}
     before, after = seen[2]
     where = {}
     for i, t in before.items():
@@ -51,3 +61,17 @@ def test_stages(spark):
     assert set(after) == clean
     before, after = seen[4]
     assert after == before and {"rate", "copies", "posterior"} <= set(docs.columns)
+
+
+def test_strange_and_empty_tables(spark, tmp_path):
+    """Null and shared ids, clashing columns, and no rows at all go through all stages."""
+    text = lambda k: " ".join(f"plain{k} word{(i * 7 + k) % 50} and text{i}." for i in range(40))
+    rows = [(2**53 + 1, text(0)), (2**53 + 2, text(1)), (None, text(2)), (None, text(3)), (5, text(4)), (5, text(5)), (6, text(0)), (7, None), (8, "")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").selectExpr("doc_id", "text", "'en' lang", "'s' source", "cast(length(text) as bigint) n_chars", "'x' spans", "'x' n_tokens", "'x' rate", "'x' kept", "'x' copies")
+    read(spark, SF, "benchmark").write.parquet(f"{tmp_path}/benchmark.parquet")
+    read(spark, SF, "labels").write.parquet(f"{tmp_path}/labels.parquet")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    got = [(r.doc_id, r.text) for r in cp.run(spark, str(tmp_path)).collect()]
+    assert sorted(got, key=repr) == sorted([(i, t) for i, t in rows if t and i != 2**53 + 1], key=repr)
+    docs.limit(0).write.mode("overwrite").parquet(f"{tmp_path}/documents.parquet")
+    assert cp.run(spark, str(tmp_path)).collect() == []

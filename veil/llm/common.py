@@ -38,6 +38,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder of spark.checkpoint.dir. Only where it is unset, as in tests, a local one is made and remembered."""
     given = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("veil.scratch", None)
     if not given:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         given = tempfile.mkdtemp(prefix="veil-")
         spark.conf.set("veil.scratch", given)
     return given.rstrip("/")
@@ -54,10 +56,14 @@ class Scratch:
         df.write.mode("overwrite").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def clear(self) -> None:
+        """All of this scratch's tables go. For what no frame in use reads any more."""
+        self.drop("")
+
     def drop(self, *names: str) -> None:
         jvm = self.spark.sparkContext._jvm
         for name in names:
-            path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
+            path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}".rstrip("/"))
             path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 

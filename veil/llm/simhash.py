@@ -31,17 +31,22 @@ WORDS = 3
 RADIUS = 3
 PIVOTS = 24
 GROUP = 512
+SHARES = 1000
 SEED = 42
 
 
+def majority(h: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
+    bits = np.unpackbits(h.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * bits > len(h)).tobytes(), "big")
+
+
 def fingerprint(text: str | None, k: int = WORDS) -> int:
     words = text.encode("utf-8", "surrogatepass").lower().split() if text else []
     if not words:
         return 0
     grams = map(b" ".join, zip(*(words[i:] for i in range(k)), strict=False)) if len(words) >= k else (b" ".join(words),)
-    h = np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), np.dtype(">u8"))
-    bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * bits > len(h)).tobytes(), "big")
+    return majority(np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), np.uint64))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -169,7 +174,9 @@ def edges(points: DataFrame, scratch: Scratch) -> DataFrame:
 def components(pairs: DataFrame, scratch: Scratch) -> DataFrame:
     """(a, b) edges over bigint to (node, root): the smallest node that each is connected with."""
     e = scratch.keep(pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), "star")
-    for k in range(60):
+    count = lambda d: d.select(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
+    before, k = count(e), 0
+    while True:
         # large star: each neighbour that is larger hangs on the smallest of the neighbourhood
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.least("a", F.min("b")).alias("m"))
@@ -179,24 +186,30 @@ def components(pairs: DataFrame, scratch: Scratch) -> DataFrame:
         small = large.join(down, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
         small = small.select("x.a", "x.b").where("a <> b").distinct()
         now = scratch.keep(small, f"star{k}")
-        # done when every tree is a star: no node has two parents and no parent has one
-        same = now.select(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first() == e.select(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
+        # done when every tree is a star: no node has two parents and no parent has one. Rounds are some log2 of the nodes.
+        now_count = count(now)
         scratch.drop(f"star{k - 1}" if k else "star")
         e = now
-        if same:
+        if now_count == before:
             break
+        before, k = now_count, k + 1
     return e.select(F.col("a").alias("node"), F.col("b").alias("root"))
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
     """doc_id, fp (signed), component_id: the smallest doc_id reachable over links."""
     rows = scratch.keep(fingerprints(docs), "fingerprints")
-    points = scratch.keep(rows.groupBy("fp").agg(F.min("doc_id").alias("least_id")), "points")
+    points = scratch.keep(rows.groupBy("fp").agg(F.min("doc_id").alias("least_id"), F.count("*").alias("n")), "points")
     root = components(edges(points.select("fp"), scratch), scratch)
     named = points.join(root.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = named.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    classes = named.join(least, "root").select("fp", "component_id")
-    return rows.join(classes, "fp").select("doc_id", "fp", "component_id")
+    classes = scratch.keep(named.join(least, "root").select("fp", "component_id", "n"), "classes")
+    # a fingerprint that over a thousandth of the rows have, as of all empty texts, isn't shuffled: there are under SHARES of them
+    total = rows.count()
+    heavy = F.broadcast(classes.where(F.col("n") * SHARES > total).select("fp", "component_id"))
+    rest = rows.join(heavy, "fp", "left_anti").join(classes.where(F.col("n") * SHARES <= total).drop("n"), "fp")
+    out = rows.join(heavy, "fp").unionByName(rest)
+    return out.select("doc_id", "fp", "component_id")
 
 
 def simhash_query(docs: DataFrame, scratch: Scratch) -> DataFrame:
