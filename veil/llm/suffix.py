@@ -1,6 +1,7 @@
 """Suffix-array dedup of bytes: what a 50-byte string covers goes if that string also starts in a document of a smaller id.
 
-Identical texts are one text with the smallest of their ids. Documents are dealt into buckets. Every 50-byte window has a
+Identical texts are one text with the smallest of their ids. Documents are dealt into buckets by their place in the input, so
+that neither copies nor repeated rows crowd into one. Every 50-byte window has a
 minimizer, the least mixed hash of its 16-byte grams; equal windows have equal minimizers, so a window whose minimizer no
 other document has is unique. Minimizers are counted as packed blobs of hash parts. Runs of windows with one shared
 minimizer leave as fragments, each bucket's distinct ones once, for the shard of their minimizer, so equal windows meet in
@@ -12,7 +13,7 @@ Induction is vectorised by buckets of the first byte. Leftmost-smaller substring
 their reduced string is ranked by doubling instead of a further recursion: ranks over 50 bytes are all that is asked for.
 
 Null texts are empty. Texts under 50 bytes lose nothing. Rows of one id and one text are one document; a null id counts as
-larger than all others. Other columns are never read. An empty table gives an empty result.
+2**63 - 1, larger than all others. Other columns are never read. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -20,12 +21,13 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from veil.llm.substring import BUCKET, among, cut_up, mixed, repeated, unpack, window_hashes
+from veil.llm.substring import BLOBS, BUCKET, among, cut_up, dealt, mixed, repeated, unpack, window_hashes
 
 WIDTH = 50
 GRAM = 16
@@ -136,8 +138,8 @@ def suffix_array(s: np.ndarray, symbols: int, depth: int) -> np.ndarray:
     return induce(s, small, lms[np.argsort(rank, kind="stable")], symbols)
 
 
-def window_groups(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -> list[np.ndarray]:
-    """For each fragment and each of its windows the smallest id of the fragments that hold the same window."""
+def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Over the fragments' windows in order, runs of windows whose equals have one smallest id: fragment, length and that id."""
     sizes = np.array([len(f) for f in fragments])
     raw = np.frombuffer(b"\0".join(fragments) + b"\0", np.uint8)
     ends = np.cumsum(sizes + 1) - 1
@@ -145,24 +147,26 @@ def window_groups(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -
     s[ends] = 1
     sa = suffix_array(np.r_[s, np.int16(0)], 258, width)
     owner = np.repeat(np.arange(len(fragments), dtype=np.int32), sizes + 1)
-    left = (ends[owner] - np.arange(len(raw))).astype(np.int32)
+    starts = np.ones(len(raw), bool)  # places where a window starts
+    for k in range(width):
+        starts[ends - k] = False
     sa = sa[sa < len(raw)]
-    sa = sa[left[sa] >= width]
+    sa = sa[starts[sa]]
     # whether the suffix before agrees up to width, by words of eight bytes
     padded = np.r_[raw, np.zeros(8, np.uint8)]
-    eight = np.zeros(len(raw), np.uint64)
-    for k in range(8):
-        eight = eight << np.uint64(8) | padded[k : k + len(raw)].astype(np.uint64)
+    eight = np.lib.stride_tricks.as_strided(padded, (len(raw), 8), (1, 1)).copy().view(np.uint64).reshape(-1)
     a, b = sa[1:], sa[:-1]
     same = np.ones(len(a), bool)
     for k in [*range(0, width - 8, 8), width - 8]:
         same[same] = eight[a[same] + k] == eight[b[same] + k]
-    first = np.flatnonzero(np.r_[True, ~same]) if len(sa) else np.empty(0, int)
-    least = np.full(len(raw), LAST)
-    if len(sa):
-        low = np.minimum.reduceat(ids[owner[sa]], first)
-        least[sa] = np.repeat(low, np.diff(np.r_[first, len(sa)]))
-    return [least[e - n : e - width + 1] for e, n in zip(ends, sizes, strict=True)]
+    first = np.flatnonzero(np.r_[True, ~same])
+    least = np.empty(len(raw), np.int64)
+    low = np.minimum.reduceat(ids[owner[sa]], first)
+    least[sa] = np.repeat(low, np.diff(np.r_[first, len(sa)]))
+    at = np.flatnonzero(starts)
+    least, owner = least[at], owner[at]
+    first = np.flatnonzero(np.r_[True, (least[1:] != least[:-1]) | (owner[1:] != owner[:-1])])
+    return owner[first], np.diff(np.r_[first, len(at)]), least[first]
 
 
 # buckets ------------------------------------------------------------------------------------------------------------
@@ -187,171 +191,183 @@ def runs(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return first, np.diff(np.r_[first, len(keys)])
 
 
-class Bucket:
-    """The texts of a bucket without copies, in a fixed order, and their fragments."""
+def spread(first: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The numbers first[0] .. first[0] + size[0] - 1, and so on."""
+    ends = np.cumsum(size)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - (ends - size), size)
+
 
-    def __init__(self, pdf: pd.DataFrame, copies: set):
-        rows = {(LAST if pd.isna(i) else int(i), (t or "").encode("utf-8", "surrogatepass")) for i, t in zip(pdf["doc_id"], pdf["text"], strict=True)}
-        self.docs = sorted(r for r in rows if len(r[1]) >= WIDTH and (r[0], hashlib.sha256(r[1]).digest()) not in copies)
-        self.runs = []  # of each document: starts, lengths, keys
-        for _, raw in self.docs:
-            m = minimizers(raw)
-            first, size = runs(m)
-            self.runs.append((first, size, m[first]))
+class Bucket:
+    """The texts of a bucket without copies, in a fixed order, and their fragments. side: what came back to it."""
+
+    def __init__(self, rows: pa.Table, side: pa.Table):
+        self.side: dict[str, list] = {}
+        for kind, blob, least in zip(*(side.column(c).to_pylist() for c in ("kind", "blob", "least")), strict=True):
+            self.side.setdefault(kind, []).append((blob, least))
+        self.copied = {sha: LAST if least is None else least for sha, least in self.side.get("copy", ())}
+        ids = (LAST if i is None else i for i in rows.column("doc_id").to_pylist())
+        self.rows = [(i, t or b"") for i, t in zip(ids, rows.column("text").cast(pa.binary()).to_pylist(), strict=True)]
+        self.docs = sorted(r for r in set(self.rows) if len(r[1]) >= WIDTH and not self.is_copy(*r))
+        each = [minimizers(raw) for _, raw in self.docs]
+        found = [runs(m) for m in each]
+        whole = lambda parts, kind: np.concatenate([np.empty(0, kind), *parts])
+        self.doc = np.repeat(np.arange(len(found)), [len(f) for f, _ in found])
+        self.start, self.size = whole((f for f, _ in found), np.int64), whole((z for _, z in found), np.int64)
+        self.key = whole((m[f] for m, (f, _) in zip(each, found, strict=True)), np.uint64)
+
+    def is_copy(self, i: int, raw: bytes) -> bool:
+        """Whether a smaller id has the same text."""
+        return bool(self.copied) and len(raw) >= WIDTH and i > self.copied.get(hashlib.sha256(raw).digest(), LAST)
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct keys, and those that two documents have."""
-        each = [np.unique(k) for _, _, k in self.runs]
-        every = np.sort(np.concatenate(each)) if each else np.empty(0, np.uint64)
-        return np.unique(every), np.unique(every[1:][every[1:] == every[:-1]])
-
-    def fragments(self, known: np.ndarray):
-        """Distinct (key, bytes) in order, and for each document its (start, length, number of the fragment)."""
-        number: dict[tuple, int] = {}
-        found, least = [], []
-        for (i, raw), (first, size, keys) in zip(self.docs, self.runs, strict=True):
-            live = among(keys, known)
-            own = []
-            for a, n, k in zip(first[live].tolist(), size[live].tolist(), keys[live].tolist(), strict=True):
-                at = number.setdefault((k, raw[a : a + n + WIDTH - 1]), len(number))
-                if at == len(least):
-                    least.append(i)
-                own.append((a, n, at))
-            found.append(own)
-        return list(number), np.array(least, np.int64), found
-
-
-def suffix_dedup(docs: DataFrame) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept (bytes) and spans (removed byte ranges), a row for each row of docs."""
+        order = np.lexsort((self.doc, self.key))
+        key, doc = self.key[order], self.doc[order]
+        two = (key[1:] == key[:-1]) & (doc[1:] != doc[:-1])
+        return np.unique(key), np.unique(key[1:][two])
+
+    def fragments(self):
+        """Distinct fragments in order, their keys and smallest ids; and of all occurrences: document, start, number of the fragment."""
+        known = np.unique(np.concatenate([self.keys()[1], *(unpack(x) for x, _ in self.side.get("again", ()))]))
+        live = among(self.key, known)
+        doc, start, key = self.doc[live], self.start[live], self.key[live]
+        number: dict[bytes, int] = {}
+        raws, of = [raw for _, raw in self.docs], number.setdefault
+        at = np.fromiter((of(raws[d][a:z], len(number)) for d, a, z in zip(doc.tolist(), start.tolist(), (start + self.size[live] + WIDTH - 1).tolist(), strict=True)), np.int64, len(doc))
+        _, first = np.unique(at, return_index=True)
+        ids = np.array([i for i, _ in self.docs], np.int64)
+        return list(number), key[first], ids[doc[first]], (doc, start, at)
+
+
+PIECES = pa.schema([("shard", pa.int64()), ("bucket", pa.int64()), ("number", pa.binary()), ("size", pa.binary()), ("keys", pa.binary()), ("least", pa.binary()), ("bytes", pa.binary())])
+BACK = pa.schema([("bucket", pa.int64()), ("blob", pa.binary())])
+SPAN = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
+
+
+def least_in_shard(t: pa.Table) -> pa.Table:
+    """A shard's pieces to the smallest ids of their windows, a row for each bucket: for each of its fragments the runs' lengths and ids."""
+    where: dict[bytes, int] = {}
+    of, mine = where.setdefault, []
+    sizes, keys, ids = ([np.frombuffer(x, k) for x in t.column(c).to_pylist()] for c, k in (("size", np.int32), ("keys", np.uint64), ("least", np.int64)))
+    for size, raw in zip(sizes, t.column("bytes").to_pylist(), strict=True):
+        ends = np.cumsum(size, dtype=np.int64)
+        mine.append(np.fromiter((of(raw[a:z], len(where)) for a, z in zip((ends - size).tolist(), ends.tolist(), strict=True)), np.int64, len(size)))
+    names, every = list(where), np.concatenate(mine)
+    least, key = np.full(len(names), LAST), np.empty(len(names), np.uint64)
+    np.minimum.at(least, every, np.concatenate(ids))
+    key[every] = np.concatenate(keys)
+    # Equal windows have equal keys: where a key has one fragment, all its windows have that fragment's smallest id.
+    _, back, count = np.unique(key, return_inverse=True, return_counts=True)
+    alone, several = np.flatnonzero(count[back] == 1), np.flatnonzero(count[back] > 1)
+    owner, length, value = alone, np.array([len(names[k]) - WIDTH + 1 for k in alone.tolist()], np.int64), least[alone]
+    if len(several):
+        o, n, v = window_runs([names[k] for k in several.tolist()], least[several])
+        owner, length, value = np.r_[owner, several[o]], np.r_[length, n], np.r_[value, v]
+        order = np.argsort(owner, kind="stable")
+        owner, length, value = owner[order], length[order], value[order]
+    n_runs = np.bincount(owner, minlength=len(names))
+    first, blobs = np.cumsum(n_runs) - n_runs, []
+    for number, own in zip(t.column("number").to_pylist(), mine, strict=True):
+        at = spread(first[own], n_runs[own])
+        raw = np.int64([len(own), len(at)]).tobytes() + number + n_runs[own].astype(np.int32).tobytes() + length[at].astype(np.int32).tobytes() + value[at].tobytes()
+        blobs.append(zstandard.ZstdCompressor(level=1).compress(raw))
+    return pa.Table.from_arrays([t.column("bucket"), pa.array(blobs, pa.binary())], schema=BACK)
+
+
+def removed(b: Bucket) -> dict[tuple, list[tuple[int, int]]]:
+    """For each document that loses bytes: its maximal removal intervals."""
+    _, _, _, (doc, start, at) = b.fragments()
+    parts: list[list] = [[np.empty(0, np.int64)] for _ in range(4)]
+    for x, _ in b.side.get("least", ()):
+        x = zstandard.ZstdDecompressor().decompress(x)
+        n, m = np.frombuffer(x, np.int64, 2).tolist()
+        for part, kind, count, place in zip(parts, (np.int32, np.int32, np.int32, np.int64), (n, n, m, m), (16, 16 + 4 * n, 16 + 8 * n, 16 + 8 * n + 4 * m), strict=True):
+            part.append(np.frombuffer(x, kind, count, place).astype(np.int64))
+    number, n_runs, length, value = map(np.concatenate, parts)
+    if not len(number):
+        return {}
+    first, begin = np.cumsum(n_runs) - n_runs, np.cumsum(length) - length  # of each fragment's runs; of each run over all windows
+    row = np.empty(len(number), np.int64)
+    row[number] = np.arange(len(number))
+    row = row[at]
+    run = spread(first[row], n_runs[row])
+    owner = np.repeat(np.arange(len(at)), n_runs[row])
+    a = start[owner] + begin[run] - begin[first[row]][owner]
+    ids = np.array([i for i, _ in b.docs], np.int64)
+    hit = value[run] < ids[doc[owner]]
+    a, z, d = a[hit], (a + length[run] + WIDTH - 1)[hit], doc[owner][hit]
+    if not len(a):
+        return {}
+    cut = np.flatnonzero((d[1:] != d[:-1]) | (a[1:] > z[:-1]))
+    gone: dict[tuple, list] = {}
+    for k, x, y in zip(d[np.r_[0, cut + 1]].tolist(), a[np.r_[0, cut + 1]].tolist(), z[np.r_[cut, len(a) - 1]].tolist(), strict=True):
+        gone.setdefault(b.docs[k], []).append((x, y))
+    return gone
+
+
+def suffix_dedup(docs: DataFrame, digests: bool = False) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept (bytes) and spans (removed byte ranges), a row for each row of docs.
+
+    digests: kept_sha256 in place of kept and spans.
+    """
     d = docs.select("doc_id", "text")
     total = d.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_buckets, parts, shards = max(8, -(-total // BUCKET_BYTES)), max(8, total // 18 // PART_KEYS), max(4, total // SHARD_BYTES)
-    texts = d.withColumn(BUCKET, F.pmod(F.xxhash64("doc_id", "text"), F.lit(n_buckets)))
-    # Copies: rows whose text a smaller id has.
-    thin = texts.where(F.octet_length("text") >= WIDTH).select(BUCKET, "doc_id", F.sha2("text", 256).alias("sha"))
-    least = thin.groupBy("sha").agg(F.min("doc_id").alias("least"), F.max(F.col("doc_id").isNull()).alias("unnamed"), F.count("*").alias("n")).where("n > 1")
-    copies = thin.join(least, "sha").where((F.col("doc_id") > F.col("least")) | (F.col("doc_id").isNull() & F.col("least").isNotNull()))
-    copies = copies.select(F.col(BUCKET).alias("bucket"), F.coalesce("doc_id", F.lit(LAST)).cast("bigint").alias("copy"), F.lit("copy").alias("kind"), F.unhex("sha").alias("blob"))
-    sided = lambda df, k: df.select("bucket", F.lit(None).cast("bigint").alias("copy"), F.lit(k).alias("kind"), F.col("blob"))
-
-    def copies_in(side):
-        """(id, digest of the text): rows of one id, and of none, may differ in text."""
-        own = side[side["kind"] == "copy"]
-        return {(int(i), bytes(x)) for i, x in zip(own["copy"].astype("int64"), own["blob"], strict=True)}
-
-    def bucket(pdf, side):
-        return Bucket(pdf, copies_in(side))
-
-    def keys(key, pdf, side):
-        every, _ = bucket(pdf, side).keys()
-        return cut_up(key[0], every, parts) if len(pdf) else cut_up(0, every, parts)
-
-    def known(b, side):
-        blobs = [unpack(x) for x in side["blob"][side["kind"] == "again"]]
-        return np.unique(np.concatenate([b.keys()[1], *blobs]))
-
-    def fragments(key, pdf, side):
-        b = bucket(pdf, side)
-        names, least, _ = b.fragments(known(b, side))
-        shard = np.array([k % shards for k, _ in names], np.int64)
-        rows = []
-        for s in np.unique(shard):
-            own = np.flatnonzero(shard == s)
-            sizes = np.array([len(names[i][1]) for i in own], np.int32)
-            own_keys = np.array([names[i][0] for i in own], np.uint64)
-            rows.append((int(s), key[0], own.astype(np.int32).tobytes(), sizes.tobytes(), own_keys.tobytes(), least[own].tobytes(), b"".join(names[i][1] for i in own)))
-        return pd.DataFrame(rows, columns=["shard", "bucket", "number", "size", "keys", "least", "bytes"])
-
-    def shard(key, pdf):
-        where: dict[bytes, int] = {}
-        least: list[int] = []
-        of_key: list[int] = []
-        mine = []
-        for sizes, keys, ids, raw in zip(pdf["size"], pdf["keys"], pdf["least"], pdf["bytes"], strict=True):
-            at, own = 0, []
-            for n, x, i in zip(np.frombuffer(sizes, np.int32).tolist(), np.frombuffer(keys, np.uint64).tolist(), np.frombuffer(ids, np.int64).tolist(), strict=True):
-                f = raw[at : at + n]
-                at += n
-                k = where.setdefault(f, len(where))
-                if k == len(least):
-                    least.append(i)
-                    of_key.append(x)
-                elif i < least[k]:
-                    least[k] = i
-                own.append(k)
-            mine.append(own)
-        names, ids = list(where), np.array(least, np.int64)
-        # Equal windows have equal keys: where a key has one fragment, all its windows have that fragment's smallest id.
-        _, back, count = np.unique(np.array(of_key, np.uint64), return_inverse=True, return_counts=True)
-        alone = count[back] == 1
-        groups: list = [ids[k : k + 1] for k in range(len(names))]
-        several = np.flatnonzero(~alone)
-        if len(several):
-            for k, g in zip(several.tolist(), window_groups([names[k] for k in several], ids[several]), strict=True):
-                groups[k] = g
+    texts = dealt(d, n_buckets)
+    # Copies: texts that more than one id has. A bucket sends each text once.
+    sent = texts.where(F.octet_length("text") >= WIDTH).groupBy(BUCKET, F.unhex(F.sha2("text", 256)).alias("blob"))
+    sent = sent.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.max(F.col("doc_id").isNull()).alias("unnamed"))
+    least = sent.groupBy("blob").agg(F.min("lo").alias("least"), F.max("hi").alias("most"), F.max("unnamed").alias("unnamed"))
+    least = least.where((F.col("least") < F.col("most")) | (F.col("least").isNotNull() & F.col("unnamed"))).select("blob", F.col("least").cast("bigint").alias("least"))
+    side = lambda df, kind: df.select("bucket", F.lit(kind).alias("kind"), "blob", F.lit(None).cast("bigint").alias("least"))
+    copies = sent.select(F.col(BUCKET).alias("bucket"), "blob").join(least, "blob").select("bucket", F.lit("copy").alias("kind"), "blob", "least")
+
+    def keys(key, rows, own):
+        return cut_up(key[0].as_py() if rows.num_rows else 0, Bucket(rows, own).keys()[0], parts)
+
+    def fragments(key, rows, own):
+        names, keys, least, _ = Bucket(rows, own).fragments()
+        shard = (keys % np.uint64(shards)).astype(np.int64)
+        size = np.array([len(x) for x in names], np.int32)
         out = []
-        for b, number, own in zip(pdf["bucket"], pdf["number"], mine, strict=True):
-            values, lengths = [], []
-            for k in own:  # smallest ids by runs
-                if alone[k]:
-                    values.append(groups[k])
-                    lengths.append(np.array([1, len(names[k]) - WIDTH + 1]))
-                    continue
-                v = groups[k]
-                first, size = runs(v)
-                values.append(v[first])
-                lengths.append(np.r_[len(first), size])
-            blob = np.concatenate(lengths).astype(np.int32).tobytes()
-            out.append((b, np.int32(len(own)).tobytes() + number + np.int64(len(blob)).tobytes() + blob + np.concatenate(values).tobytes()))
-        return pd.DataFrame(out, columns=["bucket", "blob"])
-
-    def finish(key, pdf, side):
-        b = bucket(pdf, side)
-        copies_here = copies_in(side)
-        least: dict[int, np.ndarray] = {}
-        for x in side["blob"][side["kind"] == "least"]:
-            n = int(np.frombuffer(x, np.int32, 1)[0])
-            number = np.frombuffer(x, np.int32, n, 4)
-            size = int(np.frombuffer(x, np.int64, 1, 4 + 4 * n)[0])
-            lengths, values = np.frombuffer(x, np.int32, size // 4, 12 + 4 * n), np.frombuffer(x, np.int64, -1, 12 + 4 * n + size)
-            at = v = 0
-            for k in number.tolist():
-                m = int(lengths[at])
-                least[k] = np.repeat(values[v : v + m], lengths[at + 1 : at + 1 + m])
-                at, v = at + 1 + m, v + m
-        _, _, found = b.fragments(known(b, side))
-        gone: dict[tuple, list] = {}
-        for (i, raw), own in zip(b.docs, found, strict=True):
-            hit = [a + np.flatnonzero(least[k] < i) for a, _, k in own]
-            hit = np.concatenate(hit) if hit else np.empty(0, int)
-            if len(hit):
-                cut = np.flatnonzero(np.diff(hit) > WIDTH)
-                gone[i, raw] = list(zip(hit[np.r_[0, cut + 1]].tolist(), (hit[np.r_[cut, len(hit) - 1]] + WIDTH).tolist(), strict=True))
-        rows = []
-        for i, t in zip(pdf["doc_id"], pdf["text"], strict=True):
-            raw, n = (t or "").encode("utf-8", "surrogatepass"), LAST if pd.isna(i) else int(i)
-            spans = [(0, len(raw))] if len(raw) >= WIDTH and (n, hashlib.sha256(raw).digest()) in copies_here else gone.get((n, raw), [])
-            edges = [0, *(x for s in spans for x in s), len(raw)]
-            kept = b"".join(raw[a:z] for a, z in zip(edges[::2], edges[1::2], strict=True))
-            rows.append((i, len(raw), len(raw) - len(kept), len(spans), kept, [{"start": a, "end": z} for a, z in spans]))
-        return pd.DataFrame(rows, columns=["doc_id", "n_bytes", "n_removed", "n_spans", "kept", "spans"])
+        for s in np.unique(shard):
+            at = np.flatnonzero(shard == s)
+            out.append((int(s), key[0].as_py(), at.astype(np.int32).tobytes(), size[at].tobytes(), keys[at].tobytes(), least[at].tobytes(), b"".join(names[k] for k in at.tolist())))
+        return pa.Table.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True) if out else [()] * len(PIECES), PIECES, strict=True)], schema=PIECES)
+
+    def finish(key, rows, own):
+        b = Bucket(rows, own)
+        gone = removed(b)
+        n_removed, spans, kept = [], [], []
+        for i, raw in b.rows:
+            found = [(0, len(raw))] if b.is_copy(i, raw) else gone.get((i, raw), [])
+            if found:
+                edges = [0, *(x for s in found for x in s), len(raw)]
+                rest = b"".join(raw[a:z] for a, z in zip(edges[::2], edges[1::2], strict=True))
+            else:
+                rest = raw
+            n_removed.append(len(raw) - len(rest))
+            kept.append(hashlib.sha256(rest).hexdigest() if digests else rest)
+            spans.append([{"start": a, "end": z} for a, z in found])
+        out = [rows.column("doc_id"), pa.array([len(raw) for _, raw in b.rows], pa.int64()), pa.array(n_removed, pa.int64()), pa.array(map(len, spans), pa.int64())]
+        if digests:
+            return pa.Table.from_arrays([*out, pa.array(kept, pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+        return pa.Table.from_arrays([*out, pa.array(kept, pa.binary()), pa.array(spans, SPAN)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept", "spans"])
 
     by = texts.groupBy(BUCKET)
-    blobs = by.cogroup(copies.groupBy("bucket")).applyInPandas(keys, "part bigint, bucket bigint, blob binary")
-    again = blobs.groupBy("part").applyInPandas(repeated, "bucket bigint, again binary").withColumnRenamed("again", "blob")
-    side = copies.unionByName(sided(again, "again"))
-    pieces = by.cogroup(side.groupBy("bucket")).applyInPandas(fragments, "shard bigint, bucket bigint, number binary, size binary, keys binary, least binary, bytes binary")
-    back = pieces.groupBy("shard").applyInPandas(shard, "bucket bigint, blob binary")
-    last = side.unionByName(sided(back, "least"))
+    blobs = by.cogroup(copies.groupBy("bucket")).applyInArrow(keys, BLOBS)
+    again = blobs.groupBy("part").applyInArrow(repeated, "bucket bigint, blob binary")
+    known = copies.unionByName(side(again, "again"))
+    pieces = by.cogroup(known.groupBy("bucket")).applyInArrow(fragments, "shard bigint, bucket bigint, number binary, size binary, keys binary, least binary, bytes binary")
+    back = pieces.groupBy("shard").applyInArrow(least_in_shard, "bucket bigint, blob binary")
     span = T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())]))
-    schema = T.StructType([T.StructField("doc_id", docs.schema["doc_id"].dataType), *(T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")), T.StructField("kept", T.BinaryType()), T.StructField("spans", span)])
-    return by.cogroup(last.groupBy("bucket")).applyInPandas(finish, schema)
+    last = [T.StructField("kept_sha256", T.StringType())] if digests else [T.StructField("kept", T.BinaryType()), T.StructField("spans", span)]
+    schema = T.StructType([T.StructField("doc_id", docs.schema["doc_id"].dataType), *(T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")), *last])
+    return by.cogroup(known.unionByName(side(back, "least")).groupBy("bucket")).applyInArrow(finish, schema)
 
 
 def suffix_query(docs: DataFrame) -> DataFrame:
-    return suffix_dedup(docs).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
-
-
+    return suffix_dedup(docs, digests=True)
 
 
 #: DuckDB, over hexadecimal digits of the UTF-8 bytes
