@@ -50,13 +50,23 @@ def test_urls_sql(spark, same):
 
 def test_decontamination_sql(spark, docs, same):
     b = read(spark, SF, "benchmark")
-    same(decontaminate.contamination_query(docs, b), decontaminate.SQL)
+    same(decontaminate.contamination_query(docs, b, Scratch(spark, "t")), decontaminate.SQL)
 
 
 def test_substring_sql(docs, same):
     same(substring.substring_dedup(docs, digests=True), substring.SQL)
 
 
+def test_suffix_sql(docs, same):
+    same(suffix.suffix_query(docs), suffix.SQL)
+
+
+def test_substring_refutes_false_matches(docs, same, monkeypatch):
+    """Few bits are counted first, so that most windows seem to be repeated."""
+    monkeypatch.setattr(substring, "COUNTED", np.uint64(0x3FF << 54))
+    same(substring.substring_dedup(docs, digests=True), substring.SQL)
+
+
 # brute force --------------------------------------------------------------------------------------------------------
 
 
@@ -176,6 +186,59 @@ def test_language_ignores_labels_when_predicting(spark, docs):
     assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
 
 
+def test_language_sizes(spark, docs):
+    """Each prediction against sizes from plain zstandard calls, with the dictionaries that were learned."""
+    import zstandard
+
+    known = language_id.learn(docs.where(~language_id.held_out(F.col("doc_id"))).select("doc_id", "text", "lang"))
+    assert len(known) == 4 and all(len(v) <= language_id.DICT_BYTES for v in known.values())
+    packs = {}
+    for lang, raw in known.items():
+        d = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        packs[lang] = zstandard.ZstdCompressor(level=language_id.LEVEL, dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False)
+    by = dict(texts(docs))
+    for r in language_id.predict(docs, known).collect():
+        raw = (by[r.doc_id] or "").lower().encode()
+        sizes = sorted((sum(len(p.compress(raw[i : i + 512])) for i in range(0, len(raw), 512)), lang) for lang, p in packs.items())
+        margin = 1 - sizes[0][0] / sizes[1][0]
+        assert (r.lang_pred, r.rejected) == (sizes[0][1], margin < 0.02) and abs(r.score - min(1, margin / 0.25)) < 1e-12
+
+
+def test_mixing_by_hand(spark, docs):
+    """Posteriors and the fit against NumPy: plain projected gradient descent over all rates at once."""
+    labels = read(spark, SF, "labels")
+    model = mixing.train(docs, mixing.domain(labels))
+    names, weights, bias = model
+    got = {r["doc_id"]: r for r in rows(mixing.score(docs, model, ["doc_id"]))}
+    for i, t in texts(docs):
+        words = (t or "").encode().lower().split()
+        ids = sorted({zlib.crc32(w) & (1 << mixing.BITS) - 1 for w in words})
+        z = bias + weights[ids].sum(axis=0, dtype=float) / max(1, len(ids)) ** 0.5
+        p = np.exp(z - z.max())
+        assert got[i]["n_tokens"] == len(words) and np.allclose(got[i]["posterior"], p / p.sum())
+    n = np.array([r["n_tokens"] for r in got.values()], float)
+    p = np.array([r["posterior"] for r in got.values()])
+    want = np.array([mixing.TARGETS[k] for k in names])
+    rate, step = np.ones(len(n)), None
+    for _ in range(4000):  # the same scaling by tokens, the curvature of all as a fixed step
+        m = (n[:, None, None] * p[:, :, None] * p[:, None, :]).sum(axis=0) / n.sum()
+        left = want - (n[:, None] * p * rate[:, None]).sum(axis=0) / n.sum()
+        rate = np.maximum(0, rate + p @ (np.linalg.pinv(m) @ left))
+    steps, unmet = mixing.fit(spark.createDataFrame([(int(a), b.tolist()) for a, b in zip(n, p)], "n_tokens bigint, posterior array<double>"), names, mixing.TARGETS)
+    mine = np.ones(len(n))
+    for y in steps:
+        mine = np.maximum(0, mine + p @ y)
+    share = lambda r: (n[:, None] * p * r[:, None]).sum(axis=0) / n.sum()
+    assert np.abs(unmet).max() <= 1e-5 and np.allclose(share(mine), share(rate), atol=1e-4)
+
+
+def test_mixing_tells_what_cannot_be_met(spark):
+    docs = spark.createDataFrame([(k, "fine words only") for k in range(20)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(0, 1, 0), (1, 0, 0), (2, 1, 1)], "doc_id bigint, quality int, toxic int")
+    got = rows(mixing.mix(docs, labels, Scratch(spark, "t"), {"good": 0.9, "poor": 0.1, "toxic": 0.0}))
+    assert len(got) == 20 and got[0]["unmet"] > 0.1
+
+
 def test_mixing(spark, docs):
     labels = read(spark, SF, "labels")
     got = rows(mixing.mixing_query(docs, labels, Scratch(spark, "t")))
@@ -210,12 +273,28 @@ def test_token_query(docs):
         assert (r["n_tokens"], r["n_after"]) == (c.whole(t), c.whole(new))
 
 
+def test_bad_edits_are_left_out(spark):
+    kind = "doc_id bigint, text string, edits array<struct<start:int,end:int,new:string>>"
+    edits = [(0, 1, "B"), (None, 3, "x"), (2, None, "x"), None, (-1, 2, "x"), (5, 3, "x"), (4, 9, "y"), (6, 8, None), (90, 99, " end")]
+    d = spark.createDataFrame([(1, "a text of some words", edits), (2, None, [(0, 5, "new")]), (3, "left", None)], kind)
+    c = tokencount.Counter(tokencount.load())
+    got = {r["doc_id"]: (r["n_after"], r["n_rejected"]) for r in rows(tokencount.counted(d))}
+    # (4, 9) reaches into (6, 8), which is applied before it
+    assert got == {1: (c.whole("B text" + "f some words end"), 6), 2: (c.whole("new"), 0), 3: (c.whole("left"), 0)}
+
+
 def test_search_by_blocks(spark, docs):
     b = read(spark, SF, "benchmark").unionByName(spark.createDataFrame([(900, "the"), (901, ""), (902, None), (903, "of the and")], "item_id bigint, text string"))
     key = lambda d: sorted((r["doc_id"], r["n_hit"], tuple(r["items"])) for r in rows(d))
-    one = key(decontaminate.contamination(docs, b))
-    assert one == key(decontaminate.contamination(docs, b, table_bytes=2500))
-    found = decontaminate.windows([tuple(r) for r in b.select("item_id", "text").collect()])
+    one = key(decontaminate.contamination(docs, b, Scratch(spark, "t")))
+    assert one == key(decontaminate.contamination(docs, b, Scratch(spark, "t"), table_bytes=2500))
+    clean = {r.doc_id for r in decontaminate.clean(docs, b, Scratch(spark, "t"), table_bytes=2500).collect()}
+    assert clean == {i for i, n, _ in one if not n}
+    found = {}
+    for item, text in b.select("item_id", "text").collect():
+        words = alnum_words(text)
+        for a in range(max(1, len(words) - 9)) if words else ():
+            found.setdefault(tuple(words[a : a + 10]), set()).add(item)
     by = dict(texts(docs))
     for i, n, items in one:
         words, hit, ids = alnum_words(by[i]), set(), set()
@@ -243,7 +322,7 @@ def test_odd_tables(spark, odd, empty):
         "tokens": lambda d: tokencount.count_query(d),
         "quality": lambda d: quality.quality_query(d),
         "suffix": lambda d: suffix.suffix_query(d),
-        "decontamination": lambda d: decontaminate.contamination_query(d, bench),
+        "decontamination": lambda d: decontaminate.contamination_query(d, bench, Scratch(spark, "o")),
     }
     for name, f in operators.items():
         got = rows(f(odd))
@@ -261,3 +340,45 @@ def test_odd_tables(spark, odd, empty):
 def test_text_is_cut_in_place(odd):
     got = {r["doc_id"]: r for r in rows(substring.substring_dedup(odd))}
     assert got[5]["text"] == "tail one" and got[6]["text"] == "" and got[1]["text"] is None and got[5]["h"] == "e"
+
+
+BIG = 2**53
+
+
+@pytest.fixture(scope="module")
+def strange(spark):
+    """Null ids with several texts, ids beyond 2**53 that doubles can't tell apart, one id for different texts, repeated rows,
+    and columns that have the results' own names."""
+    text = lambda k: " ".join(f"s{k}x{i * i}" for i in range(45))
+    rows = [(BIG + 1, text(0)), (BIG + 2, text(1)), (BIG + 3, text(0)), (None, text(2)), (None, text(3)), (None, text(1)), (7, text(4)), (7, text(5)), (7, text(4)), (8, text(5)), (9, None), (9, ""), (None, None)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
+    names = ("spans", "n_tokens", "posterior", "rate", "unmet", "copies", "n_words", "kept", "score", "labels", "items", "fp", "bucket", "host", "edits", "lang", "part", "veil_hash", "n")
+    return d.select("doc_id", "text", *(F.lit(f"own {n}").alias(n) for n in names))
+
+
+def test_strange_rows(spark, strange):
+    given = Counter((r.doc_id, r.text) for r in strange.collect())
+    ids = Counter(i for (i, _), n in given.items() for _ in range(n))
+    labels = spark.createDataFrame([(7, 1, 0), (8, 0, 0), (BIG + 1, 1, 1)], "doc_id bigint, quality int, toxic int")
+    bench = spark.createDataFrame([(1, " ".join(f"s0x{i * i}" for i in range(12)))], "item_id bigint, text string")
+    sc = Scratch(spark, "strange")
+    operators = {
+        "language": language_id.language_query, "simhash": lambda d: simhash.simhash_query(d, Scratch(spark, "s")), "licences": lambda d: licences.scan(d, Scratch(spark, "s")),
+        "substring": lambda d: substring.substring_dedup(d, digests=True), "cut": substring.substring_dedup, "tokens": tokencount.count_query, "quality": quality.quality_query,
+        "suffix": suffix.suffix_query, "decontamination": lambda d: decontaminate.contamination_query(d, bench, sc), "mixing": lambda d: mixing.mix(d, labels, Scratch(spark, "s")),
+    }
+    for name, f in operators.items():
+        assert Counter(r["doc_id"] for r in rows(f(strange))) == ids, name
+    got = [tuple(r) for r in operators["suffix"](strange).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256").collect()]
+    assert sorted(got, key=repr) == sorted(slow_suffix(texts(strange)), key=repr)
+    words = Counter(t for _, t in texts(strange) if t)
+    want = Counter((i, len((t or "").split()), 45 if words[t] > 1 else 0) for i, t in texts(strange))
+    assert Counter((r["doc_id"], r["n_words"], r["n_removed"]) for r in rows(operators["substring"](strange))) == want
+    cut = rows(operators["cut"](strange))
+    assert all(r["lang"] == "own lang" and isinstance(r["spans"], list) for r in cut)
+    mixed = rows(operators["mixing"](strange))
+    assert all(isinstance(r["rate"], float) and r["copies"] == "own copies" for r in mixed)
+    hit = {(r["doc_id"], r["n_hit"]) for r in rows(operators["decontamination"](strange))}
+    assert {x for x in hit if x[1]} == {(BIG + 1, 12), (BIG + 3, 12)}
+    pages = strange.select(F.col("doc_id").alias("page_id"), F.col("text").alias("url"), "host", "score", F.lit("x").alias("rule"), F.lit("y").alias("bound"))
+    assert Counter(r["page_id"] for r in rows(urls.url_query(pages, Scratch(spark, "s")))) == ids

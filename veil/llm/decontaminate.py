@@ -5,8 +5,10 @@ one length share a shift table over blocks of two words (one word for patterns o
 pattern, the search skips ahead by nearly a whole window. A shift of zero leads to a bucket by suffix block, within it by
 prefix block, and a direct comparison of all words confirms each occurrence.
 
-The tables travel with the tasks as long as the items' text is below ``TABLE_BYTES``; beyond it the items are dealt into
-blocks of that size by their hash, each searched in turn, and the findings are joined by row.
+Words are numbered by the patterns' vocabulary, and a pattern is a place in its item, so the tables take some 60 bytes for
+each byte of item text. They travel with the tasks, ``TABLE_BYTES`` of item text at a time: a longer benchmark is dealt into
+blocks by a hash of its items, the driver holds one block, and the documents with what was found so far are written
+between the blocks. So all sizes take one path.
 
 Null or empty texts have no words and no hits; items without words are never found. Repeated items are found as one id;
 repeated documents are searched one by one. Other columns are never read.
@@ -15,61 +17,65 @@ repeated documents are searched one by one. Other columns are never read.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from veil.llm.common import alnum_words
+from veil.llm.common import Scratch, alnum_words
 
 WINDOW = 10
-TABLE_BYTES = 32 << 20
+TABLE_BYTES = 4 << 20
 
 
 class Search:
-    """Wu-Manber tables of patterns (tuples of words), each with its payload."""
-
-    def __init__(self, patterns: dict[tuple, set]):
-        self.groups = []
-        for m in sorted({len(p) for p in patterns}):
-            own = {p: v for p, v in patterns.items() if len(p) == m}
+    """Wu-Manber tables of the items' windows. Words are numbers; two of them are a block."""
+
+    def __init__(self, items: list[tuple], width: int = WINDOW):
+        self.number: dict[bytes, int] = {}
+        of = self.number.setdefault
+        self.items = [(item, tuple(of(w, len(self.number)) for w in alnum_words(text))) for item, text in items]
+        self.base = len(self.number) + 1
+        self.groups: list = []
+        for m in sorted({min(width, len(w)) for _, w in self.items} - {0}):
+            shift: dict[int, int] = {}
+            bucket: dict[int, dict[int, list]] = {}
             b = min(2, m)
-            shift: dict[tuple, int] = {}
-            bucket: dict[tuple, dict[tuple, list]] = {}
-            for p, v in own.items():
-                for j in range(m - b + 1):
-                    block = p[j : j + b]
-                    shift[block] = min(shift.get(block, m), m - b - j)
-                bucket.setdefault(p[m - b :], {}).setdefault(p[:b], []).append((p, v))
+            for k, (_, words) in enumerate(self.items):
+                if min(width, len(words)) != m:
+                    continue
+                codes = self.blocks(words, b)
+                last = len(words) - m
+                for i, code in enumerate(codes):  # the block ends a window unless it is one of the item's first ones
+                    shift[code] = min(shift.get(code, m), max(0, m - b - i))
+                for i in range(last + 1):
+                    bucket.setdefault(codes[i + m - b], {}).setdefault(codes[i], []).append((k, i))
             self.groups.append((m, b, shift, bucket))
 
-    def occurrences(self, words: list[bytes]) -> Iterator[tuple[int, int, set]]:
-        """(start, end, payload) of each place where a pattern stands."""
-        n, words = len(words), tuple(words)
+    def blocks(self, words: tuple, b: int) -> list[int]:
+        base = self.base
+        return list(words) if b == 1 else [x * base + y for x, y in zip(words, words[1:], strict=False)]
+
+    def occurrences(self, text: list[bytes]) -> Iterator[tuple[int, int, list]]:
+        """(start, end, places in items) of each place where a window stands."""
+        get = self.number.get
+        words = tuple(get(w, -1) for w in text)
+        n = len(words)
         for m, b, shift, bucket in self.groups:
-            far, get, at = m - b + 1, shift.get, m
+            codes, far, get, at = self.blocks(words, b), m - b + 1, shift.get, m
             while at <= n:  # at: the end of the place that is looked at
-                block = words[at - b : at]
+                block = codes[at - b]
                 if step := get(block, far):
                     at += step
                     continue
                 start = at - m
-                for p, v in bucket[block].get(words[start : start + b], ()):
-                    if words[start:at] == p:
-                        yield start, at, v
+                own = words[start:at]
+                found = [k for k, i in bucket.get(block, {}).get(codes[start], ()) if self.items[k][1][i : i + m] == own]
+                if found:
+                    yield start, at, found
                 at += 1
 
 
-def windows(items: list[tuple], width: int = WINDOW) -> dict[tuple, set]:
-    out: dict[tuple, set] = {}
-    for item, text in items:
-        words = tuple(alnum_words(text))
-        for i in range(max(1, len(words) - width + 1)) if words else ():
-            out.setdefault(words[i : i + width], set()).add(item)
-    return out
-
-
 SPAN = pa.struct([("start", pa.int32()), ("end", pa.int32())])
 
 
@@ -83,20 +89,24 @@ def merged(spans) -> list[tuple[int, int]]:
     return out
 
 
-def searcher(items: list[tuple], width: int):
-    """For mapInArrow: every column but text, and n_words, items and spans."""
+FOUND = "n_words bigint, items array<string>, spans array<struct<start:int,end:int>>"
+
+
+def searcher(items: list[tuple], width: int, keep_text: bool):
+    """For mapInArrow over doc_id, text and what was found so far."""
 
     def run(batches):
-        search = Search(windows(items, width))
+        search = Search(items, width)
         for batch in batches:
             n_words, found, spans = [], [], []
-            for text in batch.column("text").to_pylist():
+            before = zip(batch.column("items").to_pylist(), batch.column("spans").to_pylist(), strict=True)
+            for text, (own, old) in zip(batch.column("text").to_pylist(), before, strict=True):
                 words = alnum_words(text)
                 hits = list(search.occurrences(words))
                 n_words.append(len(words))
-                found.append(sorted({str(i) for _, _, v in hits for i in v}))
-                spans.append([{"start": x, "end": y} for x, y in merged((x, y) for x, y, _ in hits)])
-            batch = batch.drop_columns(["text"])
+                found.append(sorted({*own, *(str(search.items[k][0]) for _, _, ks in hits for k in ks)}))
+                spans.append([{"start": x, "end": y} for x, y in merged([*((s["start"], s["end"]) for s in old), *((x, y) for x, y, _ in hits)])])
+            batch = batch.drop_columns([*([] if keep_text else ["text"]), "n_words", "items", "spans"])
             for name, column in (("n_words", pa.array(n_words, pa.int64())), ("items", pa.array(found, pa.list_(pa.string()))), ("spans", pa.array(spans, pa.list_(SPAN)))):
                 batch = batch.append_column(name, column)
             yield batch
@@ -104,58 +114,52 @@ def searcher(items: list[tuple], width: int):
     return run
 
 
-def blocks(benchmark: DataFrame, table_bytes: int) -> list[list[tuple]]:
-    """The items with text, in blocks of about table_bytes at most."""
+def blocks(benchmark: DataFrame, table_bytes: int) -> Iterator[list[tuple]]:
+    """The items with text, in blocks of about table_bytes at most, one after the other. One block at least."""
     items = benchmark.select("item_id", "text").where(F.col("text").isNotNull())
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if total <= table_bytes:
-        return [[tuple(r) for r in items.collect()]]
-    n = -(-2 * total // table_bytes)
-    return [[tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == k).collect()] for k in range(n)]
-
-
-FOUND = "n_words bigint, items array<string>, spans array<struct<start:int,end:int>>"
+    n = 1 if total <= table_bytes else -(-2 * total // table_bytes)
+    for k in range(n):
+        yield [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k).collect()]
+
+
+def through(docs: DataFrame, benchmark: DataFrame, table_bytes: int, scratch: Scratch, step) -> DataFrame:
+    """docs after a step for each block of items; written before the next one."""
+    before = None
+    for k, items in enumerate(blocks(benchmark, table_bytes)):
+        if before is not None:
+            docs = scratch.keep(docs, f"block{k}")
+        docs = before = step(docs, items)
+    return docs
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDOW, table_bytes: int = TABLE_BYTES) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, scratch: Scratch, width: int = WINDOW, table_bytes: int = TABLE_BYTES) -> DataFrame:
     """doc_id, n_words, n_hit, items (ids sorted as strings) and spans (hit word ranges), a row for each document."""
     d = docs.select("doc_id", "text")
     kind = dict(d.dtypes)["doc_id"]
-    dealt = blocks(benchmark, table_bytes)
-    if len(dealt) == 1:
-        found = d.mapInArrow(searcher(dealt[0], width), f"doc_id {kind}, {FOUND}")
-    else:  # by text, so that rows with an id in common stay apart
-        keyed = d.select("doc_id", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_key"), "text")
-        parts = [keyed.mapInArrow(searcher(x, width), f"doc_id {kind}, text_key string, {FOUND}") for x in dealt]
-        every = reduce(DataFrame.unionByName, parts).drop("doc_id")
-        union = F.udf(lambda spans: merged((s["start"], s["end"]) for s in spans), "array<struct<start:int,end:int>>")
-        every = every.groupBy("text_key", "n_words").agg(
-            F.array_sort(F.flatten(F.collect_set("items"))).alias("items"), union(F.flatten(F.collect_set("spans"))).alias("spans")
-        )
-        found = keyed.drop("text").join(every.withColumn("items", F.array_distinct("items")), "text_key").drop("text_key")
+    none = [F.lit(0).cast("bigint").alias("n_words"), F.array().cast("array<string>").alias("items"), F.array().cast("array<struct<start:int,end:int>>").alias("spans")]
+    found = through(d.select("doc_id", "text", *none), benchmark, table_bytes, scratch, lambda x, items: x.mapInArrow(searcher(items, width, True), f"doc_id {kind}, text string, {FOUND}"))
     hit = F.aggregate("spans", F.lit(0).cast("bigint"), lambda a, s: a + (s["end"] - s["start"]).cast("bigint"))
     return found.select("doc_id", "n_words", hit.alias("n_hit"), "items", "spans")
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, width: int = WINDOW, table_bytes: int = TABLE_BYTES) -> DataFrame:
+def clean(docs: DataFrame, benchmark: DataFrame, scratch: Scratch, width: int = WINDOW, table_bytes: int = TABLE_BYTES) -> DataFrame:
     """The documents without a hit, with all their columns."""
 
     def keeper(items):
         def run(batches):
-            search = Search(windows(items, width))
+            search = Search(items, width)
             for batch in batches:
                 hit = [next(search.occurrences(alnum_words(t)), None) is not None for t in batch.column("text").to_pylist()]
                 yield batch.filter(pa.array([not h for h in hit], pa.bool_()))
 
         return run
 
-    for items in blocks(benchmark, table_bytes):
-        docs = docs.mapInArrow(keeper(items), docs.schema)
-    return docs
+    return through(docs, benchmark, table_bytes, scratch, lambda d, items: d.mapInArrow(keeper(items), docs.schema))
 
 
-def contamination_query(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    return contamination(docs, benchmark).select(
+def contamination_query(docs: DataFrame, benchmark: DataFrame, scratch: Scratch) -> DataFrame:
+    return contamination(docs, benchmark, scratch).select(
         "doc_id", "n_words", "n_hit", F.size("items").cast("bigint").alias("n_items"),
         F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
     )

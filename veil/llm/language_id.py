@@ -1,7 +1,8 @@
 """Language identification by compression: a zstandard raw-content dictionary for each language, the smallest size wins.
 
 The dictionaries are cut from at most ``SAMPLE_DOCS`` labelled texts of each language, ``DICT_BYTES`` in all (the bound of
-the training sample; texts are taken in the order of a hash of their id). A text is compressed with each dictionary in
+the training sample; texts are taken in the order of a hash of their id, each as ``SLICES`` equally long slices spread over
+the whole of it). A text is compressed with each dictionary in
 pieces of ``PIECE`` bytes, so that all of a long text is judged by the dictionary rather than by its own beginning; the
 sizes of the pieces add up. Case is folded in both. The score is the margin between the two smallest sums, as a share of the larger, scaled to
 0..1 by ``FULL_MARGIN``; below ``NARROW`` the prediction is flagged as rejected.
@@ -23,6 +24,7 @@ from veil.llm.common import first_of_each
 SAMPLE_DOCS = 200
 DICT_BYTES = 32 << 10
 PIECE = 512
+SLICES = 8
 LEVEL = 5
 FULL_MARGIN = 0.25
 NARROW = 0.02
@@ -37,10 +39,20 @@ def folded(text: str) -> bytes:
     return text.lower().encode("utf-8", "surrogatepass")
 
 
+def sliced(raw: bytes, n: int) -> bytes:
+    """n bytes at most, from all over a text."""
+    if len(raw) <= n:
+        return raw
+    step = max(1, n // SLICES)
+    return b"".join(raw[at : at + step] for k in range(SLICES) for at in ((len(raw) - step) * k // (SLICES - 1),))[:n]
+
+
 def learn(labelled: DataFrame) -> dict[str, bytes]:
     """Dictionaries by language, from (doc_id, text, lang) rows. The texts that come to the driver are bounded by SAMPLE_DOCS."""
     ids = first_of_each(labelled.select("doc_id", "lang"), "lang", SAMPLE_DOCS)
-    few = labelled.select("doc_id", "lang", F.substring("text", 1, DICT_BYTES).alias("text"))
+    size, room = F.length("text"), DICT_BYTES // SLICES
+    slices = [F.substring("text", (F.lit(1) + F.floor((size - room) * k / (SLICES - 1))).cast("int"), F.lit(room)) for k in range(SLICES)]
+    few = labelled.select("doc_id", "lang", F.when(size <= DICT_BYTES, F.col("text")).otherwise(F.concat(*slices)).alias("text"))
     few = few.join(F.broadcast(ids.select("doc_id", "lang").distinct()), ["doc_id", "lang"]).dropDuplicates(["doc_id", "lang"])
     by_lang: dict[str, list[bytes]] = {}
     for r in few.orderBy("lang", F.xxhash64("doc_id"), "doc_id").toLocalIterator():
@@ -48,12 +60,13 @@ def learn(labelled: DataFrame) -> dict[str, bytes]:
     out = {}
     for lang, texts in by_lang.items():
         share = max(256, DICT_BYTES // max(1, len(texts)))
-        pieces = [t[:share] for t in texts]
+        pieces = [sliced(t, share) for t in texts]
         room = DICT_BYTES - sum(map(len, pieces))
         for k, t in enumerate(texts):  # long texts fill what short ones leave
-            more = t[share : share + max(0, room)]
-            pieces[k] += more
-            room -= len(more)
+            if room > 0 and len(t) > share:
+                more = sliced(t, share + room)
+                room -= len(more) - len(pieces[k])
+                pieces[k] = more
         out[lang] = b"\n".join(pieces)[:DICT_BYTES]
     return {k: v for k, v in out.items() if v}
 

@@ -62,7 +62,7 @@ def templates() -> list[tuple[tuple[str, ...], str, int, int, bool]]:
 
 
 def postings(docs: DataFrame) -> DataFrame:
-    """doc_id, n_words, and hits: (word, position) of template words in files that hold an anchor."""
+    """doc_id, n_words, seen: the distinct template words of each file, and hits: (word, position) of them in files that hold an anchor."""
     vocabulary = sorted({w for t in templates() for w in t[0]})
     d = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     d = d.select("doc_id", "text", F.array_remove(F.split("text", NOT_ALNUM), "").alias("w"))
@@ -70,12 +70,13 @@ def postings(docs: DataFrame) -> DataFrame:
     held = reduce(lambda a, b: a | b, [low.contains(a) for a in ANCHORS]) | F.col("text").rlike(ANCHOR_WORD)
     words = F.transform("w", lambda x, i: F.struct(F.translate(x, UPPER, LOWER).alias("w"), i.alias("p")))
     hits = F.when(held, F.filter(words, lambda h: h["w"].isin(*vocabulary)))
-    return d.select("doc_id", F.size("w").cast("bigint").alias("n_words"), hits.alias("hits"))
+    seen = F.array_intersect(F.split(F.translate("text", UPPER, LOWER), NOT_ALNUM), F.array(*map(F.lit, vocabulary)))
+    return d.select("doc_id", F.size("w").cast("bigint").alias("n_words"), hits.alias("hits"), seen.alias("seen"))
 
 
 def idf(index: DataFrame) -> dict[str, float]:
     """Of the template words, over all files. Only these, some eighty, come to the driver."""
-    seen = index.select(F.explode(F.array_distinct(F.transform("hits", lambda h: h["w"]))).alias("w")).groupBy("w").count()
+    seen = index.select(F.explode("seen").alias("w")).groupBy("w").count()
     n = index.count()
     return {w: math.log((1 + n) / (1 + c)) for w, c in seen.collect()}
 

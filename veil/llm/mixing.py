@@ -1,7 +1,7 @@
 """Mixing to target weights with soft domain membership.
 
 A softmax classifier over hashed words, trained on at most ``TRAIN_DOCS`` labelled documents of each domain (the bound of
-the training sample; whole texts up to ``TRAIN_CHARS`` characters each), gives every document a posterior over domains. Rates of
+the training sample; whole texts), gives every document a posterior over domains. Rates of
 documents are then fitted by projected gradient descent on the least squares between expected domain token totals,
 sum of rate * tokens * posterior, and the targets. The gradient is scaled by the curvature (a K x K matrix) and by one over
 each document's tokens; neither scaling mixes documents, so the projection onto nonnegative rates stays exact. A round is
@@ -11,7 +11,9 @@ Domains come from the labelled table: toxic, else good or poor by quality. Docum
 the classifier's prior. Null texts count as empty. Labels of unknown documents, with null ids or null marks are left
 out; of several labels for one document the smallest domain counts. With fewer than two domains learned, all posteriors
 are 1 for the one there is (or for ``unlabelled``). Targets of domains that no document belongs to can't be met; the fit
-then is the nearest one. Repeated rows are documents of their own. Extra columns pass through unread.
+then is the nearest one: it ends where rounds don't get nearer any more, and ``unmet`` (the largest difference of a share,
+the same in each row) tells by how much it missed. Repeated rows are documents of their own. Extra columns pass through
+unread, but for those of the result's names, which give way to the result.
 """
 
 from __future__ import annotations
@@ -30,9 +32,10 @@ from veil.llm.common import Scratch, first_of_each
 #: shares of all tokens that each domain is to have
 TARGETS = {"good": 0.85, "poor": 0.12, "toxic": 0.03}
 TRAIN_DOCS = 1500
-TRAIN_CHARS = 20_000
 BITS = 18
-ROUNDS = 40
+MADE = ("n_tokens", "posterior", "rate", "unmet")
+#: rounds at most; without getting nearer by a share of STALL
+ROUNDS, PATIENCE, STALL = 200, 10, 1e-3
 CLOSE = 1e-6
 
 
@@ -53,11 +56,18 @@ def features(text: str | None) -> tuple[int, np.ndarray]:
 def train(docs: DataFrame, labelled: DataFrame) -> tuple[list[str], np.ndarray, np.ndarray]:
     """Domains, weights (2**BITS x K) and biases. labelled: (doc_id, domain)."""
     few = first_of_each(labelled, "domain", TRAIN_DOCS)
-    rows = docs.select("doc_id", F.substring("text", 1, TRAIN_CHARS).alias("text")).join(F.broadcast(few), "doc_id")
+    rows = docs.select("doc_id", "text").join(F.broadcast(few), "doc_id")
     rows = rows.groupBy("doc_id", "domain").agg(F.min("text").alias("text"))
+
+    def hashed(batches):
+        for batch in batches:
+            ids = [features(t)[1].astype(np.int32).tobytes() for t in batch.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("domain"), pa.array(ids, pa.binary())], ["doc_id", "domain", "ids"])
+
+    rows = rows.mapInArrow(hashed, f"doc_id {dict(docs.dtypes)['doc_id']}, domain string, ids binary")
     xs, ys = [], []
     for r in rows.orderBy("doc_id").toLocalIterator():
-        xs.append(features(r.text)[1])
+        xs.append(np.frombuffer(r.ids, np.int32))
         ys.append(r.domain)
     names = sorted(set(ys)) or ["unlabelled"]
     weights, bias = np.zeros((1 << BITS, len(names)), np.float32), np.zeros(len(names))
@@ -132,7 +142,7 @@ def fit(scored: DataFrame, names: list[str], targets: dict[str, float]) -> tuple
     wanted = np.array([targets.get(x, 0.0) for x in names])
     wanted = wanted / wanted.sum() if wanted.sum() else np.full(k, 1 / k)
     steps: list[np.ndarray] = []
-    whole, best, left = None, math.inf, np.zeros(k)
+    whole, best, left, mark, since = None, math.inf, np.zeros(k), math.inf, 0
     for _ in range(ROUNDS):
         d = scored.select(n.alias("n"), "posterior", rate(steps).alias("r"))
         free = F.when(F.col("r") > 0, F.col("n")).otherwise(0.0)
@@ -142,13 +152,14 @@ def fit(scored: DataFrame, names: list[str], targets: dict[str, float]) -> tuple
         if not total:
             break
         left = wanted - np.array(row[1 : k + 1]) / total
-        if np.abs(left).max() <= CLOSE:
+        size = float(np.linalg.norm(left))
+        mark, since = (size, 0) if size < mark * (1 - STALL) else (mark, since + 1)
+        if np.abs(left).max() <= CLOSE or since >= PATIENCE:
             break
         m = np.zeros((k, k))
         for (i, j), v in zip(pairs, row[k + 1 :], strict=True):
             m[i, j] = m[j, i] = v / total
         whole = m if whole is None else whole
-        size = float(np.linalg.norm(left))
         # the curvature of the documents that aren't at zero is the faster one; where it overshoots, that of all is safe
         steps.append(np.linalg.pinv(m if size <= 1.5 * best else whole, rcond=1e-9) @ left)
         best = min(best, size)
@@ -156,13 +167,14 @@ def fit(scored: DataFrame, names: list[str], targets: dict[str, float]) -> tuple
 
 
 def mix(docs: DataFrame, labels: DataFrame, scratch: Scratch, targets=None, keep: list[str] | None = None) -> DataFrame:
-    """The kept columns (all, if not given), n_tokens, posterior (domains by name) and rate."""
+    """The kept columns (all, if not given), n_tokens, posterior (domains by name), rate and unmet."""
+    docs = docs.drop(*MADE)
     keep = keep or docs.columns
     model = train(docs, domain(labels))
     thin = scratch.keep(score(docs, model, [c for c in keep if c != "text"]), "scored")
-    steps, _ = fit(thin, model[0], targets or TARGETS)
+    steps, left = fit(thin, model[0], targets or TARGETS)
     out = score(docs, model, keep) if "text" in keep else thin
-    return out.withColumn("rate", rate(steps))
+    return out.withColumns({"rate": rate(steps), "unmet": F.lit(float(np.abs(left).max()))})
 
 
 def mixing_query(docs: DataFrame, labels: DataFrame, scratch: Scratch) -> DataFrame:

@@ -43,7 +43,7 @@ def op9_url_reputation(spark, sf_dir):
 
 
 def op10_decontamination(spark, sf_dir):
-    return decontaminate.contamination_query(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"))
+    return decontaminate.contamination_query(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark"), Scratch(spark, "decontamination"))
 
 
 def queries() -> dict:
@@ -51,4 +51,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL, "op5_substring_dedup": substring.SQL}
+    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL, "op5_substring_dedup": substring.SQL, "op8_suffix_dedup": suffix.SQL}

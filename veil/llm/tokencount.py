@@ -10,8 +10,8 @@ Counts are those of byte-level BPE on whole texts. The vocabulary is read on the
 travels with the tasks; it has a fixed size. Pre-tokens' counts are cached up to ``CACHE`` entries.
 
 Null texts count as empty: no tokens, and edits on them insert into nothing. Edits are (start, end, replacement) in
-characters of the text before any of them, clipped to the text, applied from the last to the first; edits that overlap an
-earlier one are rejected with an error. Repeated rows are documents of their own; extra columns are never read.
+characters of the text before any of them, clipped to the text, applied from the last to the first. An edit that is null,
+has a null or negative bound, ends before it starts, or reaches into the one behind it is left out and counted in ``n_rejected``; a null replacement is empty. Repeated rows are documents of their own; extra columns are never read.
 """
 
 from __future__ import annotations
@@ -141,37 +141,42 @@ def edit(counter: Counter, tree: Tree, text: str, start: int, end: int, new: str
     return tree, after, place - at
 
 
+def usable(e: dict | None) -> tuple[int, int, str] | None:
+    if e is None or e["start"] is None or e["end"] is None or not 0 <= e["start"] <= e["end"]:
+        return None
+    return e["start"], e["end"], e["new"] or ""
+
+
 def load(path: str = VOCABULARY) -> bytes:
     with open(path, "rb") as f:
         return f.read()
 
 
 def counted(docs: DataFrame, vocabulary: bytes | None = None) -> DataFrame:
-    """From (doc_id, text, edits array<struct<start,end,new>>): n_tokens, n_after, n_chars_encoded, n_leaves and the tree's tokens."""
+    """From (doc_id, text, edits array<struct<start,end,new>>): n_tokens, n_after, n_chars_encoded, n_leaves, n_rejected and the tree's tokens."""
     words = vocabulary or load()
 
     def run(batches):
         counter = Counter(words)
         for batch in batches:
-            out: list[list] = [[], [], [], [], []]
+            out: list[list] = [[], [], [], [], [], []]
             for text, edits in zip(batch.column("text").to_pylist(), batch.column("edits").to_pylist(), strict=True):
                 text = text or ""
                 tree = Tree(counter.leaves(text))
-                before, encoded, low = tree.tokens[1], 0, None
-                for e in sorted(edits or [], key=lambda e: (e["start"], e["end"]), reverse=True):
-                    start = min(max(0, e["start"]), len(text) if low is None else e["start"])
-                    end = max(start, e["end"] if low is not None else min(e["end"], len(text)))
-                    if low is not None and end > low:
-                        raise ValueError("edits overlap")
-                    tree, text, n = edit(counter, tree, text, start, end, e["new"] or "")
-                    encoded, low = encoded + n, start
-                for column, value in zip(out, (before, tree.tokens[1], encoded, tree.n, tree.tokens), strict=True):
+                before, encoded, low, done = tree.tokens[1], 0, len(text), 0
+                for start, end, new in sorted(map(usable, filter(usable, edits or [])), reverse=True):
+                    start, end = min(start, len(text)) if not done else start, min(end, len(text)) if not done else end
+                    if end > low:
+                        continue
+                    tree, text, n = edit(counter, tree, text, start, end, new)
+                    encoded, low, done = encoded + n, start, done + 1
+                for column, value in zip(out, (before, tree.tokens[1], encoded, tree.n, len(edits or []) - done, tree.tokens), strict=True):
                     column.append(value)
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, out, kinds)], ["doc_id", "n_tokens", "n_after", "n_chars_encoded", "n_leaves", "tree"])
+            kinds = (*[pa.int64()] * 5, pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, out, kinds)], ["doc_id", "n_tokens", "n_after", "n_chars_encoded", "n_leaves", "n_rejected", "tree"])
 
     d = docs.select("doc_id", "text", "edits")
-    return d.mapInArrow(run, f"doc_id {dict(d.dtypes)['doc_id']}, n_tokens bigint, n_after bigint, n_chars_encoded bigint, n_leaves bigint, tree array<bigint>")
+    return d.mapInArrow(run, f"doc_id {dict(d.dtypes)['doc_id']}, n_tokens bigint, n_after bigint, n_chars_encoded bigint, n_leaves bigint, n_rejected bigint, tree array<bigint>")
 
 
 def sample_edits(text):
