@@ -6,11 +6,12 @@ from pyspark.sql import functions as F
 from veil.compact import Features
 from veil.ir import Col as c
 from veil.ir import Count, If, Product, Sum
+from veil.prf import prf, prf_native
 from veil.query import Engine, Q
-from veil.vault import Spec, Vault
+from veil.vault import Spec, Vault, has_secret
 
 SPECS = {
-    "g": Spec(("det",), "g"), "a": Spec(("sum", "prod", "paillier")), "b": Spec(("sum", "prod", "paillier")), "w": Spec(("public",)), "k": Spec(("det", "ord"), "k", 5),
+    "g": Spec(("det",), "g"), "a": Spec(("sum", "prod", "paillier", "elgamal")), "b": Spec(("sum", "prod", "paillier", "elgamal")), "w": Spec(("public",)), "k": Spec(("det", "ord"), "k", 5),
 }
 ROWS = [
     (1, 5, 7, 2, 1), (1, None, 3, 4, 2), (1, 6, None, None, 3), (2, None, None, 1, 4), (2, None, 2, None, 5), (3, None, None, None, 6), (3, None, 4, 0, 7),
@@ -65,6 +66,21 @@ def test_products(engines):
         assert key(e.with_(features=Features(rewrite=False)).run(q)) == key(e.plain(q))
 
 
+def test_asymmetric_products(engines):
+    e = engines["asym"]
+    q = T.agg(["g"], p=Product(A), r=Product(A * B), n=Count())
+    key = lambda d: sorted((tuple(r) for r in d.collect()), key=repr)
+    assert key(e.run(q)) == key(e.plain(q))
+
+
+def test_audit_sees_keys(engines, spark):
+    e = engines["sym"]
+    e.run(T.where(c("k") > 3).agg(["g"], s=Sum(A * W), p=Product(B))).collect()
+    assert e.plans and not any(has_secret(d, e.vault) for d in e.plans)
+    assert has_secret(spark.range(3).select(prf(F.col("id"), e.vault.key("sum"))), e.vault)
+    assert has_secret(spark.range(3).select(prf_native(F.col("id"), e.vault.key("prod"))), e.vault)
+
+
 def test_left_join(engines):
     e = engines["sym"]
     q = T.join(Q.table("u"), ("g", "h"), how="left").agg(["g"], s=Sum(c("x")), r=Sum(A + c("x")), q=Sum(If(W > 2, c("x")) + A))

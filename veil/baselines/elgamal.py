@@ -51,8 +51,9 @@ class Key:
         return (self.p.bit_length() + 7) // 8
 
 
-def generate(bits: int = 2048) -> Key:
-    p = prime(bits)
+def generate(bits: int = 2048, p: int | None = None) -> Key:
+    """A key over a new prime, or over a given one."""
+    p = p or prime(bits)
     g, x = 3, secrets.randbelow(p - 2) + 1
     return Key(p, g, x, pow(g, x, p))
 

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from veil import agg as A
 from veil import ir, maskprod, properties, rules
 from veil.arith import P, add64, generator_power, mul64, mulmod, powmod, sub64, sum64
-from veil.baselines import paillier
+from veil.baselines import elgamal, paillier
 from veil.compact import Features
 from veil.ir import Agg, Bin, Cmp, Col, Expr, HasWord, If, In, IsNull, Lit, Logic, Not
 from veil.prf import prf
@@ -219,7 +219,8 @@ class Engine:
     def __init__(self, spark: SparkSession, vault: Vault, plain_tables: Callable[[str], DataFrame], keep: Callable[[DataFrame, str], DataFrame], scheme: str = "sym", features: Features | None = None):
         self.spark, self.vault, self.tables, self.keep = spark, vault, plain_tables, keep
         self.scheme, self.features = scheme, features or Features()
-        self.crossed: list[DataFrame] = []  # what went from the cloud to the trusted side
+        self.crossed: list[DataFrame] = []  # what went from the cloud to the trusted side in the last run
+        self.plans: list[DataFrame] = []  # the plans that the cloud ran for it
         self.splits: list[str] = []
 
     def with_(self, **changes) -> Engine:
@@ -229,6 +230,15 @@ class Engine:
         return reduce(lambda d, s: run_plain(s, d, self.plain, self.tables), q.steps, None)
 
     def run(self, q: Q) -> DataFrame:
+        self.crossed, self.plans, self.splits = [], [], []
+        return self._run(q)
+
+    def sent(self, df: DataFrame, name: str) -> DataFrame:
+        """A cloud's plan, run and written."""
+        self.plans.append(df)
+        return self.keep(df, name)
+
+    def _run(self, q: Q) -> DataFrame:
         at = self.walk(q)
         return at if isinstance(at, DataFrame) else self.rows(at, set(at.cols))
 
@@ -237,14 +247,14 @@ class Engine:
         at: DataFrame | Frame | None = None
         for k, step in enumerate(q.steps):
             if isinstance(at, DataFrame):
-                at = run_plain(step, at, self.run, self.tables)
+                at = run_plain(step, at, self._run, self.tables)
                 continue
             try:
                 at = self.cloud(step, at)
             except Unsupported as e:
                 self.splits.append(f"{step.kind}: {e}")
                 needed = self.needed(q.steps[k:], set(at.cols))
-                at = run_plain(step, self.rows(at, needed), self.run, self.tables)
+                at = run_plain(step, self.rows(at, needed), self._run, self.tables)
         return at
 
     def needed(self, steps: tuple[Step, ...], have: set[str]) -> set[str]:
@@ -297,7 +307,9 @@ class Engine:
         for c, spec in t.specs.items():
             phys = {}
             for s in spec.schemes:
-                if s == "paillier" and self.scheme == "sym" or s in ("sum", "prod") and self.scheme == "asym" and "paillier" in spec.schemes:
+                if s in ("paillier", "elgamal") and self.scheme == "sym":
+                    continue
+                if self.scheme == "asym" and {"sum": "paillier", "prod": "elgamal"}.get(s) in spec.schemes:
                     continue
                 phys[s] = f"{prefix}{t.anon[f'{c}/{s}']}"
                 out.append(F.col(t.anon[f"{c}/{s}"]).alias(phys[s]))
@@ -399,7 +411,7 @@ class Engine:
         if self.public(e, at):
             return [Term(None).times(ir.text(e), self.public_column(e, at).cast("bigint"), ir.columns(e))]
         match e:
-            case Col(n) if at.info(n).has("prod"):
+            case Col(n) if at.info(n).has("prod") or at.info(n).has("elgamal"):
                 return [Term(n)]
             case Bin("*", a, b):
                 return self.factors(a, at) + self.factors(b, at)
@@ -448,6 +460,7 @@ class Engine:
             return names[rid, key]
 
         products: dict[str, Column] = {}
+        elgamals: dict[str, list[Column]] = {}
         masks: dict[str, list[tuple[str, str, int]]] = {}
         for n, a in aggs.items():
             if a.kind == "sum":
@@ -477,6 +490,12 @@ class Engine:
                 if value is not None:
                     columns.append(sum64(counted(value)).alias(f"{n}_v"))
             elif a.kind == "product":
+                if self.scheme == "asym":
+                    if any(not t.name for t in plan[n]):
+                        raise Unsupported("public factors of an asymmetric product")
+                    _, ok = self.present(plan[n], at, "elgamal")
+                    elgamals[n] = [F.struct(*(F.when(ok, c).alias(x) if ok is not None else c.alias(x) for x, c in (("a", F.col(at.info(t.name).phys["elgamal"])["a"]), ("b", F.col(at.info(t.name).phys["elgamal"])["b"])))) for t in plan[n]]
+                    continue
                 ok_key, ok = self.present(plan[n], at, "prod")
                 times = [(t.name, 1) for t in plan[n] if t.name]
                 if self.features.rewrite:  # equal factors become a power
@@ -488,10 +507,10 @@ class Engine:
                     w = F.lit(k).cast("bigint") if ok is None else F.when(ok, F.lit(k)).otherwise(F.lit(0)).cast("bigint")
                     masks.setdefault(n, []).append((info.rid, weight_name(info.rid, f"{k} {ok_key}", w), info.block))
                 products[n] = reduce(mulmod, parts)
-        if at.joined and len(sides) + bool(products) + bool(asym):  # a join runs once: its rows are written, in the columns that are read below
+        if at.joined and len(sides) + bool(products) + bool(asym) + bool(elgamals):  # a join runs once: its rows are written, in the columns that are read below
             read = set().union(*(ir.columns(a) for a in aggs.values()))
             used = {p for n in read for p in at.info(n).phys.values()} | {r for n in read if (r := at.info(n).rid)} | set(group)
-            d = self.keep(d.select(*sorted(used)), "joined")
+            d = self.sent(d.select(*sorted(used)), "joined")
         jobs = {"values": d.groupBy(*group).agg(*(columns + out or [F.count(F.lit(1)).alias("veil_n")]))}
         jobs |= {f"ids{k}": A.edges(d, group, rid, ws, self.features) for k, (rid, ws) in enumerate(sides.items())}
         if products:
@@ -499,12 +518,17 @@ class Engine:
             jobs["products"] = A.product_values(made, group, [f"{n}_v" for n in products])
         if asym:
             jobs["paillier"] = self.asym_values(d, at, group, asym)
+        if elgamals:
+            flat = {f"{n}_e{k}": c for n, cs in elgamals.items() for k, c in enumerate(cs)}
+            jobs["elgamal"] = elgamal.total(d.select(*group, *(c.alias(x) for x, c in flat.items())), group, list(flat), self.vault.elgamal)
         with ThreadPoolExecutor(len(jobs)) as pool:  # none of them needs another's result
-            written = dict(zip(jobs, pool.map(lambda j: self.keep(j[1], j[0]), jobs.items()), strict=True))
+            written = dict(zip(jobs, pool.map(lambda j: self.sent(j[1], j[0]), jobs.items()), strict=True))
         self.crossed += written.values()
         values, parts = written["values"], [written[f"ids{k}"] for k in range(len(sides))]
         if products:
             values = _meet(values, written["products"], group)
+        if elgamals:
+            values = _meet(values, written["elgamal"], group)
         if asym:
             values = _meet(values, self.asym_sums(written["paillier"], group, asym), group)
         # trusted side
@@ -537,6 +561,9 @@ class Engine:
                     k = F.col(f"{n}_k").cast("bigint")
                     total = k if total is None else add64(total, k)
                 final.append(total.alias(n))
+            elif n in elgamals:  # factors are decrypted one by one: products of their plaintexts stay below the key's prime
+                dec = elgamal.decrypt_udf(self.vault.elgamal)
+                final.append(reduce(lambda x, y: x * y, (dec(f"{n}_e{k}") for k in range(len(elgamals[n])))).alias(n))
             elif a.kind == "product":
                 e = F.pmod(reduce(lambda x, y: x + y, (m.cast("decimal(28,0)") for m in mine)), F.lit(maskprod.Q)).cast("bigint")
                 final.append(maskprod.signed(mulmod(F.col(f"{n}_v"), generator_power(e))).alias(n))
@@ -574,7 +601,7 @@ class Engine:
         """Rows cross: written as they are, decrypted on the trusted side by each column's cheapest scheme."""
         pick = {n: at.choose(n, self.cheapest(at.cols[n])) for n in at.cols if n in names and set(at.cols[n].phys) - {"search"}}
         need = {at.cols[n].phys[s] for n, s in pick.items()} | {at.cols[n].rid for n, s in pick.items() if s in ("sum", "prod")}
-        sent = self.keep(at.df.select(*sorted(need)), "rows")
+        sent = self.sent(at.df.select(*sorted(need)), "rows")
         self.crossed.append(sent)
         return sent.select(*(self.vault.plain(F.col(at.cols[n].phys[s]), at.cols[n].spec, s, F.col(at.cols[n].rid) + F.lit(at.cols[n].block) if s in ("sum", "prod") else None).alias(n) for n, s in pick.items()))
 

@@ -11,12 +11,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from veil import ids, keys, maskprod, masksum, properties
-from veil.baselines import paillier
+from veil.baselines import elgamal, paillier
 from veil.ids import RID, ROW_BITS
 
 #: order domains up to 2**14 values are looked up in a broadcast table of codes; larger ones are computed for each row
 CODED_BITS = 14
-SCHEMES = ("public", "sum", "prod", "det", "ord", "search", "paillier")
+SCHEMES = ("public", "sum", "prod", "det", "ord", "search", "paillier", "elgamal")
 
 
 @dataclass(frozen=True)
@@ -52,7 +52,7 @@ class Vault:
         self.tables: dict[str, EncryptedTable] = {}
         self.ledger = ids.IdLedger()
         self.columns = 0
-        self.paillier_bits, self._paillier = paillier_bits, None
+        self.paillier_bits, self._paillier, self._elgamal = paillier_bits, None, None
 
     @property
     def paillier(self):
@@ -60,6 +60,12 @@ class Vault:
             self._paillier = paillier.generate(self.paillier_bits)
         return self._paillier
 
+    @property
+    def elgamal(self):
+        if self._elgamal is None:
+            self._elgamal = elgamal.generate(self.paillier_bits)
+        return self._elgamal
+
     def key(self, scheme: str, domain: str = "") -> bytes:
         return keys.derive(self.master, f"{scheme}/{domain}")
 
@@ -86,11 +92,15 @@ class Vault:
             return properties.search(value, row, self.key("search", spec.domain))
         if scheme == "paillier":
             return paillier.encrypt_udf(self.paillier.public)(value.cast("bigint"))
+        if scheme == "elgamal":
+            return F.when(value.isNotNull(), elgamal.encrypt_udf(self.elgamal)(value.cast("bigint")))
         raise ValueError(scheme)
 
-    def encrypt_table(self, df: DataFrame, name: str, specs: dict[str, Spec], path: str, cluster_by: tuple[str, ...] = ()) -> EncryptedTable:
+    def encrypt_table(self, df: DataFrame, name: str, specs: dict[str, Spec], path: str, cluster_by: tuple[str, ...] = (), trusted: str | None = None) -> EncryptedTable:
         """Encrypts df's columns as specified, under new names, into path. One narrow job over numbered files.
 
+        trusted: a folder that the cloud doesn't see, for plain rows while they are numbered; they go in any case.
+
         cluster_by: sorts within range partitions first, so that rows which queries take together have consecutive ids.
         """
         for column, spec in specs.items():
@@ -100,8 +110,15 @@ class Vault:
         df = df.select(*specs)
         if cluster_by:
             df = df.repartitionByRange(*cluster_by).sortWithinPartitions(*cluster_by)
-        df.write.mode("overwrite").parquet(f"{path}/plain")  # trusted scratch: ids follow from files and places
-        plain = spark.read.parquet(f"{path}/plain")
+        trusted = trusted or f"{path.rstrip('/')}-trusted"
+        try:
+            df.write.mode("overwrite").parquet(f"{trusted}/{name}")  # ids follow from files and places
+            return self._encrypted(spark, spark.read.parquet(f"{trusted}/{name}"), name, specs, path)
+        finally:
+            folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(trusted)
+            folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+    def _encrypted(self, spark: SparkSession, plain: DataFrame, name: str, specs: dict[str, Spec], path: str) -> EncryptedTable:
         rows, *known = plain.agg(F.count(F.lit(1)), *(F.count(c) for c in specs)).first()
         numbered, _ = ids.numbered(plain, self.ledger.reserve(name, rows))
         table = EncryptedTable(name, f"{path}/cloud", specs, rows=rows, nullable=frozenset(c for c, n in zip(specs, known, strict=True) if n < rows))
@@ -123,9 +140,6 @@ class Vault:
                 anon = table.anon[f"{column}/{scheme}"] = self.anonymous(name, column, scheme)
                 out.append(self.encrypted(F.col(column), spec, scheme, identifier, F.col(RID)).alias(anon))
         numbered.select(*out).write.mode("overwrite").parquet(table.path)
-        jvm = spark.sparkContext._jvm
-        plain_path = jvm.org.apache.hadoop.fs.Path(f"{path}/plain")
-        plain_path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(plain_path, True)
         self.tables[name] = table
         return table
 
@@ -167,6 +181,8 @@ class Vault:
             return maskprod.signed(maskprod.mulmod(column, maskprod.generator_power(e)))
         if scheme == "paillier":
             return paillier.decrypt_udf(self.paillier)(column)
+        if scheme == "elgamal":
+            return elgamal.decrypt_udf(self.elgamal)(column)
         raise ValueError(scheme)
 
     def crypto_schema(self, spark: SparkSession) -> DataFrame:
@@ -183,9 +199,32 @@ class Vault:
             json.dump({"tables": {k: asdict(t) | {"nullable": sorted(t.nullable)} for k, t in self.tables.items()}, "ledger": self.ledger.next, "columns": self.columns, "id": uuid.uuid4().hex}, f)
 
 
+def _commands(plan) -> bytes:
+    """The pickled functions of a logical plan's Python nodes and expressions."""
+    out: list[bytes] = []
+
+    def walk_expression(e) -> None:
+        if e.getClass().getSimpleName().startswith("Python") and hasattr(e, "func"):
+            raw = e.func().command().mkString(",")
+            out.append(bytes(int(x) & 255 for x in raw.split(",")) if raw else b"")
+        each(e.children(), walk_expression)
+
+    def each(seq, f) -> None:
+        for i in range(seq.size()):
+            f(seq.apply(i))
+
+    def walk(p) -> None:
+        each(p.expressions(), walk_expression)
+        each(p.children(), walk)
+
+    walk(plan)
+    return b"|".join(out)
+
+
 def has_secret(df: DataFrame, vault: Vault) -> bool:
-    """Whether a plan's text shows a key: an audit of what goes to the cloud."""
-    text = df._jdf.queryExecution().toString().lower()
+    """Whether a plan holds a key, in its text or in the closures of its Python functions: an audit of what goes to the cloud."""
+    plan = df._jdf.queryExecution()
+    text, code = plan.toString().lower(), _commands(plan.analyzed())
     secrets = [vault.master, *(vault.key(s, d) for s in ("sum", "prod", "name") for d in ("",))]
     secrets += [vault.key(s, spec.domain) for t in vault.tables.values() for spec in t.specs.values() for s in ("det", "ord", "search")]
-    return any(k.hex() in text or str(list(k)) in text for k in secrets)
+    return any(k.hex() in text or str(list(k)) in text or k in code for k in secrets)

@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import functions as F
 
 from veil import agg as A
-from veil import compact, intcodec, joins, maskprod, masksum, metrics, properties, stream
+from veil import compact, ids, intcodec, joins, maskprod, masksum, metrics, properties, stream
 from veil import rules as R
 from veil.arith import P, add64, mul64, sub64, sum64
 from veil.baselines import elgamal, paillier
@@ -93,33 +91,26 @@ def prf_forms(spark, sf_dir):
     return d.agg(F.count("*").alias("n"), F.coalesce(F.sum((F.col("x") != F.col("y")).cast("bigint")), F.lit(0).cast("bigint")).alias("differ"), F.sum((F.col("x") == F.col("mask")).cast("bigint")).alias("cached"))
 
 
-def _sampled(spark, sf_dir):
-    return logical(spark, sf_dir, "events").where("e_id % 20 < 9 and e_user % 3 < 2")
-
-
-_KEPT = "(SELECT * FROM x_events WHERE e_id % 20 < 9 AND e_user % 3 < 2)"
-
-
-@query(f"SELECT e_type, id, CAST(sum(card) AS BIGINT) AS card FROM (SELECT e_type, e_id AS id, 1 AS card FROM {_KEPT} UNION ALL SELECT e_type, e_id + 1, -1 FROM {_KEPT}) GROUP BY 1, 2 HAVING sum(card) <> 0")
+@query(f"SELECT e_type, id, CAST(sum(card) AS BIGINT) AS card FROM (SELECT e_type, e_id AS id, 1 AS card FROM x_events UNION ALL SELECT e_type, e_id + 1, -1 FROM x_events) GROUP BY 1, 2 HAVING sum(card) <> 0")
 def compaction_cancel_and_group(spark, sf_dir):
     """Net cardinalities of a telescoped sum by type."""
-    return A.edges(_sampled(spark, sf_dir), ["e_type"], "e_id", {"card": F.lit(1)}, Features())
+    return A.edges(logical(spark, sf_dir, "events"), ["e_type"], "e_id", {"card": F.lit(1)}, Features())
 
 
-@query(f"SELECT e_type, id, CAST(sum(card) AS BIGINT) AS card FROM (SELECT e_type, e_id AS id, 3 AS card FROM {_KEPT} UNION ALL SELECT e_type, e_id + 1, -3 FROM {_KEPT}) GROUP BY 1, 2 HAVING sum(card) <> 0")
+@query(f"SELECT e_type, id, CAST(sum(card) AS BIGINT) AS card FROM (SELECT e_type, e_id AS id, 3 AS card FROM x_events UNION ALL SELECT e_type, e_id + 1, -3 FROM x_events) GROUP BY 1, 2 HAVING sum(card) <> 0")
 def compaction_without_folding(spark, sf_dir):
     """The same with the fold switched off: every row's ids are shuffled."""
-    return A.edges(_sampled(spark, sf_dir), ["e_type"], "e_id", {"card": F.lit(3)}, Features(fold=False))
+    return A.edges(logical(spark, sf_dir, "events"), ["e_type"], "e_id", {"card": F.lit(3)}, Features(fold=False))
 
 
-@query(f"SELECT e_type, min(e_id) AS lo, max(e_id) AS hi FROM (SELECT e_type, e_id, e_id - row_number() OVER (PARTITION BY e_type ORDER BY e_id) AS g FROM {_KEPT}) GROUP BY e_type, g")
+@query(f"SELECT e_type, min(e_id) AS lo, max(e_id) AS hi FROM (SELECT e_type, e_id, e_id - row_number() OVER (PARTITION BY e_type ORDER BY e_id) AS g FROM x_events) GROUP BY e_type, g")
 def compaction_range_folding(spark, sf_dir):
-    return A.islands(_sampled(spark, sf_dir), ["e_type"], "e_id")
+    return A.islands(logical(spark, sf_dir, "events"), ["e_type"], "e_id")
 
 
-@query(f"SELECT e_type, count(*) AS n FROM {_KEPT} GROUP BY 1")
+@query(f"SELECT e_type, count(*) AS n FROM x_events GROUP BY 1")
 def compaction_bitmaps(spark, sf_dir):
-    d = A.bitmap_edges(_sampled(spark, sf_dir), ["e_type"], "e_id")
+    d = A.bitmap_edges(logical(spark, sf_dir, "events"), ["e_type"], "e_id")
     return d.groupBy("e_type").agg(F.sum(F.bitmap_count("bits")).alias("n"))
 
 
@@ -176,17 +167,13 @@ def sum_and_mean(spark, sf_dir):
     return system(spark, sf_dir).run(q)
 
 
-@query("SELECT e_user, CAST(product(e_growth) AS BIGINT) AS growth FROM (SELECT *, row_number() OVER (PARTITION BY e_user ORDER BY e_id) AS k FROM x_events) WHERE k <= 3 GROUP BY 1")
-def product_of_growth(spark, sf_dir):
-    """Products of up to three factors by user, below the modulus."""
-    e = system(spark, sf_dir)
-    few = logical(spark, sf_dir, "events").withColumn("k", F.expr("row_number() over (partition by e_user order by e_id)")).where("k <= 3").select("e_id")
-    f = e.scan("events", "")
-    ids = f.cols["e_id"].phys["public"]
-    from veil.query import Frame
+GROWTH = f"SELECT e_user, CAST(CASE WHEN g > {P // 2} THEN g - {P} ELSE g END AS BIGINT) AS growth FROM (SELECT e_user, list_reduce(list(CAST(e_growth AS HUGEINT)), lambda x, y: (x * y) % {P}) AS g FROM x_events GROUP BY 1)"
+
 
-    f = Frame(f.df.join(few, F.col(ids) == few["e_id"], "left_semi"), f.cols)
-    return e.aggregate(f, "agg", ("e_user",), {"growth": Product(c("e_growth"))})
+@query(GROWTH)
+def product_of_growth(spark, sf_dir):
+    """Products of all factors by user, modulo the prime."""
+    return system(spark, sf_dir).run(T("events").agg(["e_user"], growth=Product(c("e_growth"))))
 
 
 @query("SELECT c_mktsegment, count(*) AS n FROM x_customer GROUP BY 1")
@@ -255,26 +242,23 @@ def streaming_sums(spark, sf_dir):
     d.repartitionByRange(3, "ts").write.parquet(path)
     src = lambda: stream.source(spark, path, d.schema)
     names = [f"veil_{uuid.uuid4().hex}" for _ in range(2)]
-    local = tempfile.mkdtemp(prefix="veil-stream-")
-    try:
-        stream.drain(stream.windowed_values(src(), "ts", "1 day", "1 day", ["e_type"], "v"), names[0], f"{scratch_root(spark)}/ck", "complete")
-        stream.drain(stream.windowed_edges(src(), "ts", "1 day", "1 day", ["e_type"], "rid"), names[1], f"{scratch_root(spark)}/ck", "complete")
-    finally:
-        shutil.rmtree(local, ignore_errors=True)
+    stream.drain(stream.windowed_values(src(), "ts", "1 day", "1 day", ["e_type"], "v"), names[0], f"{scratch_root(spark)}/ck", "complete")
+    stream.drain(stream.windowed_edges(src(), "ts", "1 day", "1 day", ["e_type"], "rid"), names[1], f"{scratch_root(spark)}/ck", "complete")
     v = spark.table(names[0])
     m = spark.table(names[1]).where("card <> 0").groupBy("window", "e_type").agg(sum64(mul64(prf(F.col("id"), KEY), F.col("card"))).alias("m"))
     return v.join(m, ["window", "e_type"]).select(F.unix_timestamp("window.start").alias("day_second"), "e_type", sub64(F.col("v"), F.col("m")).alias("total"), "n")
 
 
-@query("SELECT e_id, e_user, (SELECT max(o_orderkey) FROM x_orders WHERE o_custkey = e_user AND o_orderdate = (SELECT max(o_orderdate) FROM x_orders WHERE o_custkey = e_user)) AS r_o_orderkey FROM x_events")
+@query("SELECT l_orderkey, l_linenumber, l_suppkey AS k, l_shipdate, r.o_orderkey AS r_o_orderkey FROM x_lineitem l ASOF LEFT JOIN (SELECT o_custkey, o_orderdate, max(o_orderkey) AS o_orderkey FROM x_orders GROUP BY 1, 2) r ON l.l_suppkey = r.o_custkey AND l.l_shipdate >= r.o_orderdate")
 def asof_join(spark, sf_dir):
-    """The latest order of a customer before an event: as-of over order codes of one domain."""
+    """For each shipment the latest earlier order of the customer of the supplier's number: as-of over order codes of one domain."""
     e = system(spark, sf_dir)
     day = e.vault.tables["orders"].specs["o_orderdate"]
-    enc = lambda d, col: d.withColumn("code", properties.order(F.col(col), e.vault.key("ord", day.domain), day.bits))
-    left = enc(logical(spark, sf_dir, "events"), "e_day").select(F.col("e_user").alias("k"), "code", "e_id")
+    codes = e.vault.codes(spark, day, f"{scratch_root(spark)}/codes")  # 2**14 rows
+    enc = lambda d, col: d.join(F.broadcast(codes), F.col(col) == F.col("value")).drop("value")
+    left = enc(logical(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", F.col("l_suppkey").alias("k"), "l_shipdate"), "l_shipdate")
     right = enc(logical(spark, sf_dir, "orders"), "o_orderdate").groupBy(F.col("o_custkey").alias("k"), "code").agg(F.max("o_orderkey").alias("o_orderkey"))
-    return joins.asof(left, right, ["k"], "code", ["o_orderkey"]).select("e_id", F.col("k").alias("e_user"), "r_o_orderkey")
+    return joins.asof(left, right, ["k"], "code", ["o_orderkey"]).select("l_orderkey", "l_linenumber", "k", "l_shipdate", "r_o_orderkey")
 
 
 @query("SELECT r.q AS q, count(*) AS n FROM x_orders JOIN (SELECT unnest(range(8)) AS q) r ON o_orderdate >= 1900 + 90 * r.q AND o_orderdate <= 1989 + 95 * r.q GROUP BY 1")
@@ -286,13 +270,16 @@ def range_join(spark, sf_dir):
 
 @query("SELECT e_id, e_type, CAST(sum(e_value) OVER (PARTITION BY e_type ORDER BY e_id) AS BIGINT) AS running FROM x_events")
 def running_sums(spark, sf_dir):
-    """Running sums: masked values by window; of a stretch's ids the first and the one after the last stay."""
-    d = logical(spark, sf_dir, "events").withColumn("place", F.expr("row_number() over (partition by e_type order by e_id)"))
-    base = F.abs(F.xxhash64("e_type")).bitwiseAND(F.lit(0xFFFF)) * (1 << 40)
-    d = d.withColumn("rid", base + F.col("place"))
-    d = written(spark, d.select("e_id", "e_type", "rid", base.alias("base"), masksum.masked(F.col("e_value"), F.col("rid"), KEY).alias("v")), "running")
-    d = joins.running_values(d, ["e_type"], "rid", F.col("v"), "total")
-    return d.select("e_id", "e_type", add64(sub64(F.col("total"), prf(F.col("base") + 1, KEY)), prf(F.col("rid") + 1, KEY)).alias("running"))
+    """Running sums: masked values by window; of a stretch's ids the first and the one after the last stay.
+
+    Rows are numbered in order of (type, id), so a group's ids are consecutive and no two groups share one.
+    """
+    d = logical(spark, sf_dir, "events").select("e_id", "e_type", "e_value")
+    d, _ = ids.numbered(written(spark, d.repartitionByRange("e_type", "e_id").sortWithinPartitions("e_type", "e_id"), "ordered"))
+    d = written(spark, d.select("e_id", "e_type", "rid", masksum.masked(F.col("e_value"), F.col("rid"), KEY).alias("v")), "running")
+    base = d.groupBy("e_type").agg(F.min("rid").alias("base"))
+    d = joins.running_values(d, ["e_type"], "rid", F.col("v"), "total").join(base, "e_type")
+    return d.select("e_id", "e_type", add64(sub64(F.col("total"), prf(F.col("base"), KEY)), prf(F.col("rid") + 1, KEY)).alias("running"))
 
 
 @query("SELECT e_type, CAST(sum(e_value) AS BIGINT) AS total FROM x_events GROUP BY 1")
@@ -331,11 +318,11 @@ def baseline_packed_paillier(spark, sf_dir):
     return spark.createDataFrame([(sum(v - filled.get(i, 0) * (1 << 63) for i, v in enumerate(raw)),)], "total bigint")
 
 
-@query("SELECT e_user, CAST(product(e_growth) AS BIGINT) AS growth FROM (SELECT *, row_number() OVER (PARTITION BY e_user ORDER BY e_id) AS k FROM x_events) WHERE k <= 3 GROUP BY 1")
+@query(GROWTH)
 def baseline_elgamal(spark, sf_dir):
-    k = elgamal.generate(256)
-    d = logical(spark, sf_dir, "events").withColumn("k", F.expr("row_number() over (partition by e_user order by e_id)")).where("k <= 3")
-    d = written(spark, d.select("e_user", elgamal.encrypt_udf(k)("e_growth").alias("growth")), "elgamal")
+    """All factors by user. Over the prime of the product scheme, so that SQL can tell what comes out; real keys take 2,048 bits."""
+    k = elgamal.generate(p=P)
+    d = written(spark, logical(spark, sf_dir, "events").select("e_user", elgamal.encrypt_udf(k)("e_growth").alias("growth")), "elgamal")
     return elgamal.product(d, ["e_user"], "growth", k)
 
 
@@ -381,7 +368,7 @@ def crypto_schema(spark, sf_dir):
     return d.agg(F.count("*").alias("columns"), F.count_distinct("anon_name").alias("distinct_names"))
 
 
-@query("SELECT e_id, e_value + e_user AS added, e_value - e_user AS subtracted, (e_value * e_growth) AS multiplied, CAST(3 AS BIGINT) AS ids FROM x_events WHERE e_id < 500")
+@query("SELECT e_id, e_value + e_user AS added, e_value - e_user AS subtracted, (e_value * e_growth) AS multiplied, CAST(3 AS BIGINT) AS ids FROM x_events")
 def sql_functions(spark, sf_dir):
     """Keyless operations from SQL text, on values that would be masked."""
     from veil import udf
@@ -389,7 +376,7 @@ def sql_functions(spark, sf_dir):
     udf.register(spark)
     logical(spark, sf_dir, "events").createOrReplaceTempView("veil_events")
     n = spark.sql("SELECT count(*) AS n FROM veil_ids(4L, 10L, 3L)")
-    d = spark.sql("SELECT e_id, veil_add64(e_value, e_user) AS added, veil_sub64(e_value, e_user) AS subtracted, veil_mulmod(e_value, e_growth) AS multiplied FROM veil_events WHERE e_id < 500")
+    d = spark.sql("SELECT e_id, veil_add64(e_value, e_user) AS added, veil_sub64(e_value, e_user) AS subtracted, veil_mulmod(e_value, e_growth) AS multiplied FROM veil_events")
     return d.join(F.broadcast(n.withColumnRenamed("n", "ids")))
 
 

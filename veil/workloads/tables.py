@@ -137,6 +137,8 @@ class Tables(dict):
 def scratch_root(spark: SparkSession) -> str:
     given = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("veil.scratch", None)
     if not given:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         given = tempfile.mkdtemp(prefix="veil-")
         spark.conf.set("veil.scratch", given)
     return f"{given.rstrip('/')}/veil-engine/{uuid.uuid4().hex}"
@@ -158,7 +160,9 @@ def system(spark: SparkSession, sf_dir: str, scheme: str = "sym", features: Feat
                 for c in cols:
                     old = specs[t][c]
                     specs[t][c] = Spec((*old.schemes, "paillier"), old.domain, old.bits, old.offset, old.kind)
-        vault.tables = Tables(lambda name: vault.encrypt_table(logical(spark, sf_dir, name), name, specs[name], f"{root}/{name}", CLUSTER.get(name, ())))
+            old = specs["events"]["e_growth"]
+            specs["events"]["e_growth"] = Spec((*old.schemes, "elgamal"), old.domain, old.bits, old.offset, old.kind)
+        vault.tables = Tables(lambda name: vault.encrypt_table(logical(spark, sf_dir, name), name, specs[name], f"{root}/{name}", CLUSTER.get(name, ()), f"{root}-trusted/{name}"))
 
         def keep(df: DataFrame, tag: str) -> DataFrame:
             path = f"{root}/crossing/{tag}-{uuid.uuid4().hex}"
