@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from veil import agg as A
 from veil import compact, ids, intcodec, joins, maskprod, masksum, metrics, properties, stream
 from veil import rules as R
-from veil.arith import P, add64, mul64, sub64, sum64
+from veil.arith import P, add64, mul64, mulmod, powmod, sub64, sum64
 from veil.baselines import elgamal, paillier
 from veil.baselines.symmetric import AddOnly, Concat
 from veil.compact import Features
@@ -139,25 +139,143 @@ def compaction_integer_codecs(spark, sf_dir):
     return net.groupBy("e_type").agg(F.count("*").alias("ids")).join(d, "e_type")
 
 
-@query("SELECT * FROM (VALUES (5, true), (25, true), (50, true), (75, true), (100, true)) AS t(rate, as_predicted)")
-def sum_size_under_sampling(spark, sf_dir):
-    """Islands of a Bernoulli sample of 200,000 consecutive rows against rows * rate * (1 - rate); worst at a half."""
-    got = metrics.size_vs_rate(200_000, (5, 25, 50, 75, 100))
-    worst = max(got, key=lambda r: r[2])[0] == 50
-    rows = [(r, worst and abs(i - metrics.expected_islands(200_000, r / 100)) <= 0.03 * metrics.expected_islands(200_000, r / 100)) for r, i, _, _ in got]
-    return spark.createDataFrame(rows, "rate int, as_predicted boolean")
+RATES = (5, 25, 50, 75, 100)
 
 
-@query("SELECT k AS rate, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS total FROM x_lineitem, (SELECT unnest([1, 5, 10, 15, 20]) AS k) WHERE l_orderkey % 20 < k GROUP BY 1")
+def _rates(spark, sf_dir):
+    """Events for each rate of a hash-like sample of their ids (an odd multiplier modulo 101 scatters them)."""
+    d = logical(spark, sf_dir, "events").select("e_id", "e_value")
+    return d.withColumn("rate", F.explode(F.array(*map(F.lit, RATES)))).where("e_id * e_id % 10007 * 37 % 101 < rate * 1.01")
+
+
+_AT = "(SELECT e_id, e_value, rate FROM x_events, (SELECT unnest([5, 25, 50, 75, 100]) AS rate) WHERE e_id * e_id % 10007 * 37 % 101 < rate * 1.01)"
+
+
+@query(f"SELECT rate, count(DISTINCT g) AS islands, count(*) AS n FROM (SELECT rate, e_id, e_id - row_number() OVER (PARTITION BY rate ORDER BY e_id) AS g FROM {_AT}) GROUP BY 1")
+def sum_islands_under_sampling(spark, sf_dir):
+    """How many id ranges the sum of a sample keeps: most near a half, one for all."""
+    d = _rates(spark, sf_dir)
+    n = d.groupBy("rate").agg(F.count("*").alias("n"))
+    return A.islands(d, ["rate"], "e_id").groupBy("rate").agg(F.count("*").alias("islands")).join(n, "rate")
+
+
+def sum_bytes_under_sampling(spark, sf_dir):
+    """Bytes of a sample's sum: the engine's wire format with and without its techniques, Paillier of 2,048 bits, Concat."""
+    d = _rates(spark, sf_dir)
+    net = written(spark, A.edges(d, ["rate"], "e_id", {"card": F.lit(1)}, Features()), "net")
+    size = lambda f, name: A.packed(net, ["rate"], "card", f).groupBy("rate").agg((F.sum(F.length("blob")) + 8).alias(name))
+    out = d.groupBy("rate").agg(F.count("*").alias("n"), (17 * F.count("*")).alias("concat"), F.lit(512).alias("paillier"))
+    for f, name in ((Features(), "engine"), (Features(pfor=False), "without_codecs"), (Features(pfor=False, fold=False), "without_folding")):
+        out = out.join(size(f, name), "rate")
+    return out
+
+
+def sum_time_under_sampling(spark, sf_dir):
+    """Seconds of a sample's encrypted sum, from ciphertexts to plaintext, against Paillier of 512 bits and plain."""
+    import time
+
+    from pyspark.sql.types import DoubleType, LongType, StructField, StructType
+
+    k = paillier.generate(512)
+    d = logical(spark, sf_dir, "events").select("e_id", "e_value", masksum.masked(F.col("e_value"), F.col("e_id"), KEY).alias("v"), paillier.encrypt_udf(k.public)("e_value").alias("c"))
+    d = written(spark, d, "sampled")
+    rows = []
+    for rate in RATES:
+        own = d.where(f"e_id * e_id % 10007 * 37 % 101 < {rate} * 1.01")
+
+        def engine(own=own):
+            v = own.agg(sum64(F.col("v")).alias("v")).first()[0]
+            m = A.edges(own, [], "e_id", {"w": F.lit(1)}, Features()).agg(sum64(mul64(prf(F.col("id"), KEY), F.col("w"))).alias("m")).first()[0]
+            return (v - m + (1 << 63)) % (1 << 64) - (1 << 63)
+
+        took, found = [], set()
+        for f in (engine, lambda own=own: paillier.total(own, [], ["c"], k.public).select(paillier.decrypt_udf(k)("c")).first()[0], lambda own=own: own.agg(F.sum("e_value")).first()[0]):
+            t = time.perf_counter()
+            found.add(f())
+            took.append(time.perf_counter() - t)
+        if len(found) != 1:
+            raise ValueError(f"sums differ: {found}")
+        rows.append((rate, *took))
+    return spark.createDataFrame(rows, StructType([StructField("rate", LongType()), *(StructField(n, DoubleType()) for n in ("engine_sec", "paillier_sec", "plain_sec"))]))
+
+
+def client_shares(spark, sf_dir):
+    """Seconds and the trusted side's share of a query, means of five runs."""
+    from veil.workloads.h22 import H
+
+    e, rows = system(spark, sf_dir), []
+    for name in ("h1", "h6", "h14", "h22"):
+        runs = [metrics.halves(lambda name=name: e.run(H[name][0])) for _ in range(5)]
+        rows.append((name, sum(t for t, _ in runs) / 5, sum(s for _, s in runs) / 5))
+    return spark.createDataFrame(rows, "query string, seconds double, client_share double")
+
+
+def operation_times(spark, sf_dir):
+    """Nanoseconds of each scheme's operations; asymmetric keys of 1,024 bits here, ``metrics.op_times`` takes any."""
+    return spark.createDataFrame(metrics.op_times(1024, 200_000, 10), "scheme string, operation string, ns double, error_percent double")
+
+
+def operation_times_on_tables(spark, sf_dir):
+    """Seconds of a job for each operation over all quantities and prices of lineitem, less those of reading them."""
+    import time
+
+    d = logical(spark, sf_dir, "lineitem").select(F.monotonically_increasing_id().alias("i"), "l_quantity", "l_extendedprice")
+    i = lambda k: F.col("i") + (k << 48)
+    v, p = masksum.masked(F.col("l_extendedprice"), i(1), KEY), maskprod.masked(F.col("l_extendedprice"), i(3), KEY)
+    enc = written(spark, d.select("i", v.alias("a"), masksum.masked(F.col("l_quantity"), i(2), KEY).alias("b"), p.alias("p"), maskprod.masked(F.col("l_quantity"), i(4), KEY).alias("q")), "ops")
+    jobs = {
+        "read": enc.select("a", "b", "p", "q"), "MaskSum enc": d.select(v), "MaskSum dec": enc.select(sub64(F.col("a"), masksum.telescoped(i(1), KEY))), "MaskSum add": enc.select(add64(F.col("a"), F.col("b"))),
+        "MaskSum add_plain": enc.select(add64(F.col("a"), 5)), "MaskSum scale": enc.select(mul64(F.col("a"), 5)), "MaskSum sub": enc.select(sub64(F.col("a"), F.col("b"))), "MaskProd enc": d.select(p),
+        "MaskProd mul": enc.select(mulmod(F.col("p"), F.col("q"))), "MaskProd mul_plain": enc.select(mulmod(F.col("p"), 5)), "MaskProd power": enc.select(powmod(F.col("p"), 3)),
+    }
+    rows = []
+    for name, job in jobs.items():
+        t = time.perf_counter()
+        job.write.format("noop").mode("overwrite").save()
+        rows.append((name, time.perf_counter() - t))
+    return spark.createDataFrame(rows, "job string, seconds double")
+
+
+def encryption_overhead(spark, sf_dir):
+    """Bytes and seconds of writing each table plain, by the engine, and (tables of few rows, keys of 1,024 bits) by AsymSplit."""
+    import time
+
+    from veil.vault import Spec, Vault
+    from veil.workloads.tables import CLUSTER, MONEY, SPECS
+
+    root, rows = scratch_root(spark), []
+    vault = Vault(paillier_bits=1024)
+    for name in ("lineitem", "orders", "customer", "supplier", "part", "nation", "region", "events"):
+        d = logical(spark, sf_dir, name)
+        t0 = time.perf_counter()
+        d.write.parquet(f"{root}/plain/{name}")
+        t1 = time.perf_counter()
+        own = vault.encrypt_table(d, name, SPECS[name], f"{root}/engine/{name}", CLUSTER.get(name, ()), f"{root}-trusted/{name}")
+        t2 = time.perf_counter()
+        asym = sec = None
+        if name in ("customer", "supplier", "nation", "region"):
+            specs = {c: Spec((*(s for s in x.schemes if s not in ("sum", "prod")), *(["paillier"] if c in MONEY.get(name, ()) else [])), x.domain, x.bits, x.offset, x.kind) for c, x in SPECS[name].items()}
+            other = vault.encrypt_table(d, f"{name}_asym", specs, f"{root}/asym/{name}", trusted=f"{root}-trusted/{name}")
+            asym, sec = metrics.stored_bytes(spark, other.path), time.perf_counter() - t2
+        rows.append((name, own.rows, metrics.stored_bytes(spark, f"{root}/plain/{name}"), t1 - t0, metrics.stored_bytes(spark, own.path), t2 - t1, asym, sec))
+    return spark.createDataFrame(rows, "name string, n bigint, plain_bytes bigint, plain_sec double, engine_bytes bigint, engine_sec double, asym_bytes bigint, asym_sec double")
+
+
+MEASURES = (sum_bytes_under_sampling, sum_time_under_sampling, client_shares, operation_times, operation_times_on_tables, encryption_overhead)
+QUERIES.update({f.__name__: f for f in MEASURES})
+
+
+@query("SELECT k AS rate, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS total FROM x_lineitem, (SELECT unnest([0, 2, 5, 8, 10]) AS k) WHERE l_discount <= k GROUP BY 1")
 def sum_under_sampling(spark, sf_dir):
-    """Encrypted sums at five rates of a regular sample."""
+    """Encrypted sums of five shares of the rows, chosen by a public column; keys stay on the trusted side."""
     e = system(spark, sf_dir)
     f = e.scan("lineitem", "")
-    t, info = e.vault.tables["lineitem"], f.cols["l_quantity"]
-    d = f.df.select(F.col(info.rid).alias("rid"), F.col(info.phys["sum"]).alias("v"), e.vault.plain(F.col(f.cols["l_orderkey"].phys["det"]), t.specs["l_orderkey"], "det").alias("k"))
-    d = d.withColumn("rate", F.explode(F.array(*(F.lit(k) for k in (1, 5, 10, 15, 20))))).where("k % 20 < rate")
-    v = d.groupBy("rate").agg(sum64(F.col("v")).alias("v"), F.count("*").alias("n"))
-    m = A.edges(d, ["rate"], "rid", {"w": F.lit(1)}, Features()).groupBy("rate").agg(sum64(mul64(prf(F.col("id") + info.block, e.vault.key("sum")), F.col("w"))).alias("m"))
+    info = f.cols["l_quantity"]
+    d = f.df.select(F.col(info.rid).alias("rid"), F.col(info.phys["sum"]).alias("v"), F.col(f.cols["l_discount"].phys["public"]).alias("k"))
+    d = d.withColumn("rate", F.explode(F.array(*(F.lit(k) for k in (0, 2, 5, 8, 10))))).where("k <= rate")
+    v = written(spark, d.groupBy("rate").agg(sum64(F.col("v")).alias("v"), F.count("*").alias("n")), "values")
+    net = written(spark, A.edges(d, ["rate"], "rid", {"w": F.lit(1)}, Features()), "ids")
+    m = net.groupBy("rate").agg(sum64(mul64(prf(F.col("id") + info.block, e.vault.key("sum")), F.col("w"))).alias("m"))
     return v.join(m, "rate").select("rate", "n", sub64(F.col("v"), F.col("m")).alias("total"))
 
 
@@ -350,16 +468,6 @@ def expression_rewriting(spark, sf_dir):
     return spark.createDataFrame(rows, "k int, operators int, scheme string")
 
 
-@query("SELECT 'lineitem' AS t, count(*) AS n, true AS smaller_than_asymmetric FROM x_lineitem")
-def encryption_overhead(spark, sf_dir):
-    """Rows set up, and that our columns are narrower than 4,096-bit ciphertexts would be."""
-    e = system(spark, sf_dir)
-    t = e.vault.tables["lineitem"]
-    d = spark.read.parquet(t.path)
-    ours = 8 * sum(len([s for s in x.schemes if s in ("sum", "prod")]) for x in t.specs.values())
-    return d.agg(F.lit("lineitem").alias("t"), F.count("*").alias("n"), F.lit(ours < 512 * 3).alias("smaller_than_asymmetric"))
-
-
 @query("SELECT count(*) AS columns, count(*) AS distinct_names FROM (SELECT unnest(range(19)))")
 def crypto_schema(spark, sf_dir):
     e = system(spark, sf_dir)
