@@ -63,10 +63,10 @@ def main() -> None:
     for name, features in registry.ABLATION.items():
         own = system(spark, sf, features=features)
         ablation[name] = round(sum(mean(lambda n=n: own.run(suite[n][0]))[0] for n in ABLATED), 3)
-    balances = Q.table("customer").agg(["c_mktsegment"], s=Sum(Col("c_acctbal")))  # few rows: keys of 1,024 bits are slow
-    asym = system(spark, sf, "asym", paillier_bits=1024)
+    balances = Q.table("customer").agg(["c_mktsegment"], s=Sum(Col("c_acctbal")))  # few rows: asymmetric set-up is slow
+    asym = system(spark, sf, "asym", paillier_bits=512)
     asym_setup = timed(lambda: asym.vault.tables["customer"])
-    versus = {"asym_split_1024": mean(lambda: asym.run(balances))[0], "engine": mean(lambda: engine.run(balances))[0], "plain": mean(lambda: engine.plain(balances))[0], "asym_setup": asym_setup}
+    versus = {"asym_split_512": mean(lambda: asym.run(balances))[0], "engine": mean(lambda: engine.run(balances))[0], "plain": mean(lambda: engine.plain(balances))[0], "asym_setup": asym_setup}
     print(json.dumps({
         "metric": "encrypted decision-support queries", "value": total, "unit": "sec", "queries": queries, "plain": plain, "times_plain": times,
         "mean_times_plain": average(HEADLINE), "mean_times_plain_h": average([n for n in HEADLINE if n[0] == "h"]), "mean_times_plain_d": average([n for n in HEADLINE if n[0] == "d"]),
