@@ -172,6 +172,20 @@ def test_suffix_array():
         assert suffix.suffix_array(s, 258, n + 2).tolist() == sorted(range(n + 1), key=lambda i: raw[i:])
 
 
+def test_permuted_prefixes(monkeypatch):
+    rng = np.random.default_rng(3)
+    for n, k, chain in ((1, 1, 4096), (90, 1, 7), (600, 1, 4096), (900, 2, 3), (900, 4, 4096), (1500, 200, 64)):
+        monkeypatch.setattr(suffix, "CHAIN", chain)
+        raw = rng.integers(0, k, n).astype(np.uint8)
+        raw[n // 2 : n // 2 + n // 3] = raw[: n // 3]
+        whole = raw.tobytes()
+        shared = lambda a, b: next((i for i in range(50) if max(a, b) + i >= n or raw[a + i] != raw[b + i]), 50)  # noqa: B023, E731
+        ordered = sorted(range(n), key=lambda i: whole[i : i + 60])  # ties beyond 60 bytes stay in the order of the text
+        for sa in (np.array(ordered), np.array([i for i in ordered if i % 5], np.int64), rng.permutation(n), np.arange(n)):
+            got = suffix.permuted_prefixes(raw, sa)
+            assert [got[p] for p in sa] == [0, *(shared(a, b) for a, b in zip(sa[:-1], sa[1:], strict=True))][: len(sa)]
+
+
 def test_language(spark, docs):
     got = language_id.language_query(docs).join(docs.select("doc_id", "lang"), "doc_id").collect()
     assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) for r in got)

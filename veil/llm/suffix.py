@@ -5,9 +5,9 @@ that neither copies nor repeated rows crowd into one. Every 50-byte window has a
 minimizer, the least mixed hash of its 16-byte grams; equal windows have equal minimizers, so a window whose minimizer no
 other document has is unique. Minimizers are counted as packed blobs of hash parts. Runs of windows with one shared
 minimizer leave as fragments, each bucket's distinct ones once, for the shard of their minimizer, so equal windows meet in
-one shard. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, direct comparison of
-neighbours in it (50 bytes) cuts it into groups of equal windows, and each group's smallest document id goes back to
-the buckets, where windows of larger ids are merged into removal intervals.
+one shard. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, permuted common prefixes (in the
+order of the text, each from the one before it, less one, wherever that holds) cut it into groups of equal windows, and each
+group's smallest document id goes back to the buckets, where windows of larger ids are merged into removal intervals.
 
 Induction is vectorised by buckets of the first byte. Leftmost-smaller substrings are named after a first induction, and
 their reduced string is ranked by doubling instead of a further recursion: ranks over 50 bytes are all that is asked for.
@@ -34,6 +34,7 @@ GRAM = 16
 PART_KEYS = 3_000_000
 #: bytes of documents for each shard: a fraction of them are fragments
 SHARD_BYTES = 8 << 20
+CHAIN = 4096
 BUCKET_BYTES = 4 << 20
 LAST = np.iinfo(np.int64).max
 
@@ -138,6 +139,45 @@ def suffix_array(s: np.ndarray, symbols: int, depth: int) -> np.ndarray:
     return induce(s, small, lms[np.argsort(rank, kind="stable")], symbols)
 
 
+def permuted_prefixes(raw: np.ndarray, sa: np.ndarray, width: int = WIDTH) -> np.ndarray:
+    """By place in raw: how many bytes a suffix of sa shares with the one before it in sa; width and more are told as width.
+
+    Where a suffix and its predecessor both stand one place after a suffix and its own predecessor, they share one byte less
+    than those. So only the heads of such chains are compared, as far as the chain needs; chains of over CHAIN places are cut.
+    """
+    n = len(raw)
+    before = np.full(n, -1)
+    before[sa[1:]] = sa[:-1]
+    words = np.lib.stride_tricks.as_strided(np.r_[raw, np.zeros(8, np.uint8)], (n + 1, 8), (1, 1)).copy().view("<u8").reshape(-1)
+
+    def compared(a: np.ndarray, enough: np.ndarray) -> np.ndarray:
+        b = before[a]
+        enough = np.minimum(enough, n - np.maximum(a, b))
+        shared, live, k = enough.copy(), np.arange(len(a)), 0
+        while len(live):
+            differ = words[a + k] ^ words[b + k]
+            found = differ != 0
+            low = differ[found]
+            shared[live[found]] = np.int64(k) + (np.bitwise_count((low & -low) - np.uint64(1)) >> 3)
+            k += 8
+            on = np.flatnonzero(~found & (enough[live] > k))
+            live, a, b = live[on], a[on], b[on]
+        return np.minimum(shared, enough)
+
+    at = np.flatnonzero(before >= 0)
+    goes_on = np.r_[False, (at[1:] == at[:-1] + 1) & (before[at[1:]] == before[at[:-1]] + 1)][: len(at)]
+    after = np.arange(len(at))
+    after -= np.maximum.accumulate(np.where(goes_on, 0, after))  # places since the chain began
+    head = np.flatnonzero(after % CHAIN == 0)
+    length = np.diff(np.r_[head, len(at)])
+    left = np.repeat(compared(at[head], length + width), length) - after % CHAIN
+    over = np.flatnonzero((left <= 0) & (after % CHAIN > 0))  # a chain tells nothing past its head's count
+    left[over] = compared(at[over], np.full(len(over), width))
+    common = np.zeros(n, np.int64)
+    common[at] = np.minimum(left, width)
+    return common
+
+
 def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Over the fragments' windows in order, runs of windows whose equals have one smallest id: fragment, length and that id."""
     sizes = np.array([len(f) for f in fragments])
@@ -152,14 +192,8 @@ def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) ->
         starts[ends - k] = False
     sa = sa[sa < len(raw)]
     sa = sa[starts[sa]]
-    # whether the suffix before agrees up to width, by words of eight bytes
-    padded = np.r_[raw, np.zeros(8, np.uint8)]
-    eight = np.lib.stride_tricks.as_strided(padded, (len(raw), 8), (1, 1)).copy().view(np.uint64).reshape(-1)
-    a, b = sa[1:], sa[:-1]
-    same = np.ones(len(a), bool)
-    for k in [*range(0, width - 8, 8), width - 8]:
-        same[same] = eight[a[same] + k] == eight[b[same] + k]
-    first = np.flatnonzero(np.r_[True, ~same])
+    common = permuted_prefixes(raw, sa, width)
+    first = np.flatnonzero(common[sa] < width)
     least = np.empty(len(raw), np.int64)
     low = np.minimum.reduceat(ids[owner[sa]], first)
     least[sa] = np.repeat(low, np.diff(np.r_[first, len(sa)]))
