@@ -133,6 +133,25 @@ def test_licences(spark, docs, odd):
         assert all(set(filter(None, r["base_labels"].split(","))) <= set(r["labels"].split(",")) and 0 <= r["score"] <= 1 for r in got)
 
 
+def test_licences_sql(spark, docs, same, duck):
+    same(licences.scan(docs, Scratch(spark, "t")), licences.SQL)
+    rng = random.Random(6)
+    made = ["Creative Commons Attribution", "GNU gpl of this software", "cc by nc cc by nc", None, "", "Ünder the MIT license"]
+    pieces = [" ".join(w) for w, *_ in licences.templates()]
+    for _ in range(400):  # notices with words lost at either end or changed, one after the other
+        words = []
+        for piece in rng.sample(pieces, rng.randint(1, 3)):
+            own = piece.split()[rng.choice((0, 0, 1, 3)) :]
+            words += [w if rng.random() < 0.95 else "other" for w in own[: len(own) - rng.choice((0, 0, 1, 3))]]
+        made.append(rng.choice((" ", ", ", "\n-")).join(words).title())
+    spark.createDataFrame(list(enumerate(made)), "doc_id bigint, text string").createOrReplaceTempView("made")
+    here = duck.cursor()
+    here.execute("CREATE TABLE made_rows (doc_id BIGINT, text VARCHAR)")
+    here.executemany("INSERT INTO made_rows VALUES (?, ?)", list(enumerate(made)))
+    same(licences.scan(spark.table("made"), Scratch(spark, "t")), licences.SQL.replace("FROM documents", "FROM made_rows"))
+    here.execute("DROP TABLE made_rows")
+
+
 def test_licence_notices(spark):
     text = "Permission is hereby granted, free of charge, to any person obtaining a copy of this software"
     d = spark.createDataFrame([(1, text), (2, "GNU General Public License"), (3, "This work is licensed under the GNU General Public License, version 3.")], "doc_id bigint, text string")

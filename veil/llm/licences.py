@@ -45,8 +45,8 @@ NOTICES = (
     ("|permission to use copy modify and or distribute this software| for any purpose with or without fee", "isc"),
     ("|eclipse public license| v 2 0", "epl-2"),
 )
-#: each template's words hold one of these pieces, so a file without any has no match
-ANCHORS = ("licen", "permission", "redistribution", "unencumbered")
+#: each template's mandatory words hold one of these pieces, so a file without any has no match
+ANCHORS = ("licen", "permission", "redistribution", "unencumbered", "attribution")
 ANCHOR_WORD = r"(?i)(?<![0-9a-z])cc(?![0-9a-z])"
 
 
@@ -56,8 +56,8 @@ def templates() -> list[tuple[tuple[str, ...], str, int, int, bool]]:
     for text, label in NOTICES:
         before, key, after = (x.split() for x in text.split("|"))
         out.append((tuple(before + key + after), label, len(before), len(before) + len(key), False))
-    for words, *_ in out:
-        assert "cc" in words or any(a in w for w in words for a in ANCHORS), words
+    for words, _, first, end, _ in out:
+        assert "cc" in words[first:end] or any(a in w for w in words[first:end] for a in ANCHORS), words
     return out
 
 
@@ -129,3 +129,27 @@ def scan(docs: DataFrame, scratch: Scratch) -> DataFrame:
         F.array_min(places).cast("bigint").alias("first_word"), F.array_max(places).cast("bigint").alias("last_word"),
         join(base_labels).alias("base_labels"), join(base_labels + more).alias("labels"), score.alias("score"),
     )
+
+
+def _sql() -> str:
+    """DuckDB: template words meet the files' words at every offset; a start counts if its mandatory words all stand."""
+    quoted = lambda words: ", ".join(f"'{w}'" for w in words)
+    values = ", ".join(f"({k}, [{quoted(w)}], '{label}', {a}, {z}, {base})" for k, (w, label, a, z, base) in enumerate(templates()))
+    return f"""
+WITH t(k, words, label, a, z, base) AS (VALUES {values}),
+v AS (SELECT k, label, a, z, base, len(words) AS size, unnest(words) AS x, unnest(range(len(words))) AS j FROM t),
+d AS (SELECT row_number() OVER () AS r, doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+'), lambda x: x <> '') AS w FROM documents),
+u AS (SELECT r, unnest(w) AS x, unnest(range(len(w))) AS p FROM d),
+s AS (SELECT r, k, label, base, size, p - j AS s, count(*) AS n FROM u JOIN v USING (x)
+  GROUP BY r, k, label, base, size, a, z, s HAVING count(*) FILTER (j >= a AND j < z) = z - a),
+g AS (SELECT r, count(*) FILTER (base) AS n_base, min(s) FILTER (base) AS lo, max(s) FILTER (base) AS hi, max(n / size) FILTER (NOT base) AS share,
+  string_agg(DISTINCT label, ',' ORDER BY label) FILTER (base) AS base_labels,
+  string_agg(DISTINCT label, ',' ORDER BY label) FILTER (base OR n / size >= {MIN_SHARE}) AS labels FROM s GROUP BY r)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_base, 0)::BIGINT AS n_base, lo::BIGINT AS first_word, hi::BIGINT AS last_word,
+  coalesce(base_labels, '') AS base_labels, coalesce(labels, '') AS labels,
+  (CASE WHEN n_base > 0 THEN 1.0 ELSE coalesce(share, 0.0) END)::DOUBLE AS score
+FROM d LEFT JOIN g ON g.r = d.r
+"""
+
+
+SQL = _sql()

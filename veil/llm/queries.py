@@ -51,4 +51,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL, "op5_substring_dedup": substring.SQL, "op8_suffix_dedup": suffix.SQL}
+    return {"op4_license_scan": licences.SQL, "op7_quality_rules": quality.SQL, "op9_url_reputation": urls.SQL, "op10_decontamination": decontaminate.SQL, "op5_substring_dedup": substring.SQL, "op8_suffix_dedup": suffix.SQL}
