@@ -6,11 +6,17 @@ shingle). Rows of one set are one point. Two points link at a similarity of ``LE
 First come op3's links: fingerprints of the sets within its radius, found with its pivot distance tables, each verified by
 the similarity of both sets. They hold near copies of almost every word; at a similarity of 0.8 fingerprints differ in some
 ten bits, beyond any radius whose shared blocks could deal them out. So what they leave is completed without loss: two
-sets that are so similar share one of their n - ceil(n * LEAST) + 1 smallest hashes at least, and points meet by those.
+sets that are so similar share one of their n - ceil(n * LEAST) + 1 first hashes at least, in whatever order all sets are
+put, and points meet by those. The order is by hash, but that hashes which were counted over COMMON times come last, the most
+frequent at the end: so a phrase of many texts is among the first ones of few. Each block of whole sets counts what it has
+twice or more; what it misses of a hash is one for each block, and costs candidates, never links.
 Under each hash that many have, points of different classes are first compared with ``CENTRES`` of them, drawn anew in ``ROUNDS`` rounds,
 which joins a large group of near copies at a few comparisons each. Then whatever isn't in one class yet is paired, less
-the pairs that sizes, places of the hash, bitmaps of the sets, or the number of shared hashes among the smallest rule out
-by upper bounds of the overlap. Pairs that are left are compared in full.
+the pairs that sizes, places of the hash, bitmaps of the sets, or the number of shared hashes among the first rule out
+by upper bounds of the overlap. Hashes go to tasks by the smallest class among their points, so that most of a pair's
+common hashes meet in one task and leave it as one row. Pairs that are left are compared in full: nodes of a neighbourhood
+are cut into sides of SIDE, and a set goes once to each cell of two sides, however many pairs it has there; pairs
+that others in the cell connect already aren't compared.
 
 Equality of shingles is by 64-bit hashes. Only doc_id and text are read. An empty table gives an empty result.
 """
@@ -33,6 +39,14 @@ LEAST = (4, 5)
 BITS = 8
 #: rounds are for hashes that more than CROWD points have
 CENTRES, ROUNDS, CROWD = 6, 2, 24
+#: hashes of a block that is counted, a count from which on hashes are ranked, and ranks at most
+COUNTED, COMMON, RANKS = 1 << 22, 8, 1 << 18
+#: labels from here on are ranks. A hash that lies there by itself (one in 2 ** 46) adds candidates, no more
+RANKED = np.uint64((1 << 64) - RANKS)
+#: rows of one class that go to one task; pairs that a task counts before they leave
+SLICE, TALLY = 1 << 14, 1 << 20
+#: nodes of a side of a cell; bytes of sets in a task's group
+SIDE, GROUP_BYTES = 128, 16 << 20
 #: bits of the map that texts are looked up in before they are shuffled: 8 MB at most
 LOOKUP = 1 << 26
 
@@ -57,18 +71,58 @@ def bitmap(s: np.ndarray) -> bytes:
     return np.packbits(bits).tobytes()
 
 
-def scan(batches):
+def frequent(batches):
+    """(token, n): of each block of sets the hashes that it has twice or more. Copies within a block count once."""
+    block: dict[bytes, np.ndarray] = {}
+    size = 0
+
+    def counts():
+        token, n = np.unique(np.concatenate([np.empty(0, np.uint64), *block.values()]), return_counts=True)
+        return pa.RecordBatch.from_arrays([pa.array(token[n > 1].view(np.int64)), pa.array(n[n > 1])], ["token", "n"])
+
     for batch in batches:
-        out = []
         for t in batch.column("text").to_pylist():
             s = shingles(t)
-            head = s[: prefix(len(s))]
-            out.append((xxhash.xxh64_intdigest(s.tobytes(), SEED), len(s), head.tobytes(), int(head[-1]) - (1 << 63) if len(s) else 0, bitmap(s), majority(s)))
-        node, n, head, top, bits, fp = zip(*out, strict=True) if out else ((), (), (), (), (), ())
-        yield pa.RecordBatch.from_arrays(
-            [batch.column("doc_id"), batch.column("hash"), pa.array(np.array(node, np.uint64).view(np.int64)), pa.array(n, pa.int32()), pa.array(head, pa.binary()), pa.array(top, pa.int64()), pa.array(bits, pa.binary()), pa.array(np.array(fp, np.uint64).view(np.int64))],
-            ["doc_id", "hash", "node", "n", "head", "top", "bits", "fp"],
-        )
+            if len(s) and (of := xxhash.xxh128_digest(s.tobytes())) not in block:
+                block[of] = s
+                size += len(s)
+            if size >= COUNTED:
+                yield counts()
+                block, size = {}, 0
+    yield counts()
+
+
+def ranked(counts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """The common hashes in order, and each one's rank: the most frequent has the highest. Which they are changes no result."""
+    found = counts.groupBy("token").agg(F.sum("n").alias("n")).where(F.col("n") > COMMON).orderBy(F.desc("n"), "token").limit(RANKS).toArrow()
+    token = found.column("token").to_numpy().view(np.uint64)
+    order = np.argsort(token)
+    return token[order], np.arange(len(token), dtype=np.uint64)[::-1][order]
+
+
+def labels(s: np.ndarray, common: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """A set in the order that all sets are put in: hashes, behind them the common ones by rank."""
+    if not len(common):
+        return s
+    at = np.minimum(np.searchsorted(common, s), len(common) - 1)
+    return np.sort(np.where(common[at] == s, RANKED + rank[at], s))
+
+
+def scan(common: np.ndarray, rank: np.ndarray):
+    def run(batches):
+        for batch in batches:
+            out = []
+            for t in batch.column("text").to_pylist():
+                s = shingles(t)
+                head = labels(s, common, rank)[: prefix(len(s))]
+                out.append((xxhash.xxh64_intdigest(s.tobytes(), SEED), len(s), head.tobytes(), int(head[-1]) - (1 << 63) if len(s) else 0, bitmap(s), majority(s)))
+            node, n, head, top, bits, fp = zip(*out, strict=True) if out else ((), (), (), (), (), ())
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("doc_id"), batch.column("hash"), pa.array(np.array(node, np.uint64).view(np.int64)), pa.array(n, pa.int32()), pa.array(head, pa.binary()), pa.array(top, pa.int64()), pa.array(bits, pa.binary()), pa.array(np.array(fp, np.uint64).view(np.int64))],
+                ["doc_id", "hash", "node", "n", "head", "top", "bits", "fp"],
+            )
+
+    return run
 
 
 def postings(batches):
@@ -131,20 +185,50 @@ class Group:
         ok = most * (num + den) >= num * (n[a] + n[b])
         return a[ok], b[ok]
 
-    def pairs(self, a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-        """(a, b, least). least: how many of their smallest hashes they must share. All common ones up to the lower of both tops
+    def pairs(self, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(a, b, least). least: how many of their first hashes they must share. All common ones up to the lower of both tops
         are rows here; above it the set of that top has n - prefix(n) hashes left."""
         num, den = LEAST
         rest = lambda x: (num * self.n[x] + den - 1) // den - 1
         least = -(-num * (self.n[a] + self.n[b]) // (num + den)) - np.where(self.top[a] <= self.top[b], rest(a), rest(b))
         a, b = self.node[a], self.node[b]
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(least)], ["a", "b", "least"])
+        return np.minimum(a, b), np.maximum(a, b), least
+
+
+class Tally:
+    """Pairs of a task, counted: (a, b, least) and k, how many hashes they were met under."""
+
+    def __init__(self):
+        self.held, self.size = [], 0
+
+    def counted(self) -> tuple[np.ndarray, ...]:
+        a, b, least, k = (np.concatenate(x) for x in zip(*self.held, strict=True))
+        order = np.lexsort((b, a))
+        a, b, least = a[order], b[order], least[order]
+        first = np.flatnonzero(np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])])
+        return a[first], b[first], least[first], np.add.reduceat(k[order], first)
+
+    def add(self, pairs: tuple[np.ndarray, np.ndarray, np.ndarray]):
+        """What has to leave, as there are too many pairs to hold."""
+        self.held.append((*pairs, np.ones(len(pairs[0]), np.int64)))
+        self.size += len(pairs[0])
+        if self.size >= TALLY:
+            self.held = [self.counted()]
+            self.size = len(self.held[0][0])
+            if 2 * self.size >= TALLY:
+                yield from self.rest()
+
+    def rest(self):
+        if self.held:
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in self.counted()], ["a", "b", "least", "k"])
+        self.held, self.size = [], 0
 
 
 def centred(seed: int):
     """Rows in order of (token, n), to pairs of each token's centres with the points of other classes."""
 
     def run(batches):
+        tally = Tally()
         for t in groups(batches):
             g = Group(t)
             draw = mixed(mixed(g.node.view(np.uint64) + np.uint64(seed)))
@@ -156,14 +240,16 @@ def centred(seed: int):
                 at = np.flatnonzero(rank > k)
                 a, b = g.open(order[at - rank[at] + k], order[at])
                 if len(a):
-                    yield g.pairs(a, b)
+                    yield from tally.add(g.pairs(a, b))
+        yield from tally.rest()
 
     return run
 
 
 def cross(batches):
-    """Rows in order of (token, n), to pairs of different classes that may be similar, a row for each shared token."""
+    """Rows in order of (token, n), to pairs of different classes that may be similar."""
     num, den = LEAST
+    tally = Tally()
     for t in groups(batches):
         g = Group(t)
         n = g.n
@@ -176,19 +262,33 @@ def cross(batches):
                 break
             a, b = g.open(at, at + by)
             if len(a):
-                yield g.pairs(a, b)
+                yield from tally.add(g.pairs(a, b))
+    yield from tally.rest()
 
 
-def similar(batches):
-    """Pairs with both sets, to those that reach LEAST."""
+def similar(pairs: pa.Table, own: pa.Table) -> pa.Table:
+    """Pairs and the sets of their nodes, to pairs that reach LEAST: enough of them to connect whatever such pairs do."""
     num, den = LEAST
-    for batch in batches:
-        keep = []
-        for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
-            x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            keep.append(both * den >= num * (len(x) + len(y) - both))
-        yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+    sets = {k: np.frombuffer(x.as_buffer(), np.uint64) for k, x in zip(own.column("node").to_pylist(), own.column("s"), strict=True)}
+    root: dict[int, int] = {}
+
+    def find(k: int) -> int:
+        while (up := root.get(k, k)) != k:
+            root[k] = root.get(up, up)
+            k = up
+        return k
+
+    out = []
+    for a, b in zip(pairs.column("a").to_pylist(), pairs.column("b").to_pylist(), strict=True):
+        p, q = find(a), find(b)
+        if p == q:
+            continue
+        x, y = sets[a], sets[b]
+        both = len(np.intersect1d(x, y, assume_unique=True))
+        if both * den >= num * (len(x) + len(y) - both):
+            root[max(p, q)] = min(p, q)
+            out.append((a, b))
+    return pa.table({"a": pa.array([a for a, _ in out], pa.int64()), "b": pa.array([b for _, b in out], pa.int64())})
 
 
 def sets(batches):
@@ -197,14 +297,14 @@ def sets(batches):
         yield pa.RecordBatch.from_arrays([batch.column("node"), pa.array(s, pa.binary())], ["node", "s"])
 
 
-PAIR = "a bigint, b bigint, least bigint"
+PAIR = "a bigint, b bigint, least bigint, k bigint"
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
     """node and root, a row for each distinct set, and least: its smallest row (unnamed, doc_id, hash of the text)."""
     texts = docs.select("doc_id", F.xxhash64("text").alias("hash"), "text")
     kind = dict(docs.dtypes)["doc_id"]
-    rows = texts.mapInArrow(scan, f"doc_id {kind}, hash bigint, node bigint, n int, head binary, top bigint, bits binary, fp bigint")
+    rows = texts.mapInArrow(scan(*ranked(docs.select("text").mapInArrow(frequent, "token bigint, n bigint"))), f"doc_id {kind}, hash bigint, node bigint, n int, head binary, top bigint, bits binary, fp bigint")
     row = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "hash")
     points = scratch.keep(rows.groupBy("node").agg(F.min(row).alias("least"), *(F.first(c).alias(c) for c in ("n", "head", "top", "bits", "fp"))), "points")
     posted = points.select("node", "n", "head").mapInArrow(postings, "token bigint, node bigint, n int, place int")
@@ -228,8 +328,20 @@ def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
         # rows of one id and one text are alike: any of them will do
         own = among(own).alias("t").join(own.alias("o"), F.col("t.doc_id").eqNullSafe(F.col("o.doc_id")) & (F.col("t.hash") == F.col("o.hash"))).select("node", "text").dropDuplicates(["node"])
         own = scratch.keep(own.mapInArrow(sets, "node bigint, s binary"), f"{name}-sets")
-        full = pairs.join(own.select(F.col("node").alias("a"), F.col("s").alias("x")), "a").join(own.select(F.col("node").alias("b"), F.col("s").alias("y")), "b")
-        out = scratch.keep(full.select("a", "b", "x", "y").mapInArrow(similar, "a bigint, b bigint"), f"{name}-links")
+        # a pair's neighbourhood is the smallest node that either of its own meets; dense ones are cut into cells of two sides
+        ends = lambda d, *more: d.select("a", *more).union(d.select("b", *more)).withColumnRenamed("a", "node").distinct()
+        low = pairs.union(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"))).groupBy("a").agg(F.least("a", F.min("b")).alias("low")).withColumnRenamed("a", "node")
+        near = pairs.join(low.select(F.col("node").alias("a"), F.col("low").alias("p")), "a").join(low.select(F.col("node").alias("b"), F.col("low").alias("q")), "b")
+        near = scratch.keep(near.select("a", "b", F.least("p", "q").alias("low")), f"{name}-near")
+        sides = ends(near, "low").groupBy("low").agg(F.ceil(F.count("*") / SIDE).alias("sides"))
+        side = lambda c: F.pmod(F.xxhash64(c), F.col("sides"))
+        cell = F.xxhash64("low", F.least(side("a"), side("b")), F.greatest(side("a"), side("b")))
+        cells = scratch.keep(near.join(sides, "low").select("a", "b", cell.alias("cell")), f"{name}-cells")
+        size = ends(cells, "cell").join(own.select("node", F.length("s").alias("z")), "node").agg(F.sum("z")).first()[0] or 0
+        cells = cells.select("a", "b", F.pmod("cell", F.lit(max(8, -(-size // GROUP_BYTES)))).alias("bucket"))
+        sent = ends(cells, "bucket").join(own, "node").select(F.col("bucket").alias("to"), "node", "s")
+        out = scratch.keep(cells.groupBy("bucket").cogroup(sent.groupBy("to")).applyInArrow(similar, "a bigint, b bigint"), f"{name}-links")
+        scratch.drop(f"{name}-near", f"{name}-cells")
         scratch.drop(f"{name}-sets", f"{name}-own")
         return out
 
@@ -239,14 +351,17 @@ def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
     crowded = scratch.keep(both.join(both.groupBy("token").count().where(F.col("count") > CROWD).select("token"), "token", "left_semi"), "crowded")
 
     def dealt(rows: DataFrame, root: DataFrame) -> DataFrame:
-        """Rows of the hashes under which more than one class meets, by hash."""
+        """Rows of the hashes under which more than one class meets, in order of them; to one task what has one smallest class."""
         classed = scratch.keep(rows.join(root, "node", "left").withColumn("root", F.coalesce("root", "node")), "classed")
-        meet = classed.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("token")
-        rows = classed.join(meet, "token", "left_semi").join(points.select("node", "top", "bits"), "node")
-        return rows.repartition("token").sortWithinPartitions("token", "n").select("token", "node", "n", "place", "root", "top", "bits")
+        meet = classed.groupBy("token").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("rows")).where("lo <> hi")
+        meet = scratch.keep(meet.select("token", "lo", "rows"), "meet")
+        slices = meet.groupBy("lo").agg(F.ceil(F.sum("rows") / SLICE).alias("slices"))
+        part = meet.join(slices, "lo").select("token", F.xxhash64("lo", F.pmod(F.xxhash64("token"), F.col("slices"))).alias("part"))
+        rows = classed.join(part, "token").join(points.select("node", "top", "bits"), "node")
+        return rows.repartition("part").sortWithinPartitions("part", "token", "n").select("token", "node", "n", "place", "root", "top", "bits")
 
     def counted(pairs: DataFrame) -> DataFrame:
-        return pairs.groupBy("a", "b").agg(F.count("*").alias("k"), F.first("least").alias("least"))
+        return pairs.groupBy("a", "b").agg(F.sum("k").alias("k"), F.first("least").alias("least"))
 
     # op3's links: each point hangs on the first of its fingerprint, and these on each other
     leads = scratch.keep(points.groupBy("fp").agg(F.min("node").alias("lead")), "leads")
@@ -268,5 +383,5 @@ def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
     pairs = scratch.keep(pairs.where("k >= least").select("a", "b"), "cross-pairs")
     root = components(links.union(verified(pairs, "cross")), Scratch(spark, "near-all"))
     out = scratch.keep(points.select("node", "least").join(root, "node", "left").withColumn("root", F.coalesce("root", "node")), "classes")
-    scratch.drop("points", "shared", "crowded", "classed", "leads")
+    scratch.drop("points", "shared", "crowded", "classed", "meet", "leads")
     return out
