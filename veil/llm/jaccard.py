@@ -10,8 +10,10 @@ sets that are so similar share one of their n - ceil(n * LEAST) + 1 first hashes
 put, and points meet by those. The order is by hash, but that hashes which were counted over COMMON times come last, the most
 frequent at the end: so a phrase of many texts is among the first ones of few. Each block of whole sets counts what it has
 twice or more; what it misses of a hash is one for each block, and costs candidates, never links.
-Under each hash that many have, points of different classes are first compared with ``CENTRES`` of them, drawn anew in ``ROUNDS`` rounds,
-which joins a large group of near copies at a few comparisons each. Then whatever isn't in one class yet is paired, less
+Under each hash that many have, points of different classes are first compared with ``CENTRES`` of them, drawn at random,
+which joins most of a large group of near copies at a few comparisons each. What is left outside of a hash's largest class is compared
+with the ``NEAREST`` points of other classes, by bitmaps, round after round while over one pair in ENOUGH joins (``ROUNDS`` at most): else each of
+them would be paired with all of the large class. Then whatever isn't in one class yet is paired, less
 the pairs that sizes, places of the hash, bitmaps of the sets, or the number of shared hashes among the first rule out
 by upper bounds of the overlap. Hashes go to tasks by the smallest class among their points, so that most of a pair's
 common hashes meet in one task and leave it as one row. Pairs that are left are compared in full: nodes of a neighbourhood
@@ -37,8 +39,10 @@ WORDS = 5
 LEAST = (4, 5)
 #: 64-bit words of a set's bitmap
 BITS = 8
-#: rounds are for hashes that more than CROWD points have
-CENTRES, ROUNDS, CROWD = 6, 2, 24
+#: both are for hashes that more than CROWD points have; rounds of nearest points at most
+CENTRES, CROWD, NEAREST, ROUNDS, ENOUGH = 6, 24, 3, 8, 100
+#: pairs that are looked at together
+CHUNK = 1 << 19
 #: hashes of a block that is counted, a count from which on hashes are ranked, and ranks at most
 COUNTED, COMMON, RANKS = 1 << 22, 8, 1 << 18
 #: labels from here on are ranks. A hash that lies there by itself (one in 2 ** 46) adds candidates, no more
@@ -185,6 +189,31 @@ class Group:
         ok = most * (num + den) >= num * (n[a] + n[b])
         return a[ok], b[ok]
 
+    def meetings(self):
+        """All pairs of a token, in chunks, that sizes don't rule out and that aren't both of the token's largest class. Each pair once."""
+        num, den = LEAST
+        at = np.cumsum(np.r_[0, self.token[1:] != self.token[:-1]])
+        order = np.lexsort((self.root, at))
+        first = np.flatnonzero(np.r_[True, (np.diff(at[order]) > 0) | (np.diff(self.root[order]) != 0)])
+        size = np.diff(np.r_[first, len(order)])
+        by = np.lexsort((size, at[order][first]))  # of each token the largest class comes last
+        most = self.root[order][first][by][np.flatnonzero(np.r_[np.diff(at[order][first][by]) > 0, True])]
+        outer = self.outer = self.root != most[at]
+        rows = np.flatnonzero(outer)
+        key, step = at * (1 << 32) + self.n, at[rows] * (1 << 32)
+        low = np.searchsorted(key, step + -(-num * self.n[rows] // den))
+        high = np.searchsorted(key, step + den * self.n[rows] // num, side="right")
+        ends = np.cumsum(high - low)
+        begin = 0
+        while begin < len(rows):
+            end = max(begin + 1, int(np.searchsorted(ends, ends[begin] - (high - low)[begin] + CHUNK, side="right")))
+            size = (high - low)[begin:end]
+            a = np.repeat(rows[begin:end], size)
+            b = np.arange(len(a)) + np.repeat(low[begin:end] - np.cumsum(size) + size, size)
+            ok = ~outer[b] | (b > a)
+            yield a[ok], b[ok]
+            begin = end
+
     def pairs(self, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(a, b, least). least: how many of their first hashes they must share. All common ones up to the lower of both tops
         are rows here; above it the set of that top has n - prefix(n) hashes left."""
@@ -246,21 +275,45 @@ def centred(seed: int):
     return run
 
 
+def nearest(batches):
+    """Rows in order of (token, n), to each point's pairs with the NEAREST ones of other classes, by bitmaps; none from a token's largest class."""
+    found: list[tuple] = []
+    size = 0
+
+    def best():
+        a, b, far = (np.concatenate(x) for x in zip(*found, strict=True))
+        order = np.lexsort((b, far, a))
+        a, b, far = a[order], b[order], far[order]
+        new = np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])]  # one pair has one distance
+        a, b, far = a[new], b[new], far[new]
+        first = np.flatnonzero(np.r_[True, a[1:] != a[:-1]])
+        own = np.arange(len(a)) - np.repeat(first, np.diff(np.r_[first, len(a)])) < NEAREST
+        return a[own], b[own], far[own]
+
+    for t in groups(batches):
+        g = Group(t)
+        for a, b in g.meetings():
+            a, b = g.open(a, b)
+            if len(a):
+                far = np.bitwise_count(g.bits[a] ^ g.bits[b]).sum(axis=1, dtype=np.int64)
+                both = g.outer[b]
+                found.append((np.r_[g.node[a], g.node[b[both]]], np.r_[g.node[b], g.node[a[both]]], np.r_[far, far[both]]))
+                size += len(found[-1][0])
+            if size >= CHUNK:
+                found = [best()]
+                size = 0
+    if found:
+        a, b, _ = best()
+        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+
 def cross(batches):
     """Rows in order of (token, n), to pairs of different classes that may be similar."""
-    num, den = LEAST
     tally = Tally()
     for t in groups(batches):
         g = Group(t)
-        n = g.n
-        at = np.arange(len(n))
-        for by in range(1, len(n)):
-            at = at[at + by < len(n)]
-            # sorted by size, so once this fails for a row it fails for all that follow
-            at = at[(g.token[at] == g.token[at + by]) & (den * n[at] >= num * n[at + by])]
-            if not len(at):
-                break
-            a, b = g.open(at, at + by)
+        for a, b in g.meetings():
+            a, b = g.open(a, b)
             if len(a):
                 yield from tally.add(g.pairs(a, b))
     yield from tally.rest()
@@ -372,13 +425,18 @@ def near_duplicates(docs: DataFrame, scratch: Scratch) -> DataFrame:
     same = points.select("node", "fp").join(leads, "fp").where("node <> lead").select(F.col("node").alias("x"), F.col("lead").alias("y"))
     pairs, links = near.union(same).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")), None
     root = points.select("node", F.col("node").alias("root")).limit(0)
-    for k in range(ROUNDS):
-        centres = counted(dealt(crowded, root).mapInArrow(centred(k), PAIR)).where("4 * k >= least").select("a", "b")  # a guess: what it misses is left
-        pairs = scratch.keep((centres if k else pairs.union(centres)).distinct(), f"round{k}-pairs")
+    for k in range(ROUNDS + 1):
+        if k:
+            pairs = dealt(crowded, root).mapInArrow(nearest, "a bigint, b bigint")
+        else:
+            pairs = pairs.union(counted(dealt(crowded, root).mapInArrow(centred(k), PAIR)).where("4 * k >= least").select("a", "b"))  # a guess: what it misses is left
+        pairs = scratch.keep(pairs.distinct(), f"round{k}-pairs")
         cut.clear()
         found = verified(pairs, f"round{k}")
         links = found if links is None else links.union(found)
         root = classes(links, f"root{k}")
+        if k and found.count() * ENOUGH <= pairs.count():
+            break
     pairs = counted(dealt(both, root).mapInArrow(cross, PAIR))
     pairs = scratch.keep(pairs.where("k >= least").select("a", "b"), "cross-pairs")
     root = components(links.union(verified(pairs, "cross")), Scratch(spark, "near-all"))
