@@ -28,3 +28,11 @@ def test_counts_follow_the_table(spark, gaps, name, column):
     got = sorted(map(tuple, d.select(*want.columns).collect()))
     assert got == sorted(want.fetchall())
     assert max(r[want.columns.index(column)] for r in got) > 100
+
+
+def test_operation_times_take_the_events(spark, gaps):
+    folder, con = gaps
+    rows = extras.QUERIES["operation_times"](spark, folder).collect()
+    n = con.sql("SELECT count(value) FROM events").fetchall()[0][0]
+    assert {r.n for r in rows if r.scheme in ("MaskSum", "MaskProd")} == {n}
+    assert len(rows) == len({(r.scheme, r.operation) for r in rows}) == 36 and all(r.ns > 0 for r in rows)
