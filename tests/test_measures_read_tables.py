@@ -30,6 +30,16 @@ def test_counts_follow_the_table(spark, gaps, name, column):
     assert max(r[want.columns.index(column)] for r in got) > 100
 
 
+def test_expressiveness_follows_the_events(spark, gaps):
+    folder, con = gaps
+    want = con.sql(extras.SQL["expressiveness"])
+    d = extras.QUERIES["expressiveness"](spark, folder)
+    assert sorted(d.columns) == sorted(want.columns)
+    got = sorted(map(tuple, d.select(*want.columns).collect()))
+    assert got == sorted(want.fetchall())
+    assert {r[4] for r in got} == {0, con.sql("SELECT count(*) FROM events").fetchall()[0][0]}
+
+
 def test_operation_times_take_the_events(spark, gaps):
     folder, con = gaps
     rows = extras.QUERIES["operation_times"](spark, folder).collect()
