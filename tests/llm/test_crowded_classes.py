@@ -1,6 +1,7 @@
 """A large group of near copies: what the first comparisons leave meets its nearest, and isn't paired with the whole class."""
 
 import random
+import tracemalloc
 
 import numpy as np
 import pyarrow as pa
@@ -56,3 +57,20 @@ def test_meetings_are_all_pairs_outside_the_largest_class(monkeypatch):
     assert len(pairs) == len(set(pairs))
     apart = {(a, b) for a, b in pairs if root[a] != root[b]}
     assert apart == {(a, b) for a in range(80) for b in range(a + 1, 80) if token[a] == token[b] and root[a] != root[b] and 4 * n[b] <= 5 * n[a]}
+
+
+def test_a_crowded_hash_takes_little_memory():
+    """3000 points under one hash, half of them outside of its large class: tasks hold few of the four million pairs at a time."""
+    n = 3000
+    one = lambda x: pa.array(np.full(n, x))
+    root = np.where(np.arange(n) % 2, np.arange(n), 0)
+    rows = pa.RecordBatch.from_arrays(
+        [one(5), pa.array(np.arange(n)), one(100), one(0), pa.array(root), one(9), pa.array([b"\1" * 64] * n)], ["token", "node", "n", "place", "root", "top", "bits"]
+    )
+    for run in (jaccard.centred(0), jaccard.nearest, jaccard.cross):
+        tracemalloc.start()
+        for _ in run(iter([rows])):
+            pass
+        peak = tracemalloc.get_traced_memory()[1] / 1e6
+        tracemalloc.stop()
+        assert peak < 64, (run, peak)

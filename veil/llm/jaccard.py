@@ -41,14 +41,14 @@ LEAST = (4, 5)
 BITS = 8
 #: both are for hashes that more than CROWD points have; rounds of nearest points at most
 CENTRES, CROWD, NEAREST, ROUNDS, ENOUGH = 6, 24, 3, 8, 100
-#: pairs that are looked at together
-CHUNK = 1 << 19
+#: pairs that are looked at together: each has two bitmaps of 64 bytes in memory; pairs whose nearest ones are held until they are sorted out
+CHUNK, HELD = 1 << 15, 1 << 17
 #: hashes of a block that is counted, a count from which on hashes are ranked, and ranks at most
 COUNTED, COMMON, RANKS = 1 << 22, 8, 1 << 18
 #: labels from here on are ranks. A hash that lies there by itself (one in 2 ** 46) adds candidates, no more
 RANKED = np.uint64((1 << 64) - RANKS)
 #: rows of one class that go to one task; pairs that a task counts before they leave
-SLICE, TALLY = 1 << 14, 1 << 20
+SLICE, TALLY = 1 << 14, 1 << 18
 #: nodes of a side of a cell; bytes of sets in a task's group
 SIDE, GROUP_BYTES = 128, 16 << 20
 #: bits of the map that texts are looked up in before they are shuffled: 8 MB at most
@@ -266,10 +266,11 @@ def centred(seed: int):
             size = np.diff(np.r_[first, len(order)])
             rank = np.arange(len(order)) - np.repeat(first, size)
             for k in range(min(CENTRES, int(size.max(initial=0)))):
-                at = np.flatnonzero(rank > k)
-                a, b = g.open(order[at - rank[at] + k], order[at])
-                if len(a):
-                    yield from tally.add(g.pairs(a, b))
+                every = np.flatnonzero(rank > k)
+                for at in np.split(every, range(CHUNK, len(every), CHUNK)):
+                    a, b = g.open(order[at - rank[at] + k], order[at])
+                    if len(a):
+                        yield from tally.add(g.pairs(a, b))
         yield from tally.rest()
 
     return run
@@ -299,7 +300,7 @@ def nearest(batches):
                 both = g.outer[b]
                 found.append((np.r_[g.node[a], g.node[b[both]]], np.r_[g.node[b], g.node[a[both]]], np.r_[far, far[both]]))
                 size += len(found[-1][0])
-            if size >= CHUNK:
+            if size >= HELD:
                 found = [best()]
                 size = 0
     if found:
