@@ -5,7 +5,7 @@ that neither copies nor repeated rows crowd into one. Every 50-byte window has a
 minimizer, the least mixed hash of its 16-byte grams; equal windows have equal minimizers, so a window whose minimizer no
 other document has is unique. Minimizers are counted as packed blobs of hash parts. Runs of windows with one shared
 minimizer leave as fragments, each bucket's distinct ones once, for the shard of their minimizer, so equal windows meet in
-one shard. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, permuted common prefixes (in the
+one shard. There windows whose hash is found once are unique, and equal pieces of the others are put in once. A shard's suffix array is induced from its sorted leftmost-smaller suffixes, permuted common prefixes (in the
 order of the text, each from the one before it, less one, wherever that holds) cut it into groups of equal windows, and each
 group's smallest document id goes back to the buckets, where windows of larger ids are merged into removal intervals.
 
@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from veil.llm.substring import BLOBS, BUCKET, among, cut_up, dealt, mixed, repeated, unpack, window_hashes
+from veil.llm.substring import BASE, BLOBS, BUCKET, among, cut_up, dealt, mixed, repeated, unpack
 
 WIDTH = 50
 GRAM = 16
@@ -35,6 +35,8 @@ PART_KEYS = 3_000_000
 #: bytes of documents for each shard: a fraction of them are fragments
 SHARD_BYTES = 8 << 20
 CHAIN = 4096
+#: bytes that are hashed together: texts one by one cost calls, larger arrays leave the processor's cache
+TOGETHER = 1 << 15
 BUCKET_BYTES = 4 << 20
 LAST = np.iinfo(np.int64).max
 
@@ -178,27 +180,75 @@ def permuted_prefixes(raw: np.ndarray, sa: np.ndarray, width: int = WIDTH) -> np
     return common
 
 
-def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Over the fragments' windows in order, runs of windows whose equals have one smallest id: fragment, length and that id."""
-    sizes = np.array([len(f) for f in fragments])
-    raw = np.frombuffer(b"\0".join(fragments) + b"\0", np.uint8)
-    ends = np.cumsum(sizes + 1) - 1
+def words(raw: bytes) -> np.ndarray:
+    """The eight bytes from each place on, as a number."""
+    return np.ndarray((len(raw) - 7,), "<u8", raw, strides=(1,)).copy()
+
+
+def whole_hashes(raw: bytes, width: int = WIDTH) -> np.ndarray:
+    """A hash of each window."""
+    out = [np.empty(0, np.uint64)]
+    for a in range(0, len(raw) - width + 1, TOGETHER):
+        w = words(raw[a : a + TOGETHER + width - 1])
+        n = len(w) - (width - 8)
+        h = w[:n]
+        for k in (*range(8, width - 8, 8), width - 8):
+            h = h * np.uint64(BASE) + w[k : k + n]
+        out.append(mixed(h))
+    return np.concatenate(out)
+
+
+def joined(texts: list[bytes], width: int) -> tuple[bytes, np.ndarray, np.ndarray]:
+    """The texts with a zero behind each, the places where their windows start, and where the zeros are."""
+    raw = b"\0".join(texts) + b"\0"
+    ends = np.cumsum([len(x) + 1 for x in texts]) - 1
+    starts = np.ones(len(raw), bool)
+    for k in range(width):
+        starts[ends - k] = False
+    return raw, np.flatnonzero(starts), ends
+
+
+def smallest(pieces: list[bytes], ids: np.ndarray, width: int = WIDTH) -> np.ndarray:
+    """For each of the pieces' windows in order the smallest id of its equals."""
+    raw, at, ends = joined(pieces, width)
+    raw = np.frombuffer(raw, np.uint8)
     s = raw.astype(np.int16) + 2
     s[ends] = 1
     sa = suffix_array(np.r_[s, np.int16(0)], 258, width)
-    owner = np.repeat(np.arange(len(fragments), dtype=np.int32), sizes + 1)
-    starts = np.ones(len(raw), bool)  # places where a window starts
-    for k in range(width):
-        starts[ends - k] = False
-    sa = sa[sa < len(raw)]
+    owner = np.repeat(np.arange(len(pieces), dtype=np.int32), np.diff(np.r_[-1, ends]))
+    starts = np.zeros(len(raw) + 1, bool)
+    starts[at] = True
     sa = sa[starts[sa]]
     common = permuted_prefixes(raw, sa, width)
     first = np.flatnonzero(common[sa] < width)
     least = np.empty(len(raw), np.int64)
     low = np.minimum.reduceat(ids[owner[sa]], first)
     least[sa] = np.repeat(low, np.diff(np.r_[first, len(sa)]))
-    at = np.flatnonzero(starts)
-    least, owner = least[at], owner[at]
+    return least[at]
+
+
+def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Over the fragments' windows in order, runs of windows whose equals have one smallest id: fragment, length and that id.
+
+    A window whose hash no other one has is unique. Pieces of the other windows go into the suffix array, equal ones once.
+    """
+    raw, at, ends = joined(fragments, width)
+    owner = np.searchsorted(ends, at)
+    least = ids[owner]
+    h = whole_hashes(raw, width)[at]
+    ordered = np.sort(h)
+    live = np.flatnonzero(among(h, ordered[1:][ordered[1:] == ordered[:-1]]))
+    del h, ordered
+    if len(live):
+        first = np.flatnonzero(np.r_[True, np.diff(at[live]) > 1])
+        size = np.diff(np.r_[first, len(live)])
+        number: dict[bytes, int] = {}
+        begin, of = at[live[first]], number.setdefault
+        own = np.fromiter((of(raw[a:z], len(number)) for a, z in zip(begin.tolist(), (begin + size + width - 1).tolist(), strict=True)), np.int64, len(first))
+        low = np.full(len(number), LAST)
+        np.minimum.at(low, own, least[live[first]])
+        length = np.array([len(x) - width + 1 for x in number])
+        least[live] = smallest(list(number), low, width)[spread((np.cumsum(length) - length)[own], size)]
     first = np.flatnonzero(np.r_[True, (least[1:] != least[:-1]) | (owner[1:] != owner[:-1])])
     return owner[first], np.diff(np.r_[first, len(at)]), least[first]
 
@@ -206,12 +256,13 @@ def window_runs(fragments: list[bytes], ids: np.ndarray, width: int = WIDTH) ->
 # buckets ------------------------------------------------------------------------------------------------------------
 
 
-def minimizers(raw: bytes, width: int = WIDTH, gram: int = GRAM) -> np.ndarray:
+def minimizers(raw: bytes, width: int = WIDTH) -> np.ndarray:
     """The key of each window."""
     if len(raw) < width:
         return np.empty(0, np.uint64)
-    h = window_hashes(np.frombuffer(raw, np.uint8).astype(np.uint64) + np.uint64(1), gram)
-    span, size = width - gram + 1, 1
+    w = words(raw)
+    h = mixed(w[: 8 - GRAM] * np.uint64(BASE) + w[GRAM - 8 :])
+    span, size = width - GRAM + 1, 1
     while size * 2 <= span:
         h = np.minimum(h[:-size], h[size:])
         size *= 2
@@ -219,10 +270,28 @@ def minimizers(raw: bytes, width: int = WIDTH, gram: int = GRAM) -> np.ndarray:
     return mixed(np.minimum(h[: len(h) - (span - size)], h[span - size :]))
 
 
-def runs(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and lengths of runs of windows with one key."""
-    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.empty(0, int)
-    return first, np.diff(np.r_[first, len(keys)])
+def runs(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Runs of windows with one key: number of the text, start, length and key. No text is shorter than a window."""
+    parts: list[tuple] = [(np.empty(0, np.int64),) * 3 + (np.empty(0, np.uint64),)]
+    k = 0
+    while k < len(texts):
+        begin, size = k, 0
+        while k < len(texts) and size < TOGETHER:
+            size += len(texts[k])
+            k += 1
+        key = minimizers(b"".join(texts[begin:k]))
+        length = np.array([len(x) for x in texts[begin:k]])
+        ends = np.cumsum(length)
+        inside = np.ones(len(key), bool)
+        for e in ends[:-1].tolist():
+            inside[e - WIDTH + 1 : e] = False
+        at = np.flatnonzero(inside)
+        key = key[at]
+        first = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (np.diff(at) > 1)])
+        of = np.searchsorted(ends, at[first], side="right")
+        parts.append((begin + of, at[first] - (ends - length)[of], np.diff(np.r_[first, len(at)]), key[first]))
+    doc, start, size, key = map(np.concatenate, zip(*parts, strict=True))
+    return doc, start, size, key
 
 
 def spread(first: np.ndarray, size: np.ndarray) -> np.ndarray:
@@ -231,6 +300,10 @@ def spread(first: np.ndarray, size: np.ndarray) -> np.ndarray:
     return np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - (ends - size), size)
 
 
+def distinct(ordered: np.ndarray) -> np.ndarray:
+    return ordered[np.r_[True, ordered[1:] != ordered[:-1]][: len(ordered)]]
+
+
 class Bucket:
     """The texts of a bucket without copies, in a fixed order, and their fragments. side: what came back to it."""
 
@@ -242,12 +315,8 @@ class Bucket:
         ids = (LAST if i is None else i for i in rows.column("doc_id").to_pylist())
         self.rows = [(i, t or b"") for i, t in zip(ids, rows.column("text").cast(pa.binary()).to_pylist(), strict=True)]
         self.docs = sorted(r for r in set(self.rows) if len(r[1]) >= WIDTH and not self.is_copy(*r))
-        each = [minimizers(raw) for _, raw in self.docs]
-        found = [runs(m) for m in each]
-        whole = lambda parts, kind: np.concatenate([np.empty(0, kind), *parts])
-        self.doc = np.repeat(np.arange(len(found)), [len(f) for f, _ in found])
-        self.start, self.size = whole((f for f, _ in found), np.int64), whole((z for _, z in found), np.int64)
-        self.key = whole((m[f] for m, (f, _) in zip(each, found, strict=True)), np.uint64)
+        self.doc, self.start, self.size, self.key = runs([raw for _, raw in self.docs])
+        self.order = np.argsort(self.key)
 
     def is_copy(self, i: int, raw: bytes) -> bool:
         """Whether a smaller id has the same text."""
@@ -255,20 +324,20 @@ class Bucket:
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:
         """Distinct keys, and those that two documents have."""
-        order = np.lexsort((self.doc, self.key))
-        key, doc = self.key[order], self.doc[order]
+        key, doc = self.key[self.order], self.doc[self.order]
         two = (key[1:] == key[:-1]) & (doc[1:] != doc[:-1])
-        return np.unique(key), np.unique(key[1:][two])
+        return distinct(key), distinct(key[1:][two])
 
     def fragments(self):
         """Distinct fragments in order, their keys and smallest ids; and of all occurrences: document, start, number of the fragment."""
-        known = np.unique(np.concatenate([self.keys()[1], *(unpack(x) for x, _ in self.side.get("again", ()))]))
-        live = among(self.key, known)
+        known = distinct(np.sort(np.concatenate([self.keys()[1], *(unpack(x) for x, _ in self.side.get("again", ()))])))
+        live = np.empty(len(self.key), bool)
+        live[self.order] = among(self.key[self.order], known)  # in order, as searches for neighbours are quick
         doc, start, key = self.doc[live], self.start[live], self.key[live]
         number: dict[bytes, int] = {}
         raws, of = [raw for _, raw in self.docs], number.setdefault
         at = np.fromiter((of(raws[d][a:z], len(number)) for d, a, z in zip(doc.tolist(), start.tolist(), (start + self.size[live] + WIDTH - 1).tolist(), strict=True)), np.int64, len(doc))
-        _, first = np.unique(at, return_index=True)
+        first = np.flatnonzero(np.diff(np.maximum.accumulate(at), prepend=-1))
         ids = np.array([i for i, _ in self.docs], np.int64)
         return list(number), key[first], ids[doc[first]], (doc, start, at)
 
@@ -300,11 +369,11 @@ def least_in_shard(t: pa.Table) -> pa.Table:
         order = np.argsort(owner, kind="stable")
         owner, length, value = owner[order], length[order], value[order]
     n_runs = np.bincount(owner, minlength=len(names))
-    first, blobs = np.cumsum(n_runs) - n_runs, []
+    first, blobs, packer = np.cumsum(n_runs) - n_runs, [], zstandard.ZstdCompressor(level=1)
     for number, own in zip(t.column("number").to_pylist(), mine, strict=True):
         at = spread(first[own], n_runs[own])
         raw = np.int64([len(own), len(at)]).tobytes() + number + n_runs[own].astype(np.int32).tobytes() + length[at].astype(np.int32).tobytes() + value[at].tobytes()
-        blobs.append(zstandard.ZstdCompressor(level=1).compress(raw))
+        blobs.append(packer.compress(raw))
     return pa.Table.from_arrays([t.column("bucket"), pa.array(blobs, pa.binary())], schema=BACK)
 
 
@@ -312,8 +381,9 @@ def removed(b: Bucket) -> dict[tuple, list[tuple[int, int]]]:
     """For each document that loses bytes: its maximal removal intervals."""
     _, _, _, (doc, start, at) = b.fragments()
     parts: list[list] = [[np.empty(0, np.int64)] for _ in range(4)]
+    unpacker = zstandard.ZstdDecompressor()
     for x, _ in b.side.get("least", ()):
-        x = zstandard.ZstdDecompressor().decompress(x)
+        x = unpacker.decompress(x)
         n, m = np.frombuffer(x, np.int64, 2).tolist()
         for part, kind, count, place in zip(parts, (np.int32, np.int32, np.int32, np.int64), (n, n, m, m), (16, 16 + 4 * n, 16 + 8 * n, 16 + 8 * n + 4 * m), strict=True):
             part.append(np.frombuffer(x, kind, count, place).astype(np.int64))
@@ -364,9 +434,9 @@ def suffix_dedup(docs: DataFrame, digests: bool = False) -> DataFrame:
         shard = (keys % np.uint64(shards)).astype(np.int64)
         size = np.array([len(x) for x in names], np.int32)
         out = []
-        for s in np.unique(shard):
-            at = np.flatnonzero(shard == s)
-            out.append((int(s), key[0].as_py(), at.astype(np.int32).tobytes(), size[at].tobytes(), keys[at].tobytes(), least[at].tobytes(), b"".join(names[k] for k in at.tolist())))
+        order = np.argsort(shard, kind="stable")
+        for at in np.split(order, np.flatnonzero(np.diff(shard[order])) + 1) if len(order) else ():
+            out.append((int(shard[at[0]]), key[0].as_py(), at.astype(np.int32).tobytes(), size[at].tobytes(), keys[at].tobytes(), least[at].tobytes(), b"".join(names[k] for k in at.tolist())))
         return pa.Table.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True) if out else [()] * len(PIECES), PIECES, strict=True)], schema=PIECES)
 
     def finish(key, rows, own):
