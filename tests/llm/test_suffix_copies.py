@@ -3,7 +3,7 @@
 import numpy as np
 
 from tests.llm.test_operators import slow_suffix
-from veil.llm import suffix
+from veil.llm import substring, suffix
 
 
 def test_copies_are_matched_by_text(spark, monkeypatch):
@@ -51,3 +51,10 @@ def test_runs_of_texts_together(monkeypatch):
         monkeypatch.setattr(suffix, "TOGETHER", together)
         assert [list(r) for r in zip(*(c.tolist() for c in suffix.runs(texts)), strict=True)] == want
         assert suffix.whole_hashes(texts[-1]).tolist() == [suffix.whole_hashes(texts[-1][:50])[0]] * 351
+
+
+def test_distinct():
+    rng = np.random.default_rng(7)
+    for n, k in ((0, 2), (1, 2), (500, 30), (500, 1 << 40)):
+        h = np.sort(rng.integers(0, k, n).astype(np.uint64))
+        assert substring.distinct(h).tolist() == sorted(set(h.tolist()))

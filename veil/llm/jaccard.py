@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from veil.llm.common import Scratch
 from veil.llm.simhash import SEED, components, edges, majority
-from veil.llm.substring import mixed
+from veil.llm.substring import distinct, mixed
 
 WORDS = 5
 LEAST = (4, 5)
@@ -61,7 +61,7 @@ def shingles(text: str | None, k: int = WORDS) -> np.ndarray:
     if not words:
         return np.empty(0, np.uint64)
     grams = map(b" ".join, zip(*(words[i:] for i in range(k)), strict=False)) if len(words) >= k else (b" ".join(words),)
-    return np.unique(np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), np.uint64))
+    return distinct(np.sort(np.fromiter((xxhash.xxh64_intdigest(g, SEED) for g in grams), np.uint64)))
 
 
 def prefix(n: int) -> int:

@@ -125,6 +125,11 @@ def among(h: np.ndarray, known: np.ndarray) -> np.ndarray:
     return known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h
 
 
+def distinct(ordered: np.ndarray) -> np.ndarray:
+    """np.unique of sorted numbers, without its hash table."""
+    return ordered[np.r_[True, ordered[1:] != ordered[:-1]][: len(ordered)]]
+
+
 def intervals(again: np.ndarray, width: int) -> list[tuple[int, int]]:
     """Maximal word ranges that repeated windows cover. again: for each window whether it is repeated."""
     at = np.flatnonzero(again)
@@ -170,7 +175,7 @@ class Windows:
             blobs = back.column("blob").to_pylist()
             seconds = back.column("second").to_pylist() if "second" in back.column_names else [None] * len(blobs)
             again = [unpack(x) for x, y in zip(blobs, seconds, strict=True) if y is None]
-            self.known = np.unique(np.concatenate([self.every[1:][self.every[1:] == self.every[:-1]], *again]))
+            self.known = distinct(np.sort(np.concatenate([self.every[1:][self.every[1:] == self.every[:-1]], *again])))
             refuted = [(unpack(x), np.frombuffer(y, np.uint64)) for x, y in zip(blobs, seconds, strict=True) if y is not None]
             self.refuted = {p for x, y in refuted for p in zip(x.tolist(), y.tolist(), strict=True)}
 
@@ -231,7 +236,7 @@ def substring_dedup(docs: DataFrame, width: int = WINDOW, digests: bool = False,
     texts = dealt(given, n_buckets)
 
     def hashes(key, rows):
-        return cut_up(key[0].as_py(), np.unique(Windows(rows, width).every), parts)
+        return cut_up(key[0].as_py(), distinct(Windows(rows, width).every), parts)
 
     def seconds(key, rows, back):
         first, second, twice = Windows(rows, width, back).pairs()

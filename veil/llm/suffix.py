@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from veil.llm.substring import BASE, BLOBS, BUCKET, among, cut_up, dealt, mixed, repeated, unpack
+from veil.llm.substring import BASE, BLOBS, BUCKET, among, cut_up, dealt, distinct, mixed, repeated, unpack
 
 WIDTH = 50
 GRAM = 16
@@ -300,10 +300,6 @@ def spread(first: np.ndarray, size: np.ndarray) -> np.ndarray:
     return np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - (ends - size), size)
 
 
-def distinct(ordered: np.ndarray) -> np.ndarray:
-    return ordered[np.r_[True, ordered[1:] != ordered[:-1]][: len(ordered)]]
-
-
 class Bucket:
     """The texts of a bucket without copies, in a fixed order, and their fragments. side: what came back to it."""
 
