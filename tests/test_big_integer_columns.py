@@ -1,10 +1,10 @@
-"""Columns under Paillier and ElGamal: batches of powers, exact values, and tasks of so many rows."""
+"""Slow columns: batches of powers under Paillier and ElGamal, exact values, and tasks of so many rows."""
 
 import pytest
 from pyspark.sql import functions as F
 
 from veil.baselines import elgamal, paillier
-from veil.vault import BIG_ROWS, Spec, Vault
+from veil.vault import TASK_ROWS, Spec, Vault
 
 VALUES = [1, -1, 7, 7, 2**53 + 1, -(2**62) - 1, 2**63 - 1]
 
@@ -42,7 +42,7 @@ def test_values_beside_nulls_stay_exact(spark):
 
 
 def test_one_file_is_dealt_to_tasks(spark, tmp_path):
-    n = 2 * BIG_ROWS + 5
+    n = 2 * TASK_ROWS + 5
     vault = Vault(paillier_bits=64)
     table = vault.encrypt_table(spark.range(0, n, 1, 1).withColumn("v", F.col("id") % 9 + 1), "t", {"id": Spec(("public",)), "v": Spec(("sum", "paillier"))}, str(tmp_path / "t"))
     d = spark.read.parquet(table.path).withColumn("file", F.input_file_name())
@@ -51,3 +51,14 @@ def test_one_file_is_dealt_to_tasks(spark, tmp_path):
     own = vault.plain(F.col(table.anon["v/sum"]), table.specs["v"], "sum", F.col(table.rid()) + block)
     other = paillier.decrypt_udf(secret)(table.anon["v/paillier"])
     assert d.where((own != other) | (own != F.col(table.anon["id/public"]) % 9 + 1)).count() == 0 and d.count() == n
+
+
+def test_order_codes_of_one_file_are_dealt_to_tasks(spark, tmp_path):
+    n, spec = TASK_ROWS + 5, Spec(("sum", "ord"), "v", 15)
+    vault = Vault()
+    table = vault.encrypt_table(spark.range(0, n, 1, 1).select((F.col("id") * 7 % n).alias("v")), "t", {"v": spec}, str(tmp_path / "t"))
+    d = spark.read.parquet(table.path).withColumn("file", F.input_file_name())
+    assert d.select("file").distinct().count() == 2
+    own = vault.plain(F.col(table.anon["v/sum"]), spec, "sum", F.col(table.rid()) + vault.block("t", "v"))
+    assert d.where(own != vault.plain(F.col(table.anon["v/ord"]), spec, "ord")).count() == 0
+    assert d.select(own.alias("v")).distinct().count() == n
